@@ -42,7 +42,16 @@ def text_of(col: str = "text") -> Column:
     return F.coalesce(F.col(col).cast("string"), F.lit(""))
 
 
+def boxed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """``_row`` (all columns, so that none can clash), ``_i`` and ``_h``: id and xxhash64 of the text."""
+    return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), F.col(id_col).alias("_i"), F.xxhash64(text_of(text_col)).alias("_h"))
+
+
+def same_row() -> Column:
+    """Matches rows of ``boxed`` with a table keyed by ``_id`` and ``_x``."""
+    return F.col("_i").eqNullSafe(F.col("_id")) & (F.col("_h") == F.col("_x"))
+
+
 def without(docs: DataFrame, dropped: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Rows of ``docs`` that are not in ``dropped`` (columns ``_id``, ``_x``: id and xxhash64 of the text)."""
-    hit = F.col(id_col).eqNullSafe(F.col("_id")) & (F.xxhash64(text_of(text_col)) == F.col("_x"))
-    return docs.join(small(dropped), hit, "left_anti")
+    return boxed(docs, id_col, text_col).join(small(dropped), same_row(), "left_anti").select("_row.*")

@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from crossfreq.llm.common import cut, small, text_of
+from crossfreq.llm.common import boxed, cut, same_row, small, text_of
 
 SLICES = 4096
 #: Leaves a tree may have; their statistics are gathered on the driver.
@@ -118,6 +118,5 @@ def corpus_tree() -> dict[str, Column]:
 def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """``docs`` with each row as many times as the plan takes it."""
     plan = cut(plan_mix(docs, corpus_tree(), id_col=id_col, text_col=text_col, **options).select(F.col("doc_id").alias("_id"), "_x", "copies").distinct())
-    hit = F.col(id_col).eqNullSafe(F.col("_id")) & (F.xxhash64(text_of(text_col)) == F.col("_x"))
-    joined = docs.join(small(plan), hit).where("copies > 0")
-    return joined.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).select(*[F.col(f"`{c}`") for c in docs.columns])
+    joined = boxed(docs, id_col, text_col).join(small(plan), same_row()).where("copies > 0")
+    return joined.select("_row", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("_row.*")
