@@ -6,15 +6,18 @@ the data, within ``MAX_SETS``; beyond that the calls of ``operators.frames`` do
 
 from __future__ import annotations
 
+from collections import Counter
 from dataclasses import dataclass, field
 from fractions import Fraction
 from itertools import combinations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from crossfreq.functions.levels import reaches
-from crossfreq.operators.kernels import KERNELS, Itemset, pick_kernel
+from crossfreq.operators.kernels import KERNELS, Itemset, bit_rows, count_bits, pick_kernel
 
 MAX_SETS = 2_000_000
 #: Spaces up to this size are counted in one pass, whatever their lengths.
@@ -185,21 +188,18 @@ def mine_twopass(data: Prepared, ds: str, alpha: Fraction, max_len: int | None =
     A set that is frequent overall is frequent in at least one partition, so none is missed; what the trim took away only raises
     the local shares.
     """
-    import numpy as np
-    import pandas as pd
-
     num, den, most = alpha.numerator, alpha.denominator, max_len
-    trimmed_share = None
+    rows = data.tx.where(F.col("ds") == ds)
+    have = rows.agg(F.sum("w")).first()[0] or 0
+    # rows without kept items aren't in tx: a share of all rows is no smaller a share of those at hand
+    floor_share = max(1.0, data.sizes[ds] / have) if have else 1.0
 
     def local(it):
-        from collections import Counter
-
         rows: list[tuple[tuple[int, ...], int]] = []
         for pdf in it:
             rows += [(tuple(x), int(w)) for x, w in zip(pdf["items"], pdf["w"], strict=True)]
         total = sum(w for _, w in rows)
-        # rows without kept items aren't here; the level over the rows at hand is no lower than over all rows, scaled by their share
-        floor = trimmed_share * num * total
+        floor = floor_share * num * total * (1 - 1e-12)
         singles = Counter()
         for x, w in rows:
             for i in x:
@@ -207,8 +207,6 @@ def mine_twopass(data: Prepared, ds: str, alpha: Fraction, max_len: int | None =
         width = max(singles, default=-1) + 1
         if not rows:
             return
-        from crossfreq.operators.kernels import bit_rows, count_bits
-
         pairs = [(r, i) for r, (x, _) in enumerate(rows) for i in x]
         r, c = np.array(pairs).T
         bits, weights = bit_rows(r, c, len(rows), width), np.array([w for _, w in rows])
@@ -225,10 +223,6 @@ def mine_twopass(data: Prepared, ds: str, alpha: Fraction, max_len: int | None =
             got = count_bits(bits, np.array(nxt), weights)
             level = {s for s, n in zip(nxt, got.tolist(), strict=True) if n * den >= floor}
 
-    rows = data.tx.where(F.col("ds") == ds)
-    have = rows.agg(F.sum("w")).first()[0] or 0
-    trimmed_share = data.sizes[ds] / have if have else 1.0
-    trimmed_share = min(trimmed_share, 1.0)
     union = rows.select("items", "w").mapInPandas(local, "itemset array<int>").distinct()
     candidates = [tuple(r["itemset"]) for r in union.toLocalIterator()]
     counts = data.count({ds: candidates})[ds] if candidates else []

@@ -41,14 +41,14 @@ def regional_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lines.join(table(spark, sf_dir, "part"), F.col("l_partkey") == F.col("p_partkey")).withColumn("h", line_hash())
 
 
-def basket(spark: SparkSession, sf_dir: str, perturbed: bool = True) -> DataFrame:
-    """An order's brands, types and departments."""
+def basket(spark: SparkSession, sf_dir: str, perturbed: bool = True, strength: int = 80) -> DataFrame:
+    """An order's brands, types and departments; ``strength``: per cent of the lines whose brand moves with the pair of regions."""
     rows = regional_lines(spark, sf_dir)
     brand, dept, r, h = F.regexp_extract("p_brand", r"(\d+)", 1).cast("int"), (F.col("l_partkey") % 8).cast("int"), F.col("r"), F.col("h")
     if perturbed:
         brand = (
-            F.when((r < 2) & brand.between(1, 6) & (h < 80), brand + 6)
-            .when((r >= 2) & brand.between(7, 12) & (h < 80), brand - 6)
+            F.when((r < 2) & brand.between(1, 6) & (h < strength), brand + 6)
+            .when((r >= 2) & brand.between(7, 12) & (h < strength), brand - 6)
             .when((r == 3) & brand.between(13, 15) & (h < 90), brand + 3)
             .otherwise(brand)
         )
