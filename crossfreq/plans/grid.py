@@ -48,15 +48,14 @@ class ThresholdGrid:
         """The demands of column ``j`` that are painted."""
         return {d: a for d, a in self.columns[j].items() if (d, j) in self.painted}
 
-    def bound(self, columns) -> list[Column]:
-        """A search space for ``columns``: alternatives of painted demands; one that another contains is left out."""
-        parts = [p for p in (self.known_part(j) for j in sorted(columns)) if p]
-        kept: list[Column] = []
+    def bounding(self, columns) -> dict[int, Column]:
+        """A search space for ``columns``: alternatives of painted demands by column; one that another contains is left out."""
+        parts = {j: p for j in sorted(columns) if (p := self.known_part(j))}
         weaker = lambda a, b: all(d in b and b[d] >= x for d, x in a.items())  # noqa: E731  every itemset of b is one of a
-        for i, p in enumerate(parts):
-            if not any(weaker(o, p) and not (weaker(p, o) and i < k) for k, o in enumerate(parts) if k != i):
-                kept.append(p)
-        return kept
+        return {j: p for j, p in parts.items() if not any(weaker(o, p) and not (weaker(p, o) and j < k) for k, o in parts.items() if k != j)}
+
+    def bound(self, columns) -> list[Column]:
+        return list(self.bounding(columns).values())
 
     def plan_space_bound(self) -> int:
         """An upper bound on the number of plans of independent and bounded calls."""

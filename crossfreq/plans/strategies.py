@@ -142,10 +142,10 @@ class _Builder:
     def bounded(self, ds: str, alpha: Fraction, columns: list[int], seen: ThresholdGrid | None = None) -> None:
         source = seen or self.grid
         before = set(self.grid.painted)
-        bound = source.bound(columns)
-        wave = 1 + max(self.wave_of.get((d, j), 0) for j in columns for d in source.known_part(j))
+        inside = source.bounding(columns)
+        wave = 1 + max(self.wave_of.get((d, j), 0) for j, part in inside.items() for d in part)
         self.grid.paint_bounded(ds, alpha, columns)
-        self._add({ds: alpha}, bound, wave, before)
+        self._add({ds: alpha}, list(inside.values()), wave, before)
 
 
 def _phase_one(b: _Builder, groups: list[dict[str, Fraction]]) -> None:
