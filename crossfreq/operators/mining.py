@@ -42,6 +42,7 @@ class Prepared:
     single: dict[str, dict[int, int]]
     kernel: str = "auto"
     passes: int = 0
+    source: DataFrame | None = None
 
     @property
     def datasets(self) -> list[str]:

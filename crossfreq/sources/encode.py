@@ -67,6 +67,7 @@ def prepare(tx: DataFrame, least: Fraction, datasets: list[str] | None = None, s
     """
     if datasets:
         tx = tx.where(F.col("ds").isin(datasets))
+    tx = tx.select("ds", "items").persist(StorageLevel.MEMORY_AND_DISK)  # read twice: for the vocabulary and for the codes
     counts = item_counts(tx).persist(StorageLevel.MEMORY_AND_DISK)
     sizes = {r["ds"]: int(r["cnt"]) for r in counts.where("item is null").collect()}  # a row for each dataset
     sizes = {d: sizes.get(d, 0) for d in (datasets or sorted(sizes))}
@@ -89,8 +90,10 @@ def prepare(tx: DataFrame, least: Fraction, datasets: list[str] | None = None, s
     coded = encode(tx, labels)
     coded = (compact(coded) if squeeze else coded).persist(StorageLevel.MEMORY_AND_DISK)
     counts.unpersist()
-    return Prepared(coded, sizes, labels, single, kernel)
+    return Prepared(coded, sizes, labels, single, kernel, source=tx)
 
 
 def release(data: Prepared) -> None:
     data.tx.unpersist()
+    if data.source is not None:
+        data.source.unpersist()
