@@ -1,6 +1,6 @@
 """Surrogates for personal data: keyed replacements of the same type, script, gender and format.
 
-Found are e-mail addresses, phone numbers, card numbers, network addresses, and names after a form of address. A surrogate is drawn from an
+Found are e-mail addresses, phone, card, bank account and social security numbers, network addresses, and names after a form of address. A surrogate is drawn from an
 HMAC of the entity's normal form under a secret key, so an entity gets the same surrogate in each document, however it is written: phone
 numbers are compared by digits, e-mails without case, names word by word. The layout of the original (punctuation, case, length of digit
 groups, country code, card issuer and check digit) is kept.
@@ -30,10 +30,12 @@ EMAIL = re.compile(r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A
 NUMBER = re.compile(
     r"(?<![A-Za-z0-9.])(?:"
     r"(?P<ip>(?:\d{1,3}\.){3}\d{1,3}(?![\d]|\.\d))"
-    r"|(?P<phone>\+?\d{0,3}[ .-]?\(\d{2,4}\)[ .-]?\d{3,4}[ .-]?\d{3,4}|\+\d{1,3}(?:[ .-]?\d{2,4}){2,5}|\d{3}[ .-]\d{3}[ .-]\d{4})"
+    r"|(?P<social>\d{3}-\d{2}-\d{4})"
+    r"|(?P<phone>\+?\d{0,3}[ .-]?\(\d{2,4}\)[ .-]?\d{3,4}[ .-]?\d{3,4}|\+\d{1,3}(?:[ .-]?\d{1,4}){2,6}|\d{3}[ .-]\d{3}[ .-]\d{4})"
     r"|(?P<card>\d{4}(?:[ -]\d{4}){3}|\d{13,19})"
     r")(?![A-Za-z0-9])"
 )
+BANK = re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,4})?(?![A-Za-z0-9])")
 #: Forms of address by gender. Fixed values.
 FEMALE = ("Mrs", "Ms", "Miss", "Mme", "Mlle", "Madame", "Frau", "Sra", "Señora", "Signora", "г-жа", "κυρία")
 MALE = ("Mr", "Mister", "Monsieur", "Herr", "Sr", "Señor", "Signor", "г-н", "κύριος")
@@ -57,12 +59,18 @@ def script_of(word: str) -> str:
     return "cyrillic" if 0x400 <= c < 0x530 else "greek" if 0x370 <= c < 0x400 else "latin"
 
 
+def bank_check(country: str, account: str) -> str:
+    """The two check digits of an international bank account number."""
+    return f"{98 - int(''.join(str(int(c, 36)) for c in account + country) + '00') % 97:02d}"
+
+
 def find(text: str) -> list[tuple[int, int, str]]:
-    """Start, end and kind (email, ip, phone, card, name:<gender>) of the entities of a text."""
+    """Start, end and kind (email, ip, social, phone, card, bank, name:<gender>) of the entities of a text."""
     found = [(m.start(), m.end(), "email") for m in EMAIL.finditer(text)] if "@" in text else []
     for m in NUMBER.finditer(text):
         if m.lastgroup != "ip" or all(int(x) < 256 for x in m[0].split(".")):
             found.append((m.start(), m.end(), m.lastgroup))
+    found += [(m.start(), m.end(), "bank") for m in BANK.finditer(text) if bank_check(re.sub(" ", "", m[0])[:2], re.sub(" ", "", m[0])[4:]) == re.sub(" ", "", m[0])[2:4]]
     for m in NAME.finditer(text):
         gender = "f" if m["title"] in FEMALE else "m" if m["title"] in MALE else ""
         found.append((m.start("name"), m.end("name"), f"name:{gender}"))
@@ -83,7 +91,7 @@ def units(kind: str, text: str) -> list[tuple[str, str]]:
         words = re.split("[ -]", text)
         first = "given" + ("_" + kind[5:] if kind[5:] else "")
         return [(first if i < len(words) - 1 else "family", w.lower()) for i, w in enumerate(words)]
-    return [(kind, text if kind == "ip" else re.sub(r"\D", "", text))]
+    return [(kind, text if kind == "ip" else text.replace(" ", "") if kind == "bank" else re.sub(r"\D", "", text))]
 
 
 class Draws:
@@ -121,9 +129,16 @@ def surrogate(key: bytes, kind: str, value: str, attempt: int = 0) -> str:
             out = ".".join(str(1 + d.below(254)) for _ in range(4))
             same = out == value
         elif kind == "phone":
-            keep = max(0, len(value) - 10)  # country code
+            keep = 0 if len(value) <= 10 else 1 if value[0] in "17" else 2  # country code
             out = value[:keep] + "".join(str(2 + d.below(8)) if i == 0 else str(d.below(10)) for i in range(len(value) - keep))
             same = out == value
+        elif kind == "social":
+            out = str(1 + d.below(8)) + "".join(str(d.below(10)) for _ in range(8))
+            same = out == value
+        elif kind == "bank":
+            body = "".join(chr(65 + d.below(26)) if c.isalpha() else str(d.below(10)) for c in value[4:])
+            out = value[:2] + bank_check(value[:2], body) + body
+            same = out == value
         elif kind == "card":
             body = [int(value[0])] + [d.below(10) for _ in range(len(value) - 2)]
             check = luhn(body)
@@ -152,8 +167,8 @@ def fit(kind: str, text: str, made: list[str]) -> str:
         return "".join(words)
     if kind == "ip":
         return made[0]
-    digits = iter(made[0])
-    return re.sub(r"\d", lambda _: next(digits), text)
+    signs = iter(made[0])
+    return re.sub(r"[A-Z0-9]" if kind == "bank" else r"\d", lambda _: next(signs), text)
 
 
 def replace(text: str, key: bytes, attempts: dict[tuple[str, str], int]) -> tuple[str, int, str]:

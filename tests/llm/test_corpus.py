@@ -148,7 +148,7 @@ def test_pii(spark, sf, corpus):
 def test_pii_formats_and_collisions(spark, odd):
     text = "Frau Anna Weber (Mrs ANNA WEBER) +1 (743) 555-3824, 17435553824, +1 743 555 3824; card 4111 1111 1111 1111, ip 10.2.3.4, г-жа Анна Иванова"
     new, n, _ = pii.replace(text, b"k", {})
-    assert n == 7 or n == 6
+    assert n == 7
     names = re.findall(r"Frau (\w+) (\w+) \(Mrs (\w+) (\w+)\)", new)[0]
     assert names[0].upper() == names[2] and names[1].upper() == names[3] and "Anna" not in new
     phones = [re.sub(r"\D", "", m) for m in re.findall(r"\+1 \(\d{3}\) \d{3}-\d{4}|\+1 \d{3} \d{3} \d{4}", new)]
@@ -157,6 +157,11 @@ def test_pii_formats_and_collisions(spark, odd):
     assert pii.luhn([int(c) for c in card[:-1]]) == int(card[-1]) and card[0] == "4"
     assert re.search("г-жа [А-Я][а-я]+ [А-Я][а-я]+", new)
     assert pii.replace(text, b"k", {})[0] == new and pii.replace(text, b"other", {})[0] != new
+    bank = "IBAN DE89 3704 0044 0532 0130 00, DE89370400440532013000, wrong DE88 3704 0044 0532 0130 00; 123-45-6789, +33 6 12 34 56 78, 2024-2025"
+    out = pii.replace(bank, b"k", {})[0]
+    a, b = re.findall(r"DE[\d ]{20,25}(?=,)", out)[:2]
+    assert a.replace(" ", "") == b.replace(" ", "") != "DE89370400440532013000" and pii.bank_check("DE", b[4:]) == b[2:4]
+    assert "wrong DE88 " in out and out.endswith("2024-2025") and "123-45-6789" not in out and re.search(r"\+33 \d \d\d \d\d \d\d \d\d", out)
     tiny = [("email", f"{a}@x.de") for a in "abcdefghijklmnopqrstuvwxyz"] + [("domain", f"{a}.de") for a in "abcdefghijklmnopqrstuvwxyz"]
     again = {(r.kind, r.value): r.attempt for r in pii.settle(spark.createDataFrame(tiny, "kind string, value string"), b"k").collect()}
     made = Counter((k, pii.surrogate(b"k", k, v, again.get((k, v), 0))) for k, v in tiny)
