@@ -18,7 +18,7 @@ from crossfreq.operators.mining import Prepared, Task, TooManyItemsets, down_clo
 from crossfreq.plans.conditions import Clause, MineQuery, compile_query, terms
 from crossfreq.plans.grid import ThresholdGrid
 from crossfreq.plans.parser import parse_query
-from crossfreq.plans.strategies import Call, Plan, make_plan
+from crossfreq.plans.strategies import Call, Plan, make_plan, support_level_cost
 from crossfreq.sources.encode import prepare
 
 Known = dict[Itemset, dict[str, int]]
@@ -117,7 +117,7 @@ def run_query(data: Prepared, query: MineQuery, strategy: str | None = None, max
     """Compile, plan and run; all strategies give the same rows."""
     clauses, grid = compile_query(query)
     strategy = strategy or query.strategy or "joint_first"
-    plan = make_plan(grid, strategy, clauses, query.exact, options.pop("naive_mode", "distinct_pair"))
+    plan = make_plan(grid, strategy, clauses, query.exact, options.pop("naive_mode", "distinct_pair"), options.pop("cost", support_level_cost))
     options.setdefault("share", strategy != "naive")  # the baseline's calls know nothing of each other
     known, trace = run_plan(data, plan, clauses, max_len, **options)
     return Answer(query, clauses, grid, plan, known, trace, data)

@@ -67,3 +67,18 @@ def report(spark, rows: list[dict]) -> DataFrame:
 def speedup(seconds: dict[str, float], base: str = "naive") -> dict[str, float]:
     """Ratios of wall seconds to a baseline's."""
     return {k: seconds[base] / v for k, v in seconds.items() if v}
+
+
+def job_stats(spark, label: str, run) -> dict[str, int]:
+    """Jobs, stages and tasks that ``run()`` takes, by Spark's status tracker."""
+    sc = spark.sparkContext
+    sc.setJobGroup(label, label)
+    try:
+        run()
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", None)
+    tracker = sc.statusTracker()
+    jobs = tracker.getJobIdsForGroup(label)
+    stages = [s for j in jobs if (info := tracker.getJobInfo(j)) for s in info.stageIds]
+    tasks = [i.numTasks for s in set(stages) if (i := tracker.getStageInfo(s)) and i.numCompletedTasks]
+    return {"jobs": len(jobs), "stages": len(tasks), "tasks": sum(tasks)}

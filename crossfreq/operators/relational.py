@@ -128,3 +128,16 @@ def range_join(points: DataFrame, ranges: DataFrame, at: str, start: str, end: s
     cells = F.sequence(F.floor(F.col(start) / width), F.floor((F.col(end) - 1) / width))
     r = ranges.withColumn("_cell", F.explode(cells))
     return p.join(r, "_cell").where((F.col(at) >= F.col(start)) & (F.col(at) < F.col(end))).drop("_cell")
+
+
+def sequences(ordered: DataFrame, by: str, at: list[str], item: str, support: float, max_len: int) -> DataFrame:
+    """Frequent sequences of single items by key, the other down-closed kind of pattern: Spark ML's PrefixSpan over ordered events.
+
+    A key's events are sorted inside its row, so a key must fit a task; patterns are ``pattern, len, freq``.
+    """
+    from pyspark.ml.fpm import PrefixSpan
+
+    events = F.transform(F.array_sort(F.collect_list(F.struct(*at, item))), lambda e: F.array(e[item]))
+    rows = ordered.groupBy(by).agg(events.alias("sequence"))
+    found = PrefixSpan(minSupport=support, maxPatternLength=max_len, sequenceCol="sequence").findFrequentSequentialPatterns(rows)
+    return found.select(F.array_join(F.flatten("sequence"), ">").alias("pattern"), F.size("sequence").alias("len"), "freq")

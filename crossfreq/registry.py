@@ -19,6 +19,7 @@ from crossfreq.functions.levels import level
 from crossfreq.operators import algebra, frames, mining, relational
 from crossfreq.oracle import FAMILY_SQL, counts_sql, query_sql, reach
 from crossfreq.plans.conditions import compile_query
+from crossfreq.plans.cost import SampledCost
 from crossfreq.plans.parser import parse_query
 from crossfreq.plans.strategies import STRATEGIES, equivalents
 from crossfreq.sources import encode
@@ -194,6 +195,22 @@ add("contain_solo", _view(lambda v, n: algebra.keep(v[0], "A", HIGH, n["A"]), LO
 add("contain_joint", _view(lambda v, n: algebra.serve(algebra.meet(*v), {"A": HIGH, "B": HIGH}, n), LOW, "AB"), SQL["meet2"])
 add("contain_bounded", _view(lambda v, n: algebra.serve(v[1], {"B": HIGH}, n, algebra.keep(v[0], "A", HIGH, n["A"])), LOW, "AB"), SQL["semi_bound"])
 
+_DIRECT = COUNTS + f"SELECT itemset, A FROM c WHERE {reach('A', HIGH)} AND NOT {reach('B', LOW)}"
+
+
+def _lemma2(build) -> Query:
+    """A clause with a negative, by set difference and by its rewrite: positive part, its meet with the negated dataset, final check."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        (a, b), sizes = solo_views(spark, sf_dir, LOW, "AB")
+        return build(algebra.keep(a, "A", HIGH, sizes["A"]), b, sizes).select("itemset", "A")
+
+    return run
+
+
+add("lemma2_direct", _lemma2(lambda a, b, n: algebra.rare_in(a, b)), _DIRECT)
+add("lemma2_rewritten", _lemma2(lambda a, b, n: algebra.residual_filter(algebra.blend(a, algebra.meet(a, b)), parse_query("SELECT F.I FROM Frequency(I, A, B) F WHERE F.A >= 0.10 AND F.B < 0.05").cond, n)), _DIRECT)
+
 # ---- relational operators on a wide view: what is frequent anywhere, with all counts ------------------------------
 
 WIDE_TEXT = "SELECT F.I, exact(F.A), exact(F.B), exact(F.C), exact(F.D) FROM Frequency(I, A, B, C, D) F WHERE F.A >= 0.10 OR F.B >= 0.10 OR F.C >= 0.10 OR F.D >= 0.10"
@@ -386,6 +403,15 @@ def _moving(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 add("moving_support", _moving, "WITH d AS (SELECT event_type, CAST(dayofyear(ts) AS INTEGER) AS day, count(*) AS cnt FROM events GROUP BY ALL) SELECT event_type, day, cnt, CAST(sum(cnt) OVER (PARTITION BY event_type ORDER BY day ROWS 2 PRECEDING) AS BIGINT) AS rows3, CAST(sum(cnt) OVER (PARTITION BY event_type ORDER BY day RANGE 6 PRECEDING) AS BIGINT) AS days7 FROM d")
 
+add(
+    "sequences",
+    lambda spark, sf_dir: relational.sequences(table(spark, sf_dir, "events"), "user_id", ["ts", "event_id"], "event_type", 0.05, 2),
+    """WITH e AS (SELECT user_id, event_type, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS p FROM events), n AS (SELECT count(DISTINCT user_id) AS n FROM e),
+f AS (SELECT event_type AS pattern, 1 AS len, count(DISTINCT user_id) AS freq FROM e GROUP BY 1
+ UNION ALL SELECT a.event_type || '>' || b.event_type, 2, count(DISTINCT user_id) FROM (SELECT user_id, event_type, min(p) AS p FROM e GROUP BY ALL) a JOIN (SELECT user_id, event_type, max(p) AS p FROM e GROUP BY ALL) b USING (user_id) WHERE a.p < b.p GROUP BY 1)
+SELECT pattern, len, freq FROM f, n WHERE freq >= ceil(0.05 * n)""",
+)
+
 # ---- plans and measures -------------------------------------------------------------------------------------------
 
 
@@ -438,6 +464,28 @@ def _waste(names: tuple[str, ...], family: str = "basket", max_len: int = 4) ->
     return run
 
 
+def _sampled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Answer of a plan chosen by a sample of the data in place of the levels."""
+    q = parse_query(workload("w3", "0.10", "0.05"))
+    data = data_of(spark, sf_dir)
+    return run_query(data, q, "bounded_rowwise", 3, cost=SampledCost(data)).frame()
+
+
+add("w3_sampled_cost", _sampled, SQL["w3_basket_joint_first"])
+
+
+def _jobs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What each strategy costs in jobs, stages, tasks and passes."""
+    data, q, out = data_of(spark, sf_dir), parse_query(workload("w3", "0.10", "0.05")), []
+    data.tx.count()
+    for s in STRATEGIES:
+        got: list = []
+        stats = metrics.job_stats(spark, f"jobs-{s}", lambda s=s, got=got: got.append(run_query(data, q, s, 3)))
+        out.append({"strategy": s, **stats, "passes": got[0].trace.passes})
+    return metrics.report(spark, out)
+
+
+add("jobs_w3", _jobs)
 add("waste_contrast", _waste(("w1", "w3", "w5")))
 add("waste_unions", _waste(("w2", "w4", "w6")))
 add("waste_lang", _waste(("lang", "demo")))
