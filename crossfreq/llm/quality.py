@@ -20,7 +20,9 @@ from pyspark.sql import functions as F
 from crossfreq.llm.common import SPACE, text_of
 
 #: Bound of the training sample, rows.
-MAX_ROWS = 6000
+MAX_ROWS = 4000
+#: Trees grown and weight of the lasso's penalty: together they leave some thirty rules.
+TREES, PENALTY = 30, 0.005
 KEEP_FROM = 0.3
 
 
@@ -139,7 +141,7 @@ def _paths(x: np.ndarray, names: list[str], grad: np.ndarray, hess: np.ndarray,
     return step
 
 
-def grow_rules(x: np.ndarray, y: np.ndarray, names: list[str], trees: int = 40, depth: int = 3, rate: float = 0.3, seed: int = 11) -> list[Rule]:
+def grow_rules(x: np.ndarray, y: np.ndarray, names: list[str], trees: int = TREES, depth: int = 3, rate: float = 0.3, seed: int = 11) -> list[Rule]:
     """Paths of boosted trees, each grown on a seeded half of the rows; repeated paths count once."""
     rng, z, found = np.random.default_rng(seed), np.zeros(len(y)), []
     for _ in range(trees):
@@ -158,28 +160,30 @@ def grow_rules(x: np.ndarray, y: np.ndarray, names: list[str], trees: int = 40,
     return list(dict.fromkeys(found))
 
 
-def lasso_logistic(d: np.ndarray, y: np.ndarray, penalty: float = 0.002, steps: int = 600) -> tuple[float, np.ndarray]:
-    """L1-penalised logistic regression by accelerated proximal gradient; the intercept isn't penalised."""
+def lasso_logistic(d: np.ndarray, y: np.ndarray, penalty: float = PENALTY, steps: int = 600) -> tuple[float, np.ndarray]:
+    """L1-penalised logistic regression on 0/1 columns by accelerated proximal gradient; the intercept isn't penalised."""
     n, k = d.shape
-    full = np.hstack([np.ones((n, 1)), d])
-    v = np.ones(k + 1)
-    for _ in range(30):  # largest curvature by power iteration
-        v = full.T @ (full @ v)
-        v /= np.linalg.norm(v) or 1
-    lip = max(1e-9, float(v @ (full.T @ (full @ v))) / (4 * n))
-    w = np.zeros(k + 1)
-    w[0] = np.log((y.mean() + 1e-6) / (1 - y.mean() + 1e-6))
-    u, t = w.copy(), 1.0
+    d, y = np.asarray(d, np.float32), np.asarray(y, np.float32)
+    v0, v = 1.0, np.ones(k, np.float32)
+    for _ in range(30):  # largest curvature by power iteration, the intercept as a column of ones
+        z = d @ v + np.float32(v0)
+        v0, v = float(z.sum()), d.T @ z
+        size = float(np.hypot(v0, np.linalg.norm(v))) or 1.0
+        v0, v = v0 / size, v / np.float32(size)
+    lip = np.float32(max(1e-9, float(np.square(d @ v + np.float32(v0)).sum()) / (4 * n)))
+    w0, w = float(np.log((y.mean() + 1e-6) / (1 - y.mean() + 1e-6))), np.zeros(k, np.float32)
+    u0, u, t = w0, w.copy(), 1.0
     for _ in range(steps):
-        grad = full.T @ (1 / (1 + np.exp(-full @ u)) - y) / n
-        new = u - grad / lip
-        new[1:] = np.sign(new[1:]) * np.maximum(np.abs(new[1:]) - penalty / lip, 0)
+        off = (1 / (1 + np.exp(-(d @ u + np.float32(u0)))) - y) / np.float32(n)
+        new0, new = u0 - float(off.sum() / lip), u - d.T @ off / lip
+        new = np.sign(new) * np.maximum(np.abs(new) - np.float32(penalty) / lip, 0)
         t_new = (1 + np.sqrt(1 + 4 * t * t)) / 2
-        u, w, t = new + (t - 1) / t_new * (new - w), new, t_new
-    return float(w[0]), w[1:]
+        pull = (t - 1) / t_new
+        u0, u, w0, w, t = new0 + pull * (new0 - w0), new + np.float32(pull) * (new - w), new0, new, t_new
+    return w0, w
 
 
-def fit(x: np.ndarray, y: np.ndarray, names: list[str], trees: int = 40, penalty: float = 0.002) -> RuleModel:
+def fit(x: np.ndarray, y: np.ndarray, names: list[str], trees: int = TREES, penalty: float = PENALTY) -> RuleModel:
     """Rules, weights and compiled model of a sample; a constant where the sample has one class only."""
     if not len(y) or y.min() == y.max():
         mean = float(np.clip(y.mean() if len(y) else 0.5, 1e-3, 1 - 1e-3))
@@ -187,8 +191,7 @@ def fit(x: np.ndarray, y: np.ndarray, names: list[str], trees: int = 40, penalty
     rules = grow_rules(x, y, names, trees)
     if not rules:
         return RuleModel(float(np.log(y.mean() / (1 - y.mean()))))
-    d = np.column_stack([r.mask(x, names) for r in rules]).astype(float)
-    intercept, w = lasso_logistic(d, y.astype(float), penalty)
+    intercept, w = lasso_logistic(np.column_stack([r.mask(x, names) for r in rules]), y, penalty)
     return RuleModel(intercept, [(r, float(a)) for r, a in zip(rules, w, strict=True) if abs(a) > 1e-8])
 
 
@@ -197,7 +200,7 @@ def held_out(id_col: str = "doc_id") -> Column:
     return F.coalesce(F.crc32(F.col(id_col).cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
-def train(docs: DataFrame, labels: DataFrame, label: str = "quality", id_col: str = "doc_id", text_col: str = "text", max_rows: int = MAX_ROWS, trees: int = 40, penalty: float = 0.002) -> RuleModel:
+def train(docs: DataFrame, labels: DataFrame, label: str = "quality", id_col: str = "doc_id", text_col: str = "text", max_rows: int = MAX_ROWS, trees: int = TREES, penalty: float = PENALTY) -> RuleModel:
     """Fit on at most ``max_rows`` labelled rows outside the held-out fifth, taken in the order of a seeded hash of the id."""
     known = labels.where(F.col(label).isNotNull() & F.col(id_col).isNotNull() & ~held_out(id_col)).groupBy(F.col(id_col).alias("_id")).agg(F.max(label).cast("double").alias("_y"))
     sample = known.orderBy(F.xxhash64("_id", F.lit(5)), "_id").limit(max_rows)
@@ -218,5 +221,6 @@ def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_c
     """Rows of ``docs`` whose score reaches ``keep_from``, all columns as they were."""
     model = train(docs, labels, id_col=id_col, text_col=text_col)
     whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), F.col(text_col).alias("_raw"))
-    kept = with_features(whole, "_raw", ("_row",)).where(model.column() >= keep_from)
-    return kept.select("_row.*")
+    # a plain filter would be pushed below the features and repeat their expressions in each rule; exploding none or one row isn't
+    kept = F.explode(F.when(model.column() >= keep_from, F.array(F.lit(True)))).alias("_kept")
+    return with_features(whole, "_raw", ("_row",)).select("_row", kept).select("_row.*")
