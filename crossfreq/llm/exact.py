@@ -59,7 +59,8 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     ``hash_of`` maps the digest column to the group key; a weak one makes collisions, which the byte comparison resolves.
     """
     keyed = cut(digests(docs, id_col, text_col).withColumn("_h", hash_of(F.col("_sha"))))
-    groups = keyed.groupBy("_h").agg(F.min("_id").alias("_keep"), F.count("*").alias("_n"))
+    # a table of its own: the joins below then read plain exchanges, whose hot partitions adaptive execution can split
+    groups = cut(keyed.groupBy("_h").agg(F.min("_id").alias("_keep"), F.count("*").alias("_n")))
     odd = cut(unequal_members(docs, keyed, groups, id_col, text_col))
     out = keyed.join(groups, "_h")
     if odd.limit(1).count():  # a collision: the members that differ form groups by their bytes
