@@ -153,7 +153,8 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     grouped = least.join(roots.withColumnRenamed("node", "fp"), "fp")
     joint = grouped.groupBy("root").agg(F.min("_least").alias("component_id"))
     labels = grouped.join(joint, "root").select("fp", F.col("component_id").alias("_c"))
-    labels = least.join(labels, "fp", "left").select("fp", F.coalesce("_c", "_least").alias("component_id"))
+    # a table of its own: the join with a hot fingerprint's rows then reads plain exchanges, which adaptive execution can split
+    labels = cut(least.join(labels, "fp", "left").select("fp", F.coalesce("_c", "_least").alias("component_id")))
     return rows.join(labels, "fp").select(F.col("_id").alias("doc_id"), F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id", "_x")
 
 
