@@ -24,8 +24,8 @@ from crossfreq.llm.common import cut, text_of
 from crossfreq.llm.mixing import word_count
 
 LENGTHS = (512, 1024, 2048)
-#: Rows of one length that one task ranks, on average.
-RANKED = 20_000
+#: Rows of one length in one slice, on average.
+RANKED = 1000
 MAX_ENTRIES = 500_000
 
 
@@ -112,13 +112,15 @@ def pack(docs: DataFrame, lengths: tuple[int, ...] = LENGTHS, cost: Callable[[in
     entries, _ = plan_bins(counts, lengths, cost)
     if len(entries) > MAX_ENTRIES:
         raise ValueError(f"the plan has {len(entries)} entries; the bound is {MAX_ENTRIES}")
-    slices = -(-max(counts.values(), default=1) // RANKED)
-    rows = rows.withColumn("_slice", F.pmod(F.xxhash64("doc_id", "_x", "piece"), F.lit(slices)).cast("int"))
+    spark = docs.sparkSession
+    slices = spark.createDataFrame([(k, -(-n // RANKED)) for k, n in counts.items()], "n_tokens long, _slices long")
+    rows = rows.join(F.broadcast(slices), "n_tokens")  # at most one row for each length
+    rows = rows.withColumn("_slice", F.pmod(F.xxhash64("doc_id", "_x", "piece"), F.col("_slices")).cast("int")).drop("_slices")
     before = rows.groupBy("n_tokens", "_slice").count()
     before = before.withColumn("_base", F.sum("count").over(Window.partitionBy("n_tokens").orderBy("_slice")) - F.col("count")).drop("count")
     inside = Window.partitionBy("n_tokens", "_slice").orderBy("doc_id", "_x", "piece")
     ranked = rows.withColumn("_row", F.row_number().over(inside) - 1).join(before, ["n_tokens", "_slice"]).withColumn("_rank", F.col("_base") + F.col("_row"))
-    plan = docs.sparkSession.createDataFrame(entries, "_len long, _first long, _many long, _bin long, _each long, _offset long, seq_length long")
+    plan = spark.createDataFrame(entries, "_len long, _first long, _many long, _bin long, _each long, _offset long, seq_length long")
     hit = (F.col("n_tokens") == F.col("_len")) & (F.col("_rank") >= F.col("_first")) & (F.col("_rank") < F.col("_first") + F.col("_many"))
     nth = F.col("_rank") - F.col("_first")
     out = ranked.join(F.broadcast(plan), hit, "left")
