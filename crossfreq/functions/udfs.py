@@ -10,13 +10,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def label_text(items: pd.Series) -> pd.Series:
     """Sorted labels joined by a bar; native twin: ``itemsets.itemset_text``."""
     return items.map(lambda x: "|".join(sorted(i.replace("\\", "\\\\").replace("|", "\\|") for i in x)))
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def bits_total(words: pd.Series) -> int:
     """Set bits of all words of a group; native twin: ``sum(bit_count(x))``."""
     return int(np.bitwise_count(words.to_numpy(np.int64).view(np.uint64)).sum())

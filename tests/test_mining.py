@@ -195,3 +195,18 @@ def test_work_of_strategies(spark):
         assert (w["counted"], w["repetitive"], w["unnecessary"], w["max_times"]) == want, (name, s)
     order = ["naive", "dedup", "bounded_levelwise", "bounded_rowwise", "joint_first"]
     assert [got["w3", s] for s in order] == sorted((got["w3", s] for s in order), reverse=True)
+
+
+def test_sampled_cost_and_job_measures(spark):
+    from crossfreq.plans.cost import SampledCost
+
+    rows = random_data(17, (40, 30, 20, 25))
+    q = parse_query(workload("w3", "0.4", "0.2"))
+    data = prepare(from_rows(spark, rows), Fr(1, 50), list("ABCD"))
+    cost = SampledCost(data)
+    assert cost.output("A", Fr(1, 5)) >= cost.output("A", Fr(2, 5)) > 0
+    want = reference(rows, q)
+    for s in ("bounded_rowwise", "joint_first"):
+        assert set(map(tuple, run_query(data, q, s, cost=cost).frame().collect())) == want
+    stats = metrics.job_stats(spark, "t", lambda: run_query(data, q, "dedup"))
+    assert stats["jobs"] >= 1 and stats["tasks"] >= stats["stages"] >= 1
