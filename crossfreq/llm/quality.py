@@ -20,9 +20,9 @@ from pyspark.sql import functions as F
 from crossfreq.llm.common import SPACE, text_of
 
 #: Bound of the training sample, rows.
-MAX_ROWS = 4000
-#: Trees grown and weight of the lasso's penalty: together they leave some thirty rules.
-TREES, PENALTY = 30, 0.005
+MAX_ROWS = 6000
+#: Trees grown and weight of the lasso's penalty.
+TREES, PENALTY = 40, 0.002
 KEEP_FROM = 0.3
 
 
