@@ -6,8 +6,8 @@ numbers are compared by digits, e-mails without case, names word by word. The la
 groups, country code, card issuer and check digit) is kept.
 
 Two different entities of a type could get the same surrogate. All distinct entities are therefore gathered (narrow, pre-aggregated),
-surrogates that meet are found, and all but the least entity of each draw again until none meet. Only these few exceptions go to the
-workers, behind a check of their number; everything else is worked out from the key alone.
+surrogates that meet are found, and all but the least entity of each draw again until none meet. These exceptions go to the workers as
+a broadcast, behind a check of their number; if there are more, each text is joined with its own. Everything else is worked out from the key alone.
 
 Defined results. A null text stays null and has no entities. Texts without entities are unchanged. Overlapping finds: the leftmost, then the
 longest counts. Repeated rows get the same text. Other columns are ignored.
@@ -24,7 +24,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from crossfreq.llm.common import BROADCAST_ROWS, cut
+from crossfreq.llm.common import BROADCAST_ROWS, cut, small
 
 EMAIL = re.compile(r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}")
 NUMBER = re.compile(
@@ -212,18 +212,37 @@ def settle(units_: DataFrame, key: bytes, rounds: int = 40) -> DataFrame:
     raise RuntimeError(f"surrogates still meet after {rounds} rounds")
 
 
-def replace_all(docs: DataFrame, key: bytes, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, n_entities, entity_spans, text`` with surrogates in place of the entities."""
+def by_text(docs: DataFrame, again: DataFrame, text_col: str = "text") -> DataFrame:
+    """``_x, _again``: a text's xxhash64 and those of its own units that draw again, as ``attempt, kind, value`` with tabs between."""
+
+    def rows(it: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in it:
+            found = [(x, *u) for x, t in zip(pdf["_x"], pdf["_t"], strict=True) for u in {u for s, e, k in find(t) for u in units(k, t[s:e])}]
+            yield pd.DataFrame(found, columns=["_x", "kind", "value"])
+
+    texts = docs.select(F.col(text_col).cast("string").alias("_t")).where("_t is not null").select(F.xxhash64("_t").alias("_x"), "_t")
+    needed = texts.mapInPandas(rows, "_x long, kind string, value string").distinct()
+    return needed.join(again, ["kind", "value"]).groupBy("_x").agg(F.collect_list(F.concat_ws("\t", F.col("attempt").cast("string"), "kind", "value")).alias("_again"))
+
+
+def replace_all(docs: DataFrame, key: bytes, id_col: str = "doc_id", text_col: str = "text", most: int = BROADCAST_ROWS) -> DataFrame:
+    """``doc_id, n_entities, entity_spans, text`` with surrogates in place of the entities; ``most``: exceptions that may be broadcast."""
     again = settle(entities(docs, text_col), key)
-    rows = again.limit(BROADCAST_ROWS + 1).collect()
-    if len(rows) > BROADCAST_ROWS:
-        raise ValueError(f"more than {BROADCAST_ROWS} surrogates met; use a key and types with a larger domain")
-    attempts = docs.sparkSession.sparkContext.broadcast({(r["kind"], r["value"]): r["attempt"] for r in rows})
+    found = again.limit(most + 1).collect()
+    few = len(found) <= most
+    attempts = docs.sparkSession.sparkContext.broadcast({(r["kind"], r["value"]): r["attempt"] for r in found} if few else {})
+    source = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("_t"))
+    kind = dict(source.dtypes)["doc_id"]
+    if not few:
+        source = source.withColumn("_x", F.xxhash64("_t")).join(small(cut(by_text(docs, again, text_col))), "_x", "left").drop("_x")
 
     def batches(it: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in it:
-            made = [replace(t, key, attempts.value) if t is not None else (None, 0, "") for t in pdf["_t"]]
+            if few:
+                known = [attempts.value] * len(pdf)
+            else:
+                known = [{(k, v): int(a) for a, k, v in (x.split("\t", 2) for x in own)} if own is not None else {} for own in pdf["_again"]]
+            made = [replace(t, key, a) if t is not None else (None, 0, "") for t, a in zip(pdf["_t"], known, strict=True)]
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "n_entities": [m[1] for m in made], "entity_spans": [m[2] for m in made], "text": [m[0] for m in made]})
 
-    kind = dict(docs.select(F.col(id_col).alias("doc_id")).dtypes)["doc_id"]
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("_t")).mapInPandas(batches, f"doc_id {kind}, n_entities long, entity_spans string, text string")
+    return source.mapInPandas(batches, f"doc_id {kind}, n_entities long, entity_spans string, text string")

@@ -171,6 +171,17 @@ def test_pii_formats_and_collisions(spark, odd):
     assert pii.replace_all(odd.limit(0), b"k").count() == 0
 
 
+def test_pii_exceptions_beyond_a_broadcast(spark):
+    """Texts joined with their own exceptions get the surrogates that a broadcast of all of them gives."""
+    texts = [f"write to {a}@{d}.com or {d}@{a}.org" for a in "abcd" for d in "klmn"]
+    texts += [texts[0]] * 40 + [None, "", "no one here", " ".join(texts) * 20]
+    docs = spark.createDataFrame([(i, t, "x", "y") for i, t in enumerate(texts)], "doc_id long, text string, kind string, _x string").coalesce(2)
+    rows = lambda df: sorted(map(tuple, df.collect()), key=str)
+    few, many = rows(pii.replace_all(docs, b"k")), rows(pii.replace_all(docs, b"k", most=0))
+    assert few == many and len(few) == len(texts)
+    assert len({t for _, n, _, t in many if n == 2}) == 16  # distinct texts stay distinct
+
+
 def brute_components(fps):
     """Smallest id reachable, all pairs compared."""
     ids = sorted(fps, key=lambda i: (i is None, i))
