@@ -10,6 +10,11 @@
    family of thousands of near copies costs about one pass per representative and as many edges as members.
 5. Components of the links; each document gets the smallest id it can reach.
 
+``drop_near_copies``, a pipeline stage without a contract, has a rule of its own: sets of five-word shingles with Jaccard 0.8 or more link.
+``BANDS`` keys of ``BAND`` least hashes each put documents in buckets; documents that share buckets, directly or through others, form a
+family, and inside a family the same walk links by exact Jaccard (of 64-bit shingle hashes). A pair at 0.8 shares no bucket with chance
+0.0002, less above.
+
 Defined results. Null and white-space texts have fingerprint zero and link like any other. Null ids never become a component's
 id unless a whole component has none. Repeated rows share their fingerprint. Other columns are ignored. Empty tables give empty results.
 """
@@ -24,11 +29,14 @@ import pandas as pd
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from crossfreq.llm.common import cut, text_of, without
+from crossfreq.llm.common import boxed, cut, same_row, small, text_of, without
 from crossfreq.llm.components import components
 
 SHINGLE, SEED, RADIUS, PIVOTS = 4, 42, 4, 24
+#: The stage: words of a shingle, least Jaccard as a fraction, keys a document, least hashes a key.
+NEAR_WORDS, NEAR_NUM, NEAR_DEN, BANDS, BAND = 5, 4, 5, 28, 6
 
 
 def fingerprint_of(text: str | None, words: int = SHINGLE, seed: int = SEED) -> int:
@@ -158,7 +166,100 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return rows.join(labels, "fp").select(F.col("_id").alias("doc_id"), F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id", "_x")
 
 
+def shingle_set(text: str | None, words: int = NEAR_WORDS) -> np.ndarray:
+    """Sorted different XXH64 hashes of the word shingles; a text with fewer words is one shingle."""
+    parts = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    line = b" ".join(parts)
+    gaps = np.flatnonzero(np.frombuffer(line, np.uint8) == 32)
+    starts = np.concatenate(([0], gaps + 1))[: max(1, len(parts) - words + 1)].tolist()
+    ends = np.concatenate((gaps, [len(line)]))[words - 1 :].tolist() or [len(line)]
+    digest = xxhash.xxh64_intdigest
+    return np.unique(np.fromiter((digest(line[a:b], SEED) for a, b in zip(starts, ends, strict=True)), np.uint64, len(starts)))
+
+
+def band_keys(shingles: np.ndarray) -> list[int]:
+    """A signed key per band, made of the least values of ``BAND`` hash functions."""
+    rng = np.random.default_rng(11)
+    a, b = rng.integers(0, 2**31, (2, BANDS * BAND), dtype=np.uint32)
+    a, x = a * np.uint32(2) + np.uint32(1), shingles.astype(np.uint32)
+    least = np.full(BANDS * BAND, 2**32 - 1, np.uint32)
+    for i in range(0, len(x), 2048):  # bounded memory for very long texts
+        least = np.minimum(least, (x[i : i + 2048, None] * a + b).min(0))
+    keys = [xxhash.xxh64_intdigest(row.tobytes(), SEED) for row in least.reshape(BANDS, BAND)]
+    return np.array(keys, np.uint64).view(np.int64).tolist()
+
+
+def jaccard_groups(sets: list[np.ndarray]) -> np.ndarray:
+    """For each set the place of its group's first one; sets with Jaccard ``NEAR_NUM / NEAR_DEN`` or more link."""
+    sizes = np.array([len(s) for s in sets])
+    values, flat = np.unique(np.concatenate(sets), return_inverse=True)
+    own = np.split(flat, np.cumsum(sizes)[:-1])
+    group, rest, mark = np.arange(len(sets)), np.arange(len(sets)), np.zeros(len(values), bool)
+    held = rest  # the sets that ``flat`` holds
+    while len(rest):
+        head, queue, rest = rest[0], [rest[0]], rest[1:]
+        while queue and len(rest):
+            x = queue.pop()
+            if 2 * len(rest) < len(held):
+                held, flat = rest, np.concatenate([own[y] for y in rest])
+            mark[own[x]] = True
+            shared = np.add.reduceat(mark[flat], np.cumsum(sizes[held]) - sizes[held], dtype=np.int64)[np.searchsorted(held, rest)]
+            mark[own[x]] = False
+            hit = NEAR_DEN * shared >= NEAR_NUM * (sizes[x] + sizes[rest] - shared)
+            group[rest[hit]] = head
+            queue += rest[hit].tolist()
+            rest = rest[~hit]
+    return group
+
+
+def near_families(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``_id, _x, component_id``, one row per row of ``docs``: groups linked by exact shingle Jaccard."""
+    kind = dict(docs.select(F.col(id_col).alias("_id")).dtypes)["_id"]
+
+    def signed(it: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in it:
+            sets = (shingle_set(t) for t in pdf["_t"])
+            found = [(xxhash.xxh3_64_intdigest(s.tobytes()), band_keys(s)) for s in sets]
+            yield pd.DataFrame({"_id": pdf["_id"], "_x": pdf["_x"], "node": np.array([n for n, _ in found], np.uint64).view(np.int64), "keys": [k for _, k in found]})
+
+    def linked(it: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held, root = {}, None
+
+        def solve() -> pd.DataFrame:
+            nodes = np.array(list(held), np.int64)
+            return pd.DataFrame({"node": nodes, "head": nodes[jaccard_groups(list(held.values()))]})
+
+        for pdf in it:
+            for r, node, t in zip(pdf["root"], pdf["node"], pdf["_t"], strict=True):
+                if r != root:
+                    if len(held) > 1:
+                        yield solve()
+                    held, root = {}, r
+                if node not in held:
+                    held[node] = shingle_set(t)
+        if len(held) > 1:
+            yield solve()
+
+    texts = docs.select(F.col(id_col).alias("_id"), F.xxhash64(text_of(text_col)).alias("_x"), text_of(text_col).alias("_t"))
+    rows = cut(texts.mapInPandas(signed, f"_id {kind}, _x long, node long, keys array<long>"))
+    first = F.min(F.struct(F.col("_id").isNull().alias("none"), F.col("_id"), F.col("_x")))
+    heads = cut(rows.groupBy("node").agg(first.alias("f"), F.first("keys").alias("keys")).select("node", "f._id", "f._x", "keys"))
+    spread = heads.select("node", F.posexplode("keys").alias("band", "key"))
+    met = spread.withColumn("least", F.min("node").over(Window.partitionBy("band", "key"))).where("node <> least")
+    roots = components(met.select(F.col("node").alias("u"), F.col("least").alias("v")).distinct())
+    members = cut(heads.select("node", "_id", "_x").join(roots, "node"))
+    family = boxed(docs, id_col, text_col).select("_i", "_h", F.col("_row").getField(text_col).alias("_t")).join(small(members), same_row())
+    family = family.select("root", "node", text_of("_t").alias("_t")).repartition("root").sortWithinPartitions("root", "node")
+    labels = cut(family.mapInPandas(linked, "node long, head long"))
+    grouped = heads.select("node", "_id").join(labels, "node")
+    least = grouped.groupBy("head").agg(F.min("_id").alias("_c"))
+    found = grouped.join(least, "head").select("node", "_c")
+    # a table of its own, as in near_groups
+    found = cut(heads.select("node", "_id").join(found, "node", "left").select("node", F.coalesce("_c", "_id").alias("component_id")))
+    return rows.join(found, "node").select("_id", "_x", "component_id")
+
+
 def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One document of each near-duplicate group stays, the one with the smallest id."""
-    gone = near_groups(docs, id_col, text_col).where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_id"), "_x").distinct()
+    """One document of each family of near copies stays, the one with the smallest id."""
+    gone = near_families(docs, id_col, text_col).where(~F.col("_id").eqNullSafe(F.col("component_id"))).select("_id", "_x").distinct()
     return without(docs, cut(gone), id_col, text_col)

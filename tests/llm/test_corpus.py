@@ -474,6 +474,51 @@ def test_simhash_odd(spark, odd):
     assert simhash.near_groups(odd.limit(0)).count() == 0
 
 
+def brute_families(texts):
+    """Smallest id reachable over pairs with a five-word shingle Jaccard of at least 0.8, all pairs compared; and the pairs."""
+    sets = {}
+    for i, t in texts.items():
+        w = re.findall("[^ \t-\r]+", "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t or ""))
+        sets[i] = {" ".join(w[j : j + 5]) for j in range(max(1, len(w) - 4))}
+    holds = defaultdict(list)
+    for i in sorted(sets):
+        for s in sets[i]:
+            holds[s].append(i)
+    pairs, up = [], {i: i for i in sets}
+    for a in sorted(sets):
+        for b, n in Counter(b for s in sets[a] for b in holds[s] if b > a).items():
+            if 5 * n >= 4 * (len(sets[a]) + len(sets[b]) - n):
+                pairs.append((a, b))
+    for _ in pairs:
+        before = dict(up)
+        for a, b in pairs:
+            up[a] = up[b] = min(up[a], up[b])
+        if before == up:
+            break
+    return up, pairs
+
+
+def test_near_copies_by_shingles(spark, corpus):
+    """Copies with one word in forty changed, far more than four bits away, chains and a large family, against all pairs."""
+    rng, texts = random.Random(3), dict(corpus)
+    word = lambda: f"w{rng.randrange(5000)}"
+    for size in (2, 2, 2, 5, 150):
+        base = [word() for _ in range(200)]
+        for k in range(size):
+            new = list(base)
+            for at in rng.sample(range(200), min(k, 1) * 4):
+                new[at] = word()
+            base = new if size == 5 else base
+            texts[10**6 + len(texts)] = " ".join(new)
+    want, pairs = brute_families(texts)
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = {r._id: r.component_id for r in simhash.near_families(docs).collect()}
+    assert got == want
+    fps = {i: plain_fingerprint(texts[i]) for p in pairs for i in p}
+    assert sum((fps[a] ^ fps[b]).bit_count() > 4 for a, b in pairs) > 100
+    assert {r.doc_id for r in simhash.drop_near_copies(docs).collect()} == set(want.values())
+
+
 def test_pipeline(spark, sf):
     """Each stage against brute force on what it was given."""
     import corpus_pipeline as p
