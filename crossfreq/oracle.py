@@ -77,17 +77,31 @@ def reach(ds: str, alpha: str | Fraction) -> str:
     return "TRUE" if num == 0 else f"(coalesce(n{ds}, 0) > 0 AND {ds} * {den} >= {num} * coalesce(n{ds}, 0))"
 
 
-def counts_sql(family: str, max_len: int, least: str | Fraction, datasets: str = "ABCD") -> str:
-    """``WITH ... c``: every itemset up to ``max_len`` of items that reach ``least`` somewhere, with counts and sizes by dataset."""
+def counts_sql(family: str, max_len: int | None, least: str | Fraction, datasets: str = "ABCD") -> str:
+    """``WITH ... c``: every itemset up to ``max_len`` of items that reach ``least`` somewhere, with counts and sizes by dataset.
+
+    Without ``max_len``: every itemset of any length whose leading parts all reach ``least`` somewhere, grown item by item.
+    """
     num, den = ratio(least)
     sums = ", ".join(f"count(*) FILTER (WHERE ds = '{d}') AS {d}" for d in datasets)
     lengths = [f"SELECT i1.item AS itemset, 1 AS len, {sums.replace('ds =', 'i1.ds =')} FROM t i1 GROUP BY i1.item"]
-    for k in range(2, max_len + 1):
+    for k in range(2, (max_len or 1) + 1):
         joins = " ".join(f"JOIN t i{j} ON i{j}.ds = i1.ds AND i{j}.tid = i1.tid AND i{j}.item > i{j - 1}.item" for j in range(2, k + 1))
         names = ", ".join(f"i{j}.item" for j in range(1, k + 1))
         text = " || '|' || ".join(f"i{j}.item" for j in range(1, k + 1))
         lengths.append(f"SELECT {text} AS itemset, {k} AS len, {sums.replace('ds =', 'i1.ds =')} FROM t i1 {joins} GROUP BY {names}")
     sizes = ", ".join(f"max(n) FILTER (WHERE ds = '{d}') AS n{d}" for d in datasets)
+    if max_len is None:
+        return f"""WITH RECURSIVE {FAMILY_SQL[family].strip()},
+n AS (SELECT ds, count(*) AS n FROM tx GROUP BY ds), z AS (SELECT {sizes} FROM n),
+k AS (SELECT DISTINCT item FROM (SELECT items.ds, item, count(*) AS cnt FROM items GROUP BY items.ds, item) JOIN n USING (ds) WHERE cnt * {den} >= {num} * n),
+t AS MATERIALIZED (SELECT ds, tid, item, n FROM items JOIN n USING (ds) WHERE item IN (SELECT item FROM k)),
+g AS (SELECT ds, tid, item AS itemset, item AS last, 1 AS len FROM t
+ UNION ALL SELECT ds, tid, itemset, last, len FROM (SELECT *, max(CASE WHEN cnt * {den} >= {num} * n THEN 1 ELSE 0 END) OVER (PARTITION BY itemset) AS ok
+  FROM (SELECT g.ds, g.tid, g.itemset || '|' || t.item AS itemset, t.item AS last, g.len + 1 AS len, t.n, count(*) OVER (PARTITION BY g.itemset, t.item, g.ds) AS cnt
+   FROM g JOIN t ON t.ds = g.ds AND t.tid = g.tid AND t.item > g.last)) WHERE ok = 1),
+c AS MATERIALIZED (SELECT * FROM (SELECT itemset, len, {sums} FROM g GROUP BY itemset, len) CROSS JOIN z)
+"""
     return f"""WITH {FAMILY_SQL[family].strip()},
 n AS (SELECT ds, count(*) AS n FROM tx GROUP BY ds), z AS (SELECT {sizes} FROM n),
 k AS (SELECT DISTINCT item FROM (SELECT items.ds, item, count(*) AS cnt FROM items GROUP BY items.ds, item) JOIN n USING (ds) WHERE cnt * {den} >= {num} * n),
@@ -107,7 +121,7 @@ def condition_sql(c: Condition) -> str:
     return "(" + (" AND " if isinstance(c, And) else " OR ").join(condition_sql(p) for p in c.parts) + ")"
 
 
-def query_sql(family: str, query: MineQuery | str, max_len: int) -> str:
+def query_sql(family: str, query: MineQuery | str, max_len: int | None) -> str:
     """The canonical answer of a query."""
     from crossfreq.execute import least_level
 

@@ -44,7 +44,7 @@ def add(key: str, fn: Query, sql: str | None = None) -> None:
 # ---- workloads under every strategy -------------------------------------------------------------------------------
 
 
-def _run(family: str, text: str, strategy: str, max_len: int) -> Query:
+def _run(family: str, text: str, strategy: str, max_len: int | None) -> Query:
     return lambda spark, sf_dir: mine_sql(spark, FAMILIES[family](spark, sf_dir), text, strategy, max_len)
 
 
@@ -59,13 +59,13 @@ for _family, _names, _pairs, _len in RUNS:
 for _key, _family, _w, _a1, _a2, _len, _s in SINGLE_RUNS:
     _text = workload(_w, _a1, _a2)
     add(_key, _run(_family, _text, _s, _len), query_sql(_family, _text, _len))
-add("w1_deep", _run("basket", workload("w1", "0.10", "0.05"), "joint_first", 4), query_sql("basket", workload("w1", "0.10", "0.05"), 4))
+add("w1_deep", _run("basket", workload("w1", "0.10", "0.05"), "joint_first", None), query_sql("basket", workload("w1", "0.10", "0.05"), None))
 _HINTED = workload("w5", "0.10", "0.05").replace("SELECT", "SELECT /*+ STRATEGY(bounded_levelwise) */", 1)
-add("hinted", lambda spark, sf_dir: mine_sql(spark, FAMILIES["basket"](spark, sf_dir), _HINTED, None, 3), query_sql("basket", workload("w5", "0.10", "0.05"), 3))
+add("hinted", lambda spark, sf_dir: mine_sql(spark, FAMILIES["basket"](spark, sf_dir), _HINTED, None, None), query_sql("basket", workload("w5", "0.10", "0.05"), None))
 
 # ---- the calls one by one, on baskets -----------------------------------------------------------------------------
 
-HIGH, LOW, DEEP = level("0.10"), level("0.05"), 3
+HIGH, LOW, DEEP = level("0.10"), level("0.05"), None
 COUNTS = counts_sql("basket", DEEP, LOW)
 
 
@@ -148,7 +148,7 @@ for _k in ("scan", "blocks", "prefix_join", "fpgrowth", "twopass"):
 def _tables(name: str, strategy: str) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         q = parse_query(workload(name, "0.10", "0.05"))
-        return run_tables(data_of(spark, sf_dir), q, strategy, 3)
+        return run_tables(data_of(spark, sf_dir), q, strategy)
 
     return run
 
@@ -214,13 +214,13 @@ add("lemma2_rewritten", _lemma2(lambda a, b, n: algebra.residual_filter(algebra.
 # ---- relational operators on a wide view: what is frequent anywhere, with all counts ------------------------------
 
 WIDE_TEXT = "SELECT F.I, exact(F.A), exact(F.B), exact(F.C), exact(F.D) FROM Frequency(I, A, B, C, D) F WHERE F.A >= 0.10 OR F.B >= 0.10 OR F.C >= 0.10 OR F.D >= 0.10"
-WIDE_SQL = counts_sql("plain_basket", 2, HIGH) + f", v AS (SELECT itemset, string_split(itemset, '|') AS items, len, A, B, C, D, nA, nB, nC, nD FROM c WHERE {_ANY}) "
+WIDE_SQL = counts_sql("plain_basket", None, HIGH) + f", v AS (SELECT itemset, string_split(itemset, '|') AS items, len, A, B, C, D, nA, nB, nC, nD FROM c WHERE {_ANY}) "
 
 
 def wide(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, dict[str, int]]:
     q = parse_query(WIDE_TEXT)
     data = data_of(spark, sf_dir, "plain_basket", least_level(q))
-    view = run_query(data, q, "dedup", 2).frame()
+    view = run_query(data, q, "dedup").frame()
     return view.withColumn("items", F.split("itemset", r"\|")), data.sizes
 
 
@@ -515,4 +515,4 @@ add("sweep_selectivity", sweep)
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What is frequent in two regions and rare in the other two, or the other way round."""
-    return mine_sql(spark, FAMILIES["basket"](spark, sf_dir), workload("w3", "0.10", "0.05"), "joint_first", 3)
+    return mine_sql(spark, FAMILIES["basket"](spark, sf_dir), workload("w3", "0.10", "0.05"), "joint_first")

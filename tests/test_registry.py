@@ -45,6 +45,16 @@ def test_against_sql(spark, con, key):
     spark.catalog.clearCache()
 
 
+@pytest.mark.parametrize("key", ["w2_basket_joint_first", "w4_basket_dedup", "solo_D", "maximal"])
+def test_answers_have_no_longest_itemset(spark, con, key):
+    """Registered answers and their twins hold the itemsets of more than three items."""
+    got = {r.itemset for r in registry.QUERIES[key](spark, SF).select("itemset").collect()}
+    rel = con.execute(registry.SQL[key])
+    at = [d[0] for d in rel.description].index("itemset")
+    assert got == {r[at] for r in rel.fetchall()}
+    assert max(len(s.split("|")) for s in got) > 3
+
+
 def test_flagship_has_rows(spark):
     assert registry.flagship(spark, SF).count() == 76
 
