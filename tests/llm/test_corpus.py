@@ -283,6 +283,23 @@ def test_closed_syncmers_by_hand(spark):
     assert best["shift"] == 3
 
 
+def test_syncmers_across_the_short_bound(spark):
+    """A few words more make little difference, whichever side of the bound the two texts lie on."""
+    rng = random.Random(9)
+    rows = []
+    for n in (340, 390, 396, 430):
+        for _ in range(12):
+            t = ""
+            while len(t) < n - 8:
+                t += f"w{rng.randrange(10**5)} "
+            t = t.ljust(n, "x")
+            rows.append((n, t, t + " three more words"))
+    df = spark.createDataFrame(rows, "n int, a string, b string")
+    df = syncmers.sketch(syncmers.sketch(df, "a", "sa"), "b", "sb")
+    got = {r.n: r.l for r in df.groupBy("n").agg(F.avg(syncmers.likeness(F.col("sa"), F.col("sb"))).alias("l")).collect()}
+    assert all(v > 0.85 for v in got.values()), got
+
+
 def test_syncmers_odd(spark, odd):
     rows = syncmers.edit_report(odd).collect()
     assert len(rows) == odd.count()
