@@ -236,10 +236,10 @@ def read_arc(spark: SparkSession, path: str, bodies: bool = True) -> DataFrame:
 
 
 def revisits(spark: SparkSession, path: str, least: int = 0) -> DataFrame:
-    """``key, r_key, r_url, r_date`` of records whose payload a record of larger key holds as well."""
+    """``key, digest, r_key, r_url, r_date`` of records whose payload a record of larger key holds as well."""
     seen = cut(read_arc(spark, path, bodies=False).where(F.col("key").isNotNull() & (F.col("kind") == "response")).select(F.col("key").cast("long").alias("key"), "url", "date", "digest", "size"))
     best = seen.where(F.col("size") >= least).groupBy("digest", "size").agg(F.max(F.struct("key", "url", "date")).alias("r"), F.count("*").alias("n")).where("n > 1")
-    return seen.join(best, ["digest", "size"]).where("key < r.key").select("key", F.col("r.key").alias("r_key"), F.col("r.url").alias("r_url"), F.col("r.date").alias("r_date")).distinct()
+    return seen.join(best, ["digest", "size"]).where("key < r.key").select("key", "digest", F.col("r.key").alias("r_key"), F.col("r.url").alias("r_url"), F.col("r.date").alias("r_date")).distinct()
 
 
 def convert(spark: SparkSession, arc: str, warc: str, least: int = 0) -> None:
@@ -254,8 +254,8 @@ def convert(spark: SparkSession, arc: str, warc: str, least: int = 0) -> None:
                 out.append(member(warc_record("revisit" if again else r.kind, r.url, r.date, r.ip, block, r.digest, r.key, r.size, (r.r_key, r.r_url, r.r_date) if again else None)))
             yield pd.DataFrame({"value": out})
 
-    again = cut(revisits(spark, arc, least).select(F.col("key").cast("string").alias("key"), F.col("r_key").cast("string").alias("r_key"), "r_url", "r_date"))
-    write_members(read_arc(spark, arc).join(small(again), "key", "left").mapInPandas(build, "value binary"), warc)
+    again = cut(revisits(spark, arc, least).select(F.col("key").cast("string").alias("key"), "digest", F.col("r_key").cast("string").alias("r_key"), "r_url", "r_date"))
+    write_members(read_arc(spark, arc).join(small(again), ["key", "digest"], "left").mapInPandas(build, "value binary"), warc)
 
 
 def read_warc(spark: SparkSession, path: str) -> DataFrame:

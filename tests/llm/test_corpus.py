@@ -60,6 +60,14 @@ def test_warc_odd_pages(spark):
     assert warc.round_trip(df.limit(0)).count() == 0
 
 
+def test_warc_one_page_two_payloads(spark):
+    """A repeated page_id: each record is a revisit by its own payload only."""
+    rows = [(1, "u", "aa"), (1, "u", "bbb"), (2, "v", "aa"), (3, "w", "cccc"), (3, "w", "ddddd"), (4, "x", "cccc"), (5, "y", "ddddd")]
+    got = warc.round_trip(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()
+    want = [(1, 2, "revisit", 2), (1, 3, "response", None), (2, 2, "response", None), (3, 4, "revisit", 4), (3, 5, "revisit", 5), (4, 4, "response", None), (5, 5, "response", None)]
+    assert sorted((r.page_id, r.payload_bytes, r.record_type, r.refers_to) for r in got) == want
+
+
 def test_arc_versions():
     block = warc.http_block(b"<p>x</p>", 9)
     for v in ("1", "2"):
