@@ -10,16 +10,18 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from crossfreq.functions.itemsets import itemset_text
+from crossfreq.functions.itemsets import contains_all, escape_col, itemset_text
 from crossfreq.functions.levels import reaches
 from crossfreq.operators import algebra, frames
 from crossfreq.operators.kernels import Itemset
-from crossfreq.operators.mining import Prepared, Task, TooManyItemsets, down_closure, mine_many
-from crossfreq.plans.conditions import Clause, MineQuery, compile_query, terms
+from crossfreq.operators.mining import Prepared, Task, TooManyItemsets, mine_many
+from crossfreq.operators.relational import subset_join
+from crossfreq.plans.conditions import Clause, Limits, MineQuery, compile_query, terms
 from crossfreq.plans.grid import ThresholdGrid
 from crossfreq.plans.parser import parse_query
 from crossfreq.plans.strategies import Call, Plan, make_plan, support_level_cost
-from crossfreq.sources.encode import prepare
+from crossfreq.session import cut
+from crossfreq.sources.encode import prepare, prepare_tables, release
 
 Known = dict[Itemset, dict[str, int]]
 
@@ -31,6 +33,8 @@ class Trace:
     rows: list[tuple[int, Call, str, list[Itemset]]] = field(default_factory=list)
     passes: int = 0
     seconds: float = 0.0
+    #: Candidates and frequent sets by length: ``(number, call, length, candidates, frequent)``.
+    lengths: list[tuple[int, Call, int, int, int]] = field(default_factory=list)
 
 
 @dataclass
@@ -54,7 +58,7 @@ class Answer:
     def frame(self, nulls: str = "canonical") -> DataFrame:
         """``itemset, len`` and a nullable count for each dataset. ``nulls="as_known"`` shows whatever the plan counted."""
         names, spark = self.query.datasets, self.data.tx.sparkSession
-        rows = [("|".join(sorted(_label(self.data.vocab[i]) for i in s)), len(s), *[c.get(d) for d in names]) for s, c in self.known.items()]
+        rows = [(self.data.text(s), len(s), *[self.known[s].get(d) for d in names]) for s in self.itemsets()]
         schema = "itemset string, len int, " + ", ".join(f"`{d}` long" for d in names)
         pdf = pd.DataFrame(rows, columns=["itemset", "len", *names], dtype=object)
         wide = spark.createDataFrame(rows if len(rows) < 20_000 else pdf, schema)
@@ -63,10 +67,6 @@ class Answer:
         return algebra.canonical_nulls(out, self.clauses, self.query.exact, sizes) if nulls == "canonical" else out
 
 
-def _label(item: str) -> str:
-    return item.replace("\\", "\\\\").replace("|", "\\|")
-
-
 def _space(known: Known, sizes: dict[str, int], bound: tuple) -> set[Itemset]:
     """Itemsets that meet one of the alternatives, by the counts known so far."""
     return {s for s, c in known.items() if any(all(d in c and reaches(c[d], sizes[d], a) for d, a in part) for part in bound)}
@@ -103,6 +103,8 @@ def run_plan(data: Prepared, plan: Plan, clauses: list[Clause], max_len: int | N
                 mine_many(data, [t], max_len, mode)
         for number, call, task in tasks:
             learn(number, call, task)
+            trace.lengths += [(number, call, k, n, m) for t, k, n, m in data.log if t is task]
+        data.log.clear()
     trace.passes, trace.seconds = data.passes - before, time.perf_counter() - start
     return known, trace
 
@@ -110,7 +112,7 @@ def run_plan(data: Prepared, plan: Plan, clauses: list[Clause], max_len: int | N
 def _naive_space(data: Prepared, known: Known, clauses: list[Clause]) -> set[Itemset]:
     """The down-closure of the answer, for counts that the separate calls didn't give."""
     reach = lambda c: lambda d, a: reaches(c.get(d, 0), data.sizes[d], a) and (a == 0 or data.sizes[d] > 0)
-    return down_closure([s for s, c in known.items() if any(cl.holds(reach(c)) for cl in clauses)])
+    return data.closure([s for s, c in known.items() if any(cl.holds(reach(c)) for cl in clauses)])
 
 
 def run_query(data: Prepared, query: MineQuery, strategy: str | None = None, max_len: int | None = None, **options) -> Answer:
@@ -134,7 +136,7 @@ def run_tables(data: Prepared, query: MineQuery, strategy: str | None = None, ma
     plan = make_plan(grid, strategy or query.strategy or "joint_first", clauses, query.exact)
     sizes = {d: data.sizes[d] for d in query.datasets}
     known: DataFrame | None = None
-    tx = data.tx
+    tx, items = data.tx, len(data.vocab) if data.labels is None else None
     met = lambda view, part: view.where(" and ".join(f"coalesce(`{d}`, -1) * {a.denominator} >= {a.numerator} * {sizes[d]}BD" if a else f"`{d}` is not null" for d, a in part)).select("itemset")
     for wave in sorted({c.wave for c in plan.calls}):
         views = [] if known is None else [known]
@@ -147,12 +149,14 @@ def run_tables(data: Prepared, query: MineQuery, strategy: str | None = None, ma
                 space = space.distinct()
             elif call.bound == ():
                 space = frames.closure(algebra.residual_filter(_all_columns(known, sizes), query.cond, sizes))
-            views.append(frames.mine(tx, dict(call.demands), sizes, space, max_len))
-        known = frames._cut(algebra.blend(*views))
+            views.append(frames.mine(tx, dict(call.demands), sizes, space, max_len, items))
+        known = cut(algebra.blend(*views))
     wide = _all_columns(known, sizes) if known is not None else tx.sparkSession.createDataFrame([], "itemset array<int>, " + ", ".join(f"`{d}` long" for d in sizes))
-    labels = F.array(*[F.lit(x) for x in data.vocab]) if data.vocab else F.array().cast("array<string>")
-    wide = wide.select(itemset_text(F.transform("itemset", lambda i: F.get(labels, i))).alias("itemset"), F.size("itemset").alias("len"), *sizes)
-    return algebra.canonical_nulls(algebra.residual_filter(wide, query.cond, sizes), clauses, query.exact, sizes)
+    wide = algebra.residual_filter(wide, query.cond, sizes)
+    labels = data.labels if data.labels is not None else tx.sparkSession.createDataFrame(pd.DataFrame({"code": range(len(data.vocab)), "item": data.vocab}), "code int, item string")
+    named = wide.select("itemset", F.explode("itemset").alias("code")).join(labels, "code").groupBy("itemset").agg(itemset_text(F.collect_list("item")).alias("_text"))
+    wide = wide.join(named, "itemset").select(F.col("_text").alias("itemset"), F.size("itemset").alias("len"), *sizes)
+    return cut(algebra.canonical_nulls(wide, clauses, query.exact, sizes))
 
 
 def _all_columns(view: DataFrame, sizes: dict[str, int]) -> DataFrame:
@@ -162,12 +166,48 @@ def _all_columns(view: DataFrame, sizes: dict[str, int]) -> DataFrame:
 def mine_sql(spark: SparkSession, tx: DataFrame, sql: str, strategy: str | None = None, max_len: int | None = None, kernel: str = "auto", nulls: str = "canonical") -> DataFrame:
     """Answer a query text over transactions ``ds, tid, items``: the engine's front door.
 
-    Falls back to tables where the itemsets are too many for the driver.
+    Falls back to tables where the items or the itemsets are too many for the driver. Nothing stays cached.
     """
     query = parse_query(sql)
     compile_query(query)  # errors before any job
-    data = prepare(tx, least_level(query), list(query.datasets), kernel=kernel)
+    tx, datasets, least = constrained(tx, query.limits), list(query.datasets), least_level(query)
+    max_len = min((m for m in (max_len, query.limits.most) if m is not None), default=None)
     try:
-        return run_query(data, query, strategy, max_len).frame(nulls)
+        data = prepare(tx, least, datasets, kernel=kernel)
     except TooManyItemsets:
-        return run_tables(data, query, strategy, max_len)
+        out = run_tables(prepare_tables(tx, least, datasets), query, strategy, max_len)
+    else:
+        try:
+            out = run_query(data, query, strategy, max_len).frame(nulls)
+        except TooManyItemsets:
+            out = run_tables(data, query, strategy, max_len)
+        finally:
+            release(data)
+    return finished(out, query.limits)
+
+
+def constrained(tx: DataFrame, limits: Limits) -> DataFrame:
+    """Push what a query asks of the itemsets themselves into the transactions; dataset sizes stay as they are.
+
+    Only transactions with all items that must be there can count; of items that may not be there none is kept.
+    """
+    if limits.holds:
+        tx = tx.withColumn("items", F.when(contains_all(F.col("items"), F.array(*[F.lit(i) for i in limits.holds])), F.col("items")).otherwise(F.array().cast("array<string>")))
+    if limits.within is not None:
+        tx = tx.withColumn("items", F.array_intersect("items", F.array(*[F.lit(i) for i in limits.within])))
+    if limits.without:
+        tx = tx.withColumn("items", F.array_except("items", F.array(*[F.lit(i) for i in limits.without])))
+    return tx
+
+
+def finished(view: DataFrame, limits: Limits) -> DataFrame:
+    """What only the whole answer can tell: needed items, least length, and maximal sets (no larger set of the answer holds them)."""
+    if not (limits.holds or limits.least > 1 or limits.maximal):
+        return view
+    view = view.withColumn("items", F.split("itemset", r"(?<!\\)\|"))
+    if limits.holds:
+        view = view.where(contains_all(F.col("items"), F.array(*[escape_col(F.lit(i)) for i in limits.holds])))
+    view = view.where(F.col("len") >= limits.least)
+    if limits.maximal:
+        view = view.join(subset_join(view, view).select(F.col("small_items").alias("items")).distinct(), "items", "left_anti")
+    return view.drop("items")

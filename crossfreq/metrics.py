@@ -70,15 +70,21 @@ def speedup(seconds: dict[str, float], base: str = "naive") -> dict[str, float]:
 
 
 def job_stats(spark, label: str, run) -> dict[str, int]:
-    """Jobs, stages and tasks that ``run()`` takes, by Spark's status tracker."""
+    """Jobs, stages and tasks that ``run()`` takes, and the bytes that its stages read, shuffle and spill, by Spark's status store."""
     sc = spark.sparkContext
     sc.setJobGroup(label, label)
     try:
         run()
     finally:
         sc.setLocalProperty("spark.jobGroup.id", None)
-    tracker = sc.statusTracker()
+    tracker, store = sc.statusTracker(), sc._jsc.sc().statusStore()
     jobs = tracker.getJobIdsForGroup(label)
-    stages = [s for j in jobs if (info := tracker.getJobInfo(j)) for s in info.stageIds]
-    tasks = [i.numTasks for s in set(stages) if (i := tracker.getStageInfo(s)) and i.numCompletedTasks]
-    return {"jobs": len(jobs), "stages": len(tasks), "tasks": sum(tasks)}
+    stages = {s for j in jobs if (info := tracker.getJobInfo(j)) for s in info.stageIds}
+    done = {s: i.numTasks for s in stages if (i := tracker.getStageInfo(s)) and i.numCompletedTasks}
+    out = {"jobs": len(jobs), "stages": len(done), "tasks": sum(done.values()), "input_bytes": 0, "shuffle_bytes": 0, "spill_bytes": 0}
+    for s in done:
+        data = store.lastStageAttempt(s)
+        out["input_bytes"] += data.inputBytes()
+        out["shuffle_bytes"] += data.shuffleWriteBytes()
+        out["spill_bytes"] += data.diskBytesSpilled()
+    return out

@@ -1,34 +1,42 @@
 """The mining calls with tables only: candidates, counts and results stay distributed, whatever their number.
 
-For answers too large for the driver. Itemsets are sorted arrays of codes; a view has a nullable count column for each dataset.
+For answers too large for the driver. Itemsets are sorted arrays of codes; a view has a nullable count column for each dataset. Candidates go to
+the data in chunks of at most ``CHUNK``, so the driver holds one chunk at a time and only counts move; pairs are counted without candidates.
 """
 
 from __future__ import annotations
 
 from fractions import Fraction
+from functools import reduce
 
-from pyspark.sql import DataFrame
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from crossfreq.functions.itemsets import all_subsets, drop_each
 from crossfreq.functions.levels import reaches_col
-
-
-def _cut(df: DataFrame) -> DataFrame:
-    """Cut the lineage in the shared checkpoint folder where the session names one, else keep the rows cached."""
-    return df.checkpoint(eager=True) if df.sparkSession.sparkContext.getCheckpointDir() else df.persist()
-
-
-def counted(tx: DataFrame, candidates: DataFrame, datasets: list[str]) -> DataFrame:
-    """``itemset`` and a count column for each dataset; an itemset that never occurs has zeros.
-
-    Transactions meet candidates on a candidate's first item, the rest is tested in the row; counts are pre-aggregated before the shuffle.
-    """
-    rows = tx.where(F.col("ds").isin(datasets)).select("ds", "items", "w", F.explode("items").alias("_first"))
-    c = candidates.select("itemset", F.col("itemset")[0].alias("_first"), F.slice("itemset", 2, 1_000_000).alias("_rest"))
-    hit = rows.join(c, "_first").where(F.forall("_rest", lambda x: F.array_contains("items", x)))
-    sums = hit.groupBy("itemset").agg(*[F.sum(F.when(F.col("ds") == d, F.col("w"))).alias(f"_{d}") for d in datasets])
-    return candidates.join(sums, "itemset", "left").select("itemset", *[F.coalesce(f"_{d}", F.lit(0).cast("long")).alias(d) for d in datasets])
+from crossfreq.operators.kernels import pair_counts, scan
+from crossfreq.session import cut
+
+#: Candidates that are counted in one pass over the data.
+CHUNK = 500_000
+
+
+def counted(tx: DataFrame, candidates: DataFrame, datasets: list[str], passes: Column | None = None) -> DataFrame:
+    """``itemset`` and a count column for each dataset (zeros too), of the candidates that ``passes`` lets through."""
+    candidates = cut(candidates.select("itemset"))
+    chunks = -(-candidates.count() // CHUNK)
+    rows = tx.where(F.col("ds").isin(datasets))
+    schema = "itemset array<int>, " + ", ".join(f"`{d}` long" for d in datasets)
+    out = [tx.sparkSession.createDataFrame([], schema)]
+    for i in range(chunks):
+        part = candidates.where(F.pmod(F.xxhash64("itemset"), F.lit(chunks)) == i) if chunks > 1 else candidates
+        sets = [tuple(map(int, s)) for s in part.toPandas()["itemset"]]  # about CHUNK of them
+        got = scan(rows, {d: sets for d in datasets})
+        table = pa.table({"itemset": pa.array([list(s) for s in sets], pa.list_(pa.int32())), **{d: pa.array(got[d], pa.int64()) for d in datasets}})
+        told = tx.sparkSession.createDataFrame(table, schema)
+        out.append(cut(told.where(passes) if passes is not None else told))
+    return reduce(DataFrame.unionByName, out[1:] or out)
 
 
 def longer(frequent: DataFrame) -> DataFrame:
@@ -42,25 +50,28 @@ def longer(frequent: DataFrame) -> DataFrame:
     return known.groupBy("itemset").agg(F.count("*").alias("_n")).where(F.col("_n") == F.size("itemset")).select("itemset")
 
 
-def mine(tx: DataFrame, demands: dict[str, Fraction], sizes: dict[str, int], space: DataFrame | None = None, max_len: int | None = None) -> DataFrame:
-    """Solo, joint and (with ``space``) bounded mine; at level 0 the counts of the whole space."""
+def mine(tx: DataFrame, demands: dict[str, Fraction], sizes: dict[str, int], space: DataFrame | None = None, max_len: int | None = None, items: int | None = None) -> DataFrame:
+    """Solo, joint and (with ``space``) bounded mine; at level 0 the counts of the whole space. ``items``: codes are below it."""
     datasets = list(demands)
-    passes = None
+    passes = F.lit(True)
     for d, a in demands.items():
-        c = reaches_col(F.col(d), sizes[d], a)
-        passes = c if passes is None else passes & c
-    if space is not None and all(a == 0 for a in demands.values()):
-        return counted(tx, space.select("itemset"), datasets)
-    candidates = tx.where(F.col("ds").isin(datasets)).select(F.explode("items").alias("_i")).distinct().select(F.array("_i").alias("itemset"))
-    out, k = None, 1
-    while True:
-        if space is not None:
-            candidates = candidates.join(space.select("itemset"), "itemset", "left_semi")
-        level = _cut(counted(tx, candidates, datasets).where(passes))
-        out = level if out is None else out.unionByName(level)
-        if (max_len is not None and k >= max_len) or not level.limit(1).count():
-            return out
-        candidates, k = longer(level.select("itemset")), k + 1
+        passes = passes & reaches_col(F.col(d), sizes[d], a)
+    if space is not None:
+        short = space.select("itemset") if max_len is None else space.select("itemset").where(F.size("itemset") <= max_len)
+        return counted(tx, short, datasets, None if all(a == 0 for a in demands.values()) else passes)
+    own = tx.where(F.col("ds").isin(datasets))
+    level = counted(tx, own.select(F.explode("items").alias("_i")).distinct().select(F.array("_i").alias("itemset")), datasets, passes)
+    out, k = level, 1
+    if items is None:
+        items = 1 + (own.agg(F.max(F.array_max("items"))).first()[0] or 0)
+    while (max_len is None or k < max_len) and level.limit(1).count():
+        k += 1
+        if k == 2:
+            level = cut(pair_counts(tx, dict.fromkeys(datasets), items).where(passes).select(F.array("_a", "_b").alias("itemset"), *datasets))
+        else:
+            level = counted(tx, longer(level.select("itemset")), datasets, passes)
+        out = out.unionByName(level)
+    return out
 
 
 def closure(view: DataFrame) -> DataFrame:

@@ -3,6 +3,8 @@
 ``scan``        candidates go to the data; an Arrow batch becomes bit rows per item, an itemset is the AND of its rows. Only sums move.
 ``blocks``      the same idea in plain expressions: 64 transactions a BIGINT per item, bit_and over a candidate's items, bit_count.
 ``prefix_join`` transactions joined to candidates on the first item; the rest is tested in the row. No bits, no Python.
+
+``pair_counts`` needs no candidates: it counts the pairs that occur, where listing all pairs of a wide vocabulary would cost more.
 """
 
 from __future__ import annotations
@@ -20,6 +22,8 @@ Itemset = tuple[int, ...]
 MATRIX, GATHER = 32 << 20, 16 << 20
 #: Candidates that go out in one pass; more go out in several.
 PASS = 1_000_000
+#: Different pairs that a task holds before it gives out partial counts.
+HELD = 4_000_000
 
 
 def bit_rows(rows: np.ndarray, items: np.ndarray, n: int, width: int) -> np.ndarray:
@@ -30,6 +34,15 @@ def bit_rows(rows: np.ndarray, items: np.ndarray, n: int, width: int) -> np.ndar
     return np.packbits(dense, axis=1, bitorder="little").view("<u8")
 
 
+def bits_of(items: np.ndarray, rows: np.ndarray, n: int, width: int) -> np.ndarray:
+    """``bit_rows`` of many transactions, made in steps of ``MATRIX`` cells; ``rows`` must be sorted."""
+    step, parts = max(64, MATRIX // max(1, width) // 64 * 64), []
+    for s in range(0, n, step):
+        a, b = np.searchsorted(rows, [s, s + step])
+        parts.append(bit_rows(rows[a:b] - s, items[a:b], min(step, n - s), width))
+    return np.hstack(parts) if parts else np.zeros((width, 0), np.uint64)
+
+
 def count_bits(bits: np.ndarray, candidates: np.ndarray, weights: np.ndarray | None) -> np.ndarray:
     """Sums of the transactions' weights that hold all items of each candidate (rows of ``candidates``)."""
     out = np.zeros(len(candidates), np.int64)
@@ -125,6 +138,67 @@ def _scan_once(tx: DataFrame, lists: list[tuple[str, list[Itemset]]]) -> list[tu
     return list(zip(total["k"], total["c"], total["n"], strict=True))
 
 
+def pair_counts(tx: DataFrame, allowed: dict[str, np.ndarray | None], items: int) -> DataFrame:
+    """``_a, _b`` and a column of counts for each dataset of ``allowed``: every pair of codes that occurs, in one pass.
+
+    ``allowed``: the codes that count in each dataset, sorted (None: all); ``items``: codes are below it. Counts are summed in the task first.
+    """
+    names = list(allowed)
+    plan = tx.sparkSession.sparkContext.broadcast([(ds, own) for ds, own in allowed.items()])
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[str, tuple[list, list]] = {ds: ([], []) for ds in names}
+        size = dict.fromkeys(names, 0)
+
+        def squeeze(ds: str) -> None:
+            pairs, n = held[ds]
+            every, back = np.unique(np.concatenate(pairs), return_inverse=True)
+            held[ds] = ([every], [np.bincount(back, np.concatenate(n), len(every)).astype(np.int64)])
+            size[ds] = len(every)
+
+        def told(ds: str) -> Iterator[pa.RecordBatch]:
+            (pairs,), (n,) = held[ds]
+            for i in range(0, len(pairs), 65536):
+                p = pairs[i : i + 65536]
+                yield pa.RecordBatch.from_arrays([pa.array([ds] * len(p)), pa.array(p), pa.array(n[i : i + 65536])], names=["ds", "p", "n"])
+            held[ds], size[ds] = ([], []), 0
+
+        for batch in batches:
+            ds_of = np.array(batch.column("ds").to_pylist(), dtype=object)
+            lists = batch.column("items")
+            flat, ends = lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64), lists.offsets.to_numpy()
+            w = batch.column("w").to_numpy(zero_copy_only=False)
+            row = np.repeat(np.arange(len(ds_of)), np.diff(ends))
+            for ds, own in plan.value:
+                use = (ds_of == ds)[row]
+                if own is not None and len(own):
+                    at = np.searchsorted(own, flat)
+                    at[at == len(own)] = 0
+                    use &= own[at] == flat
+                x, r = flat[use], row[use]
+                gap = 1
+                while gap < len(r):  # items are sorted in a row: partners stand ``gap`` places apart
+                    same = np.flatnonzero(r[gap:] == r[:-gap])
+                    if not len(same):
+                        break
+                    held[ds][0].append(x[same] * items + x[same + gap])
+                    held[ds][1].append(w[r[same]])
+                    size[ds] += len(same)
+                    gap += 1
+                    if size[ds] > HELD:
+                        squeeze(ds)
+                        if size[ds] > HELD // 2:
+                            yield from told(ds)
+        for ds in names:
+            if size[ds]:
+                squeeze(ds)
+                yield from told(ds)
+
+    parts = tx.where(F.col("ds").isin(names)).select("ds", "items", "w").mapInArrow(kernel, "ds string, p long, n long")
+    sums = parts.groupBy("p").agg(*[F.coalesce(F.sum(F.when(F.col("ds") == d, F.col("n"))), F.lit(0)).alias(d) for d in names])
+    return sums.select(F.floor(F.col("p") / items).cast("int").alias("_a"), (F.col("p") % items).cast("int").alias("_b"), *names)
+
+
 def candidate_frame(tx: DataFrame, wanted: dict[str, list[Itemset]]) -> DataFrame:
     """``ds, c, itemset`` of the candidates."""
     rows = [(ds, i, list(c)) for ds, cs in wanted.items() for i, c in enumerate(cs)]

@@ -16,12 +16,17 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from crossfreq.functions.levels import reaches
-from crossfreq.operators.kernels import KERNELS, Itemset, bit_rows, count_bits, pick_kernel
+from crossfreq.functions.itemsets import SEPARATOR, escape
+from crossfreq.functions.levels import reaches, reaches_col
+from crossfreq.operators.kernels import KERNELS, Itemset, bits_of, count_bits, pair_counts, pick_kernel
 
 MAX_SETS = 2_000_000
 #: Spaces up to this size are counted in one pass, whatever their lengths.
 ONE_PASS = 100_000
+#: More candidate pairs than this aren't listed: the pairs that occur are counted instead.
+LISTED_PAIRS = 50_000
+#: Transactions that one local mine of ``mine_twopass`` works on.
+LOCAL_ROWS = 1 << 17
 
 
 class TooManyItemsets(RuntimeError):
@@ -33,7 +38,8 @@ class Prepared:
     """Encoded transactions of several datasets.
 
     ``tx``: ``ds, items array<int>, w``, items trimmed to the vocabulary; ``sizes``: all transactions of each dataset, also those
-    trimmed to nothing; ``vocab``: labels by code; ``single``: counts of the vocabulary's items.
+    trimmed to nothing; ``vocab``: labels by code; ``single``: counts of the vocabulary's items; ``labels``: a table ``code, item`` in
+    place of both where the vocabulary is too large for the driver; ``log``: candidates and frequent sets of each call and length.
     """
 
     tx: DataFrame
@@ -42,12 +48,52 @@ class Prepared:
     single: dict[str, dict[int, int]]
     kernel: str = "auto"
     passes: int = 0
-    source: DataFrame | None = None
+    labels: DataFrame | None = None
+    log: list[tuple] = field(default_factory=list)
 
     @property
     def datasets(self) -> list[str]:
         return list(self.sizes)
 
+    # What the miner asks of a kind of pattern; ``operators.sequences`` has another one.
+
+    def extend(self, frequent: set[Itemset], space: set[Itemset] | None = None) -> list[Itemset]:
+        return next_candidates(frequent, space)
+
+    def closure(self, sets) -> set[Itemset]:
+        return down_closure(sets)
+
+    def text(self, s: Itemset) -> str:
+        return SEPARATOR.join(sorted(escape(self.vocab[i]) for i in s))
+
+    def pairs(self, asks: list[dict[str, Fraction]]) -> list[dict[Itemset, dict[str, int]]] | None:
+        """The pairs that meet each of several demands on single-frequent items, by one pass without candidates."""
+        live = [a for a in asks if all(self.sizes.get(d) for d in a)]
+        if not live:
+            return [{} for _ in asks]
+        least = {d: min(a[d] for a in live if d in a) for a in live for d in a}
+        allowed = {d: np.array(sorted(i for i, n in self.single.get(d, {}).items() if reaches(n, self.sizes[d], a)), np.int64) for d, a in least.items()}
+        if not any(len(x) for x in allowed.values()):
+            return [{} for _ in asks]
+        allowed = {d: x if len(x) else np.array([-1]) for d, x in allowed.items()}
+        self.passes += 1
+        sums, keep = pair_counts(self.tx, allowed, max(1, len(self.vocab))), None
+        for a in live:
+            one = None
+            for d, x in a.items():
+                c = reaches_col(F.col(d), self.sizes[d], x)
+                one = c if one is None else one & c
+            keep = one if keep is None else keep | one
+        got = sums.where(keep).limit(MAX_SETS + 1).toPandas()
+        if len(got) > MAX_SETS:
+            raise TooManyItemsets(f"more than {MAX_SETS} frequent pairs")
+        rows = list(zip(got["_a"].tolist(), got["_b"].tolist(), *[got[d].tolist() for d in allowed], strict=True))
+        out = []
+        for ask in asks:
+            at = [(d, list(allowed).index(d) + 2, a) for d, a in ask.items()] if ask in live else None
+            out.append({} if at is None else {(r[0], r[1]): {d: r[j] for d, j, _ in at} for r in rows if all(reaches(r[j], self.sizes[d], a) for d, j, a in at)})
+        return out
+
     def count(self, wanted: dict[str, list[Itemset]]) -> dict[str, list[int]]:
         """Counts of itemsets; single items are known already, the others take one pass."""
         out = {ds: [self.single.get(ds, {}).get(c[0], 0) if len(c) == 1 else 0 for c in cs] for ds, cs in wanted.items()}
@@ -103,13 +149,16 @@ def mine_many(data: Prepared, tasks: list[Task], max_len: int | None = None, mod
         asked: list[tuple[Task, list[Itemset]]] = []
         if k == 1:
             asked += [(t, sorted(s for s in t.space if max_len is None or len(s) <= max_len)) for t in at_once]
+        swept = _sweep_pairs(data, by_level, frontier) if k == 2 and (max_len is None or max_len >= 2) else {}
         for i, t in enumerate(by_level):
+            if i in swept:
+                continue
             if k == 1:
                 c = sorted((x,) for x in range(len(data.vocab)) if t.space is None or (x,) in t.space)
             else:
-                c = next_candidates(frontier.get(i, set()), t.space) if frontier.get(i) and (max_len is None or k <= max_len) else []
+                c = data.extend(frontier.get(i, set()), t.space) if frontier.get(i) and (max_len is None or k <= max_len) else []
             asked.append((t, c))
-        if not any(c for _, c in asked):
+        if not swept and not any(c for _, c in asked):
             return
         wanted: dict[str, dict[Itemset, int]] = {}
         for t, c in asked:
@@ -128,11 +177,30 @@ def mine_many(data: Prepared, tasks: list[Task], max_len: int | None = None, mod
             for i, o in enumerate(by_level):
                 if o is t:
                     frontier[i] = passed
+            _note(data, t, Counter(map(len, c)), Counter(map(len, passed)))
+        for i, found in swept.items():
+            t, m = by_level[i], len(frontier[i])
+            t.found |= found
+            frontier[i] = set(found)
+            _note(data, t, {2: m * (m - 1) // 2}, {2: len(found)})
         if sum(len(t.found) for t in tasks) > MAX_SETS:
             raise TooManyItemsets(f"more than {MAX_SETS} frequent itemsets; raise the levels, set max_len or use the table calls")
         k += 1
 
 
+def _note(data: Prepared, t: Task, candidates: dict[int, int], frequent: dict[int, int]) -> None:
+    data.log += [(t, n, candidates[n], frequent.get(n, 0)) for n in candidates if candidates[n]]
+
+
+def _sweep_pairs(data: Prepared, tasks: list[Task], frontier: dict[int, set[Itemset]]) -> dict[int, dict[Itemset, dict[str, int]]]:
+    """Frequent pairs of the unbounded calls, where one of them would have to list too many candidates."""
+    free = [i for i, t in enumerate(tasks) if t.space is None and len(frontier.get(i, ())) > 1]
+    if data.kernel != "auto" or not any(len(frontier[i]) * (len(frontier[i]) - 1) // 2 > LISTED_PAIRS for i in free):
+        return {}
+    found = data.pairs([tasks[i].demands for i in free])
+    return {} if found is None else dict(zip(free, found, strict=True))
+
+
 def mine_solo(data: Prepared, ds: str, alpha: Fraction, max_len: int | None = None) -> dict[Itemset, int]:
     """Frequent itemsets of one dataset and their counts."""
     return {s: c[ds] for s, c in mine_joint(data, {ds: alpha}, max_len).items()}
@@ -180,14 +248,17 @@ def mine_fpgrowth(data: Prepared, ds: str, alpha: Fraction, max_len: int | None
         return {}
     model = FPGrowth(itemsCol="items", minSupport=min(1.0, max(0.0, float(alpha) * n / have - 1e-9))).fit(rows)
     sets = model.freqItemsets if max_len is None else model.freqItemsets.where(F.size("items") <= max_len)
-    return {tuple(sorted(r["items"])): int(r["freq"]) for r in sets.toLocalIterator() if reaches(int(r["freq"]), n, alpha)}
+    found = sets.where(reaches_col(F.col("freq"), n, alpha)).limit(MAX_SETS + 1).toPandas()
+    if len(found) > MAX_SETS:
+        raise TooManyItemsets(f"more than {MAX_SETS} frequent itemsets")
+    return {tuple(sorted(s)): int(c) for s, c in zip(found["items"], found["freq"], strict=True)}
 
 
 def mine_twopass(data: Prepared, ds: str, alpha: Fraction, max_len: int | None = None) -> dict[Itemset, int]:
-    """Solo mine in two passes over the data: each partition mines its own rows at the same share, then the union is counted.
+    """Solo mine in two passes over the data: slices of each partition mine their own rows at the same share, then the union is counted.
 
-    A set that is frequent overall is frequent in at least one partition, so none is missed; what the trim took away only raises
-    the local shares.
+    A set that is frequent overall is frequent in at least one slice, so none is missed; what the trim took away only raises
+    the local shares. A slice has ``LOCAL_ROWS`` transactions at most and holds them as bit rows only.
     """
     num, den, most = alpha.numerator, alpha.denominator, max_len
     rows = data.tx.where(F.col("ds") == ds)
@@ -195,36 +266,48 @@ def mine_twopass(data: Prepared, ds: str, alpha: Fraction, max_len: int | None =
     # rows without kept items aren't in tx: a share of all rows is no smaller a share of those at hand
     floor_share = max(1.0, data.sizes[ds] / have) if have else 1.0
 
-    def local(it):
-        rows: list[tuple[tuple[int, ...], int]] = []
-        for pdf in it:
-            rows += [(tuple(x), int(w)) for x, w in zip(pdf["items"], pdf["w"], strict=True)]
-        total = sum(w for _, w in rows)
-        floor = floor_share * num * total * (1 - 1e-12)
-        singles = Counter()
-        for x, w in rows:
-            for i in x:
-                singles[i] += w
-        width = max(singles, default=-1) + 1
-        if not rows:
-            return
-        pairs = [(r, i) for r, (x, _) in enumerate(rows) for i in x]
-        r, c = np.array(pairs).T
-        bits, weights = bit_rows(r, c, len(rows), width), np.array([w for _, w in rows])
-        level = {(i,) for i, n in singles.items() if n * den >= floor}
+    def mined(flat: np.ndarray, row: np.ndarray, weights: np.ndarray):
+        floor = floor_share * num * int(weights.sum()) * (1 - 1e-12)
+        singles = np.bincount(flat, weights[row]).astype(np.int64)
+        kept = np.flatnonzero(singles * den >= floor)
+        kept = kept[singles[kept] > 0]
+        use = np.isin(flat, kept)
+        bits = bits_of(np.searchsorted(kept, flat[use]), row[use], len(weights), len(kept))
+        level = {(i,) for i in range(len(kept))}
         k = 1
         while level:
-            yield pd.DataFrame({"itemset": [list(s) for s in sorted(level)]})
+            for at in range(0, len(level), 65536):
+                yield pd.DataFrame({"itemset": [[int(kept[i]) for i in s] for s in sorted(level)[at : at + 65536]]})
             k += 1
-            if most is not None and k > most:
-                return
-            nxt = next_candidates(level)
+            nxt = next_candidates(level) if most is None or k <= most else []
             if not nxt:
                 return
             got = count_bits(bits, np.array(nxt), weights)
             level = {s for s, n in zip(nxt, got.tolist(), strict=True) if n * den >= floor}
 
+    def local(it):
+        lists, weights, size = [], [], 0
+        for pdf in it:
+            for at in range(0, len(pdf), LOCAL_ROWS):
+                part = pdf.iloc[at : at + LOCAL_ROWS]
+                if size + len(part) > LOCAL_ROWS:
+                    yield from slice_of(lists, weights)
+                    lists, weights, size = [], [], 0
+                lists.append(part["items"])
+                weights.append(part["w"].to_numpy(np.int64))
+                size += len(part)
+        if size:
+            yield from slice_of(lists, weights)
+
+    def slice_of(lists, weights):
+        flat = np.concatenate([np.asarray(x, np.int64) for s in lists for x in s])
+        row = np.repeat(np.arange(sum(map(len, lists))), [len(x) for s in lists for x in s])
+        yield from mined(flat, row, np.concatenate(weights))
+
     union = rows.select("items", "w").mapInPandas(local, "itemset array<int>").distinct()
-    candidates = [tuple(r["itemset"]) for r in union.toLocalIterator()]
+    found = union.limit(MAX_SETS + 1).toPandas()["itemset"]
+    if len(found) > MAX_SETS:
+        raise TooManyItemsets(f"more than {MAX_SETS} locally frequent itemsets")
+    candidates = [tuple(int(i) for i in s) for s in found]
     counts = data.count({ds: candidates})[ds] if candidates else []
     return {s: n for s, n in zip(candidates, counts, strict=True) if reaches(n, data.sizes[ds], alpha)}

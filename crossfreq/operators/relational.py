@@ -61,20 +61,38 @@ def pivot_wide(long: DataFrame, datasets: list[str]) -> DataFrame:
 
 
 def ranked(view: DataFrame, by: list[str], count: str = "cnt", key: str = "item") -> DataFrame:
-    """Row number, rank, dense rank, per cent rank and quartile of supports, and the gap to the one before."""
-    w = Window.partitionBy(*by).orderBy(F.desc(count), key)
-    ties = Window.partitionBy(*by).orderBy(F.desc(count))
-    return view.select(
-        *by, key, count, F.row_number().over(w).alias("row_num"), F.rank().over(ties).alias("rnk"), F.dense_rank().over(ties).alias("dense"),
-        F.round(F.percent_rank().over(ties), 9).alias("pct"), F.ntile(4).over(w).alias("quartile"), (F.lag(count).over(w) - F.col(count)).alias("gap"),
-        F.sum(count).over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("running"),
-    )
+    """Row number, rank, dense rank, per cent rank and quartile of supports, the gap to the one before, and running sums.
 
-
-def topk(view: DataFrame, k: int, by: list[str], count: str = "cnt", key: str = "item") -> DataFrame:
-    """The ``k`` most frequent of each group; ties by key."""
-    w = Window.partitionBy(*by).orderBy(F.desc(count), key)
-    return view.withColumn("rk", F.row_number().over(w)).where(F.col("rk") <= k)
+    No task orders a whole group. Ranks follow from a table of the different counts and of the first signs of the keys that share one (both
+    small); only keys that share count and first signs are ordered together.
+    """
+    rows = view.select(*by, key, count, F.substring(key, 1, 4).alias("_sign"))
+    signs = rows.groupBy(*by, count, "_sign").agg(F.count("*").alias("_n"))
+    ties = Window.partitionBy(*by, count).orderBy("_sign")
+    signs = signs.withColumn("_skip", F.sum("_n").over(ties) - F.col("_n"))
+    counts = signs.groupBy(*by, count).agg(F.sum("_n").alias("_m"))
+    falling = Window.partitionBy(*by).orderBy(F.desc(count))
+    counts = counts.select(
+        *by, count, (F.sum("_m").over(falling) - F.col("_m")).alias("_before"), F.row_number().over(falling).alias("dense"), F.lag(count).over(falling).alias("_above"),
+        (F.sum(F.col("_m") * F.col(count)).over(falling) - F.col("_m") * F.col(count)).alias("_sum"), F.sum("_m").over(Window.partitionBy(*by)).alias("_all"),
+    )
+    place = F.row_number().over(Window.partitionBy(*by, count, "_sign").orderBy(key))
+    out = rows.join(signs.drop("_n"), [*by, count, "_sign"]).join(counts, [*by, count]).withColumn("_in", F.col("_skip") + place)
+    at, size, wide = F.col("_before") + F.col("_in"), F.floor(F.col("_all") / 4), F.col("_all") % 4
+    quartile = F.when(at <= wide * (size + 1), F.ceil(at / (size + 1))).otherwise(wide + F.ceil((at - wide * (size + 1)) / size))
+    return out.select(
+        *by, key, count, at.cast("int").alias("row_num"), (F.col("_before") + 1).cast("int").alias("rnk"), "dense",
+        F.round(F.when(F.col("_all") > 1, F.col("_before") / (F.col("_all") - 1)).otherwise(F.lit(0.0)), 9).alias("pct"), quartile.cast("int").alias("quartile"),
+        F.when(F.col("_in") == 1, F.col("_above") - F.col(count)).otherwise(F.lit(0)).cast("long").alias("gap"), (F.col("_sum") + F.col("_in") * F.col(count)).alias("running"),
+    )
+
+
+def topk(view: DataFrame, k: int, by: list[str], count: str = "cnt", key: str = "item", slices: int = 64) -> DataFrame:
+    """The ``k`` most frequent of each group; ties by key. The best of each slice of a group first, then the best of those."""
+    order = (F.desc(count), key)
+    first = view.withColumn("_s", F.pmod(F.xxhash64(key), F.lit(slices))).withColumn("rk", F.row_number().over(Window.partitionBy(*by, "_s").orderBy(*order)))
+    best = first.where(F.col("rk") <= k).drop("_s", "rk")
+    return best.withColumn("rk", F.row_number().over(Window.partitionBy(*by).orderBy(*order))).where(F.col("rk") <= k)
 
 
 def contrast(wide: DataFrame, a: str, b: str, sizes: dict[str, int]) -> DataFrame:
@@ -83,17 +101,16 @@ def contrast(wide: DataFrame, a: str, b: str, sizes: dict[str, int]) -> DataFram
     return wide.withColumn("diff", F.round(fa - fb, 9)).withColumn("growth", F.round(fa / fb, 9))
 
 
-def rules(pairs: DataFrame, single: DataFrame, n: int) -> DataFrame:
-    """Rules between single items: confidence, lift and leverage. ``pairs``: i1, i2, cnt; ``single``: item, cnt.
+def rules(pairs: DataFrame, single: DataFrame) -> DataFrame:
+    """Rules between single items of each dataset: confidence, lift and leverage. ``pairs``: ds, i1, i2, cnt; ``single``: ds, item, cnt, n.
 
     Single items are a broadcast or shuffle join as their size allows; each rule needs its two items' counts only.
     """
-    both = pairs.select(F.col("i1").alias("ante"), F.col("i2").alias("cons"), "cnt").unionByName(pairs.select(F.col("i2").alias("ante"), F.col("i1").alias("cons"), "cnt"))
-    a = single.select(F.col("item").alias("ante"), F.col("cnt").alias("_a"))
-    c = single.select(F.col("item").alias("cons"), F.col("cnt").alias("_c"))
-    out = both.join(a, "ante").join(c, "cons")
-    total = F.lit(n)
-    return out.select("ante", "cons", "cnt", F.round(F.col("cnt") / F.col("_a"), 9).alias("confidence"), F.round(F.col("cnt") * total / (F.col("_a") * F.col("_c")), 9).alias("lift"), F.round(F.col("cnt") / total - F.col("_a") * F.col("_c") / (total * total), 9).alias("leverage"))
+    both = pairs.select("ds", F.col("i1").alias("ante"), F.col("i2").alias("cons"), "cnt").unionByName(pairs.select("ds", F.col("i2").alias("ante"), F.col("i1").alias("cons"), "cnt"))
+    a = single.select("ds", F.col("item").alias("ante"), F.col("cnt").alias("_a"), F.col("n").alias("_n"))
+    c = single.select("ds", F.col("item").alias("cons"), F.col("cnt").alias("_c"))
+    out, n = both.join(a, ["ds", "ante"]).join(c, ["ds", "cons"]), F.col("_n")
+    return out.select("ds", "ante", "cons", "cnt", F.round(F.col("cnt") / F.col("_a"), 9).alias("confidence"), F.round(F.col("cnt") * n / (F.col("_a") * F.col("_c")), 9).alias("lift"), F.round(F.col("cnt") / n - F.col("_a") * F.col("_c") / (n * n), 9).alias("leverage"))
 
 
 def maximal(view: DataFrame) -> DataFrame:
@@ -109,17 +126,26 @@ def closed(view: DataFrame, count: str) -> DataFrame:
 
 
 def subset_join(small: DataFrame, large: DataFrame) -> DataFrame:
-    """Pairs of itemsets where one holds the other, met on the smaller one's first item."""
-    s = small.select(F.col("items").alias("small_items"), F.col("items")[0].alias("_first"))
-    b = large.select(F.col("items").alias("large_items"), F.explode("items").alias("_first"))
-    return s.join(b, "_first").where((F.size("small_items") < F.size("large_items")) & contains_all(F.col("large_items"), F.col("small_items"))).drop("_first")
+    """Pairs of itemsets where one holds the other, met on the smaller one's item that fewest of the larger ones have."""
+    spread = large.select(F.col("items").alias("large_items"), F.explode("items").alias("_meet"))
+    often = spread.groupBy("_meet").agg(F.count("*").alias("_n"))
+    s = small.select(F.col("items").alias("small_items"), F.explode("items").alias("_meet")).join(often, "_meet")
+    s = s.groupBy("small_items").agg(F.min_by("_meet", F.struct("_n", "_meet")).alias("_meet"))
+    return s.join(spread, "_meet").where((F.size("small_items") < F.size("large_items")) & contains_all(F.col("large_items"), F.col("small_items"))).drop("_meet")
 
 
-def asof(events: DataFrame, left: Column, right: Column, by: str, at: str) -> DataFrame:
-    """For each left event the latest earlier right event of the same key, in one sorted pass a key."""
-    w = Window.partitionBy(by).orderBy(at, "event_id").rowsBetween(Window.unboundedPreceding, -1)
-    seen = events.withColumn("_r", F.when(right, F.struct(F.col("event_id").alias("id"), F.col(at).alias("at"))))
-    return seen.withColumn("prev", F.last("_r", ignorenulls=True).over(w)).where(left)
+def asof(events: DataFrame, left: Column, right: Column, by: str, at: str, width: int = 86_400) -> DataFrame:
+    """For each left event the latest earlier right event of the same key.
+
+    A key's events are dealt to spans of ``width`` seconds; what a span starts with comes from a table of each span's last right event, so a
+    key with most of the events is many tasks.
+    """
+    span = F.floor(F.col(at).cast("timestamp").cast("long") / width)
+    seen = events.withColumn("_span", span).withColumn("_r", F.when(right, F.struct(F.col("event_id").alias("id"), F.col(at).alias("at"))))
+    last = seen.groupBy(by, "_span").agg(F.max_by("_r", F.when(F.col("_r").isNotNull(), F.struct(F.col(at), F.col("event_id")))).alias("_last"))
+    last = last.withColumn("_start", F.last("_last", ignorenulls=True).over(Window.partitionBy(by).orderBy("_span").rowsBetween(Window.unboundedPreceding, -1))).drop("_last")
+    w = Window.partitionBy(by, "_span").orderBy(at, "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    return seen.join(last, [by, "_span"]).withColumn("prev", F.coalesce(F.last("_r", ignorenulls=True).over(w), "_start")).where(left).drop("_start", "_span")
 
 
 def range_join(points: DataFrame, ranges: DataFrame, at: str, start: str, end: str, width: int) -> DataFrame:

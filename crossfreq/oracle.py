@@ -28,6 +28,13 @@ FAMILY_SQL = {
         dept="CASE WHEN h % 50 < 42 THEN de - de % 4 + r ELSE de END",
     ),
     "plain_basket": BASKET.format(brand="br", dept="de"),
+    "wide": LINES
+    + """,
+o AS (SELECT ds, r, l_orderkey AS tid, ((l_orderkey % 2147483647 * 48271 % 2147483647) * (l_orderkey % 2147483647 * 48271 % 2147483647) % 2147483647) % 30 AS q FROM l GROUP BY ds, r, l_orderkey),
+w AS (SELECT *, CASE WHEN q = 0 THEN 124 WHEN q = 1 AND r < 3 THEN 125 WHEN q BETWEEN 2 AND 3 THEN 118 + r // 2 * 2 + q ELSE r * 30 + q END AS p FROM o),
+u AS (SELECT *, ((tid % 2147483647 * 16 + i) % 2147483647 * 48271) % 2147483647 AS y FROM (SELECT *, unnest(range(8 + 2 * (p % 2))) AS i FROM w)),
+f AS (SELECT ds, l_orderkey AS tid, 'p=' || l_partkey % 2000 AS item FROM l UNION ALL SELECT ds, tid, 'p=' || (p * 14 + i) FROM u WHERE (y * y % 2147483647) % 100 >= 12 + 6 * (r % 2)),
+tx AS (SELECT DISTINCT ds, tid FROM f), items AS (SELECT DISTINCT ds, tid, item FROM f)""",
     "census": LINES
     + """,
 b AS (SELECT *, concat_ws('-', l_orderkey, l_linenumber, l_partkey, l_suppkey, CAST(l_quantity AS BIGINT)) AS tid, CAST(floor((l_quantity - 1) / 10) AS INTEGER) AS q0,
@@ -43,22 +50,22 @@ b AS (SELECT CASE event_type WHEN 'error' THEN 'A' WHEN 'click' THEN 'B' WHEN 'v
   (event_id * 7919 + user_id * 104729) % 100 AS h, event_id AS tid, CAST(json_extract(props, '$.k') AS INTEGER) AS k, * FROM events WHERE event_type IN ('error', 'click', 'view', 'purchase')),
 f AS (SELECT ds, tid, unnest(['hq=' || CASE WHEN h < 70 THEN r ELSE CAST(floor(hour(ts) / 6) AS INTEGER) END, 'we=' || CASE WHEN dayofweek(ts) IN (0, 6) THEN 'y' ELSE 'n' END, 'ub=' || user_id % 5,
   'v=' || CASE WHEN r = 3 AND h < 80 THEN 3 WHEN r < 3 AND h % 50 < 30 THEN 0 WHEN value < 10 THEN 0 WHEN value < 30 THEN 1 WHEN value < 80 THEN 2 ELSE 3 END,
-  'kb=' || CAST(floor(k / 25) AS INTEGER), 'kp=' || k % 2, 'land=' || CASE WHEN (r < 3 AND h < 90) OR (r = 3 AND h < 20) THEN 1 ELSE 0 END, 'flag=' || CASE WHEN r = 3 AND h % 10 < 7 THEN 'SF' ELSE 'S0' END]) AS item FROM b),
+  'kb=' || CAST(floor(k / 25) AS INTEGER), 'kp=' || k % 2, 'land=' || CASE WHEN (r < 3 AND h < 90) OR (r = 3 AND h < 20) THEN 1 ELSE 0 END, 'flag=' || CASE WHEN r = 3 AND h % 10 < 7 THEN 'SF' ELSE 'S0' END, 'svc=' || CASE WHEN h < 88 THEN r ELSE 9 END]) AS item FROM b),
 tx AS (SELECT DISTINCT ds, tid FROM f), items AS (SELECT DISTINCT ds, tid, item FROM f)""",
     "doc": """
 b AS (SELECT CASE lang WHEN 'de' THEN 'A' WHEN 'en' THEN 'B' WHEN 'es' THEN 'C' ELSE 'D' END AS ds, doc_id AS tid, text FROM documents WHERE lang IN ('de', 'en', 'es', 'fr')),
-tx AS (SELECT ds, tid FROM b), items AS (SELECT DISTINCT ds, tid, unnest(regexp_extract_all(lower(coalesce(text, '')), '[a-z]{{2,}}')) AS item FROM b)""".replace("{{", "{").replace("}}", "}"),
+tx AS (SELECT ds, tid FROM b), items AS (SELECT DISTINCT ds, tid, unnest(regexp_extract_all(lower(coalesce(text, '')), '\\p{{L}}{{2,}}')) AS item FROM b)""".replace("{{", "{").replace("}}", "}"),
     "quality": """
 b AS (SELECT CASE WHEN quality = 1 AND toxic = 0 THEN 'A' WHEN quality = 1 THEN 'B' WHEN toxic = 0 THEN 'C' ELSE 'D' END AS ds, doc_id AS tid, text FROM documents JOIN labels USING (doc_id)),
-tx AS (SELECT ds, tid FROM b), items AS (SELECT DISTINCT ds, tid, unnest(regexp_extract_all(lower(coalesce(text, '')), '[a-z]{2,}')) AS item FROM b)""",
+tx AS (SELECT ds, tid FROM b), items AS (SELECT DISTINCT ds, tid, unnest(regexp_extract_all(lower(coalesce(text, '')), '\\p{L}{2,}')) AS item FROM b)""",
     "conv": """
 b AS (SELECT CASE role WHEN 'user' THEN 'A' WHEN 'assistant' THEN 'B' ELSE 'C' END AS ds, conv_id || '-' || turn AS tid, text FROM conversations WHERE role IN ('user', 'assistant', 'system')),
-tx AS (SELECT DISTINCT ds, tid FROM b), items AS (SELECT DISTINCT ds, tid, unnest(regexp_extract_all(lower(coalesce(text, '')), '[a-z]{2,}')) AS item FROM b)""",
+tx AS (SELECT DISTINCT ds, tid FROM b), items AS (SELECT DISTINCT ds, tid, unnest(regexp_extract_all(lower(coalesce(text, '')), '\\p{L}{2,}')) AS item FROM b)""",
     "page": """
 tx AS (SELECT 'A' AS ds, page_id AS tid FROM pages), items AS (SELECT DISTINCT 'A' AS ds, page_id AS tid, unnest(regexp_extract_all(coalesce(html, ''), '<([a-z][a-z0-9]*)', 1)) AS item FROM pages)""",
     "vector": """
 b AS (SELECT CASE WHEN label < 3 THEN 'A' WHEN label < 6 THEN 'B' WHEN label < 8 THEN 'C' ELSE 'D' END AS ds, vec_id AS tid, embedding FROM embeddings),
-e AS (SELECT ds, tid, i, embedding[i + 1] AS x FROM b, (SELECT unnest(range(16)) AS i)),
+e AS (SELECT ds, tid, i, embedding[i + 1] AS x FROM b, (SELECT unnest(range(64)) AS i)),
 tx AS (SELECT ds, tid FROM b), items AS (SELECT ds, tid, i || CASE WHEN x > 0.1 THEN '+' ELSE '-' END AS item FROM e WHERE x > 0.1 OR x < -0.1)""",
     "userday": """
 b AS (SELECT user_id || '-' || CAST(ts AS DATE) AS tid, unnest(['h=' || hour(ts), 'kb=' || CAST(floor(CAST(json_extract(props, '$.k') AS INTEGER) / 25) AS INTEGER)]) AS item FROM events),

@@ -39,6 +39,18 @@ class Not:
 Condition = AtLeast | Below | And | Or | Not
 
 
+@dataclass(frozen=True)
+class Limits:
+    """What a query asks of the itemsets themselves: items they hold, items they are made of or may not have, lengths, maximal ones only."""
+
+    holds: tuple[str, ...] = ()
+    within: tuple[str, ...] | None = None
+    without: tuple[str, ...] = ()
+    least: int = 1
+    most: int | None = None
+    maximal: bool = False
+
+
 @dataclass(frozen=True)
 class MineQuery:
     """Itemsets over ``datasets`` that meet ``cond``; datasets in ``exact`` must show a count in each row."""
@@ -47,6 +59,7 @@ class MineQuery:
     cond: Condition
     exact: frozenset[str] = frozenset()
     strategy: str | None = None
+    limits: Limits = Limits()
 
 
 @dataclass(frozen=True)

@@ -2,7 +2,9 @@
 
     SELECT F.I, F.A, exact(F.C) FROM Frequency(I, A, B, C) F WHERE (F.A >= 0.1 AND F.B < 0.05) OR NOT F.C < 1/20
 
-``exact(F.C)`` (or ``g(F.C)``) asks for C's count in each row. A comment ``/*+ STRATEGY(name) */`` picks the plan strategy.
+``exact(F.C)`` (or ``g(F.C)``) asks for C's count in each row. A comment ``/*+ STRATEGY(name) */`` picks the plan strategy. What is asked of the
+itemsets themselves follows: ``HAVING holds(F.I, 'a') AND within(F.I, 'a', 'b') AND without(F.I, 'c') AND length(F.I) >= 2 AND length(F.I) <= 4``,
+then ``MAXIMAL``; each part may be left out.
 """
 
 from __future__ import annotations
@@ -10,9 +12,9 @@ from __future__ import annotations
 import re
 from fractions import Fraction
 
-from crossfreq.plans.conditions import And, AtLeast, Below, MineQuery, Not, Or
+from crossfreq.plans.conditions import And, AtLeast, Below, Limits, MineQuery, Not, Or
 
-TOKEN = re.compile(r"\s*(?:(?P<num>\d+/\d+|\d*\.\d+%?|\d+%?)|(?P<word>[A-Za-z_]\w*)|(?P<sign>>=|<=|<>|!=|[<>=(),.;]))")
+TOKEN = re.compile(r"\s*(?:(?P<text>'(?:[^']|'')*')|(?P<num>\d+/\d+|\d*\.\d+%?|\d+%?)|(?P<word>[A-Za-z_]\w*)|(?P<sign>>=|<=|<>|!=|[<>=(),.;]))")
 HINT = re.compile(r"/\*\+\s*STRATEGY\s*\(\s*(\w+)\s*\)\s*\*/", re.I)
 
 
@@ -132,10 +134,38 @@ def parse_query(sql: str) -> MineQuery:
 
     r.take("where")
     cond = either()
+    limits: dict = {"holds": (), "within": None, "without": (), "least": 1, "most": None, "maximal": False}
+
+    def limit() -> None:
+        name = r.take(kind="word").lower()
+        if name not in ("holds", "within", "without", "length"):
+            raise QuerySyntaxError(f"unknown function {name!r}")
+        r.take("(")
+        if (r.take(kind="word"), r.take("."), r.take(kind="word")) != (alias, ".", item):
+            raise QuerySyntaxError(f"{name} is asked of {alias}.{item}")
+        texts = []
+        while r.accept(","):
+            texts.append(r.take(kind="text")[1:-1].replace("''", "'"))
+        r.take(")")
+        if name == "length":
+            sign, n = r.take(kind="sign"), r.take(kind="num")
+            if sign not in ("<=", ">=") or not n.isdigit():
+                raise QuerySyntaxError("a length is compared with <= or >= and a whole number")
+            limits["most" if sign == "<=" else "least"] = int(n)
+        elif not texts:
+            raise QuerySyntaxError(f"{name} needs items")
+        else:
+            limits[name] = (*(limits[name] or ()), *texts) if name != "within" or limits[name] is None else tuple(x for x in limits[name] if x in texts)
+
+    if r.accept("having"):
+        limit()
+        while r.accept("and"):
+            limit()
+    limits["maximal"] = r.accept("maximal")
     r.accept(";")
     if r.at < len(r.tokens):
         raise QuerySyntaxError(f"{r.peek()!r} is left over")
     for _, a, name in chosen:
         if a != alias or name not in names:
             raise QuerySyntaxError(f"unknown column {a}.{name}")
-    return MineQuery(tuple(datasets), cond, frozenset(n for marked, _, n in chosen if marked and n != item), hint[1].lower() if hint else None)
+    return MineQuery(tuple(datasets), cond, frozenset(n for marked, _, n in chosen if marked and n != item), hint[1].lower() if hint else None, Limits(**limits))

@@ -18,13 +18,14 @@ from crossfreq.functions.itemsets import all_subsets, itemset_text
 from crossfreq.functions.levels import level
 from crossfreq.operators import algebra, frames, mining, relational
 from crossfreq.oracle import FAMILY_SQL, counts_sql, query_sql, reach
-from crossfreq.plans.conditions import compile_query
+from crossfreq.plans.conditions import InadmissibleQuery, compile_query, rewrite_counts, rewrite_negatives, to_dnf
 from crossfreq.plans.cost import SampledCost
 from crossfreq.plans.parser import parse_query
 from crossfreq.plans.strategies import STRATEGIES, equivalents
+from crossfreq.session import cut
 from crossfreq.sources import encode
 from crossfreq.sources.itemize import FAMILIES, basket, regional_lines
-from crossfreq.sources.tables import TABLES, table
+from crossfreq.sources.tables import TABLES, from_rows, table
 from crossfreq.streaming import windows
 from crossfreq.workloads import RUNS, SINGLE_RUNS, workload
 
@@ -48,20 +49,31 @@ def _run(family: str, text: str, strategy: str, max_len: int | None) -> Query:
     return lambda spark, sf_dir: mine_sql(spark, FAMILIES[family](spark, sf_dir), text, strategy, max_len)
 
 
-for _family, _names, _pairs, _len in RUNS:
+for _family, _names, _pairs in RUNS:
     for _w in _names:
         for _a1, _a2 in _pairs:
             _text = workload(_w, _a1, _a2)
-            _tag = "" if (_family, _a1) in (("basket", "0.10"), ("census", "0.10"), ("intrusion", "0.60")) else f"_{_a1[2:]}"
-            _sql = query_sql(_family, _text, _len)
+            _tag = "" if (_family, _a1) in (("basket", "0.10"), ("census", "0.10"), ("intrusion", "0.60"), ("wide", "0.003")) else f"_{_a1[2:]}"
+            _sql = query_sql(_family, _text, None)
             for _s in STRATEGIES:
-                add(f"{_w}_{_family}{_tag}_{_s}", _run(_family, _text, _s, _len), _sql)
-for _key, _family, _w, _a1, _a2, _len, _s in SINGLE_RUNS:
+                add(f"{_w}_{_family}{_tag}_{_s}", _run(_family, _text, _s, None), _sql)
+for _key, _family, _w, _a1, _a2, _s in SINGLE_RUNS:
     _text = workload(_w, _a1, _a2)
-    add(_key, _run(_family, _text, _s, _len), query_sql(_family, _text, _len))
-add("w1_deep", _run("basket", workload("w1", "0.10", "0.05"), "joint_first", None), query_sql("basket", workload("w1", "0.10", "0.05"), None))
+    add(_key, _run(_family, _text, _s, None), query_sql(_family, _text, None))
+add("w2_three", _run("basket", workload("w2", "0.10", "0.05"), "joint_first", 3), query_sql("basket", workload("w2", "0.10", "0.05"), 3))
 _HINTED = workload("w5", "0.10", "0.05").replace("SELECT", "SELECT /*+ STRATEGY(bounded_levelwise) */", 1)
 add("hinted", lambda spark, sf_dir: mine_sql(spark, FAMILIES["basket"](spark, sf_dir), _HINTED, None, None), query_sql("basket", workload("w5", "0.10", "0.05"), None))
+#: What is asked of the itemsets themselves: text after the condition, and the SQL that picks the same rows of the unlimited answer.
+LIMITS = {
+    "holds": ("HAVING holds(F.I, 'd=1') AND length(F.I) >= 2", "list_contains(items, 'd=1') AND len >= 2"),
+    "within": ("HAVING within(F.I, 'd=0', 'd=1', 't=PROMO', 't=SMALL', 'b=7') AND length(F.I) <= 3", "len <= 3 AND len(list_filter(items, lambda x: x NOT IN ('d=0', 'd=1', 't=PROMO', 't=SMALL', 'b=7'))) = 0"),
+    "without": ("HAVING without(F.I, 't=PROMO', 'd=1')", "NOT list_has_any(items, ['t=PROMO', 'd=1'])"),
+    "maximal": ("MAXIMAL", "NOT EXISTS (SELECT 1 FROM a b WHERE b.len > a.len AND list_has_all(b.items, a.items))"),
+    "holds_maximal": ("HAVING holds(F.I, 't=PROMO') MAXIMAL", "list_contains(items, 't=PROMO') AND NOT EXISTS (SELECT 1 FROM a b WHERE b.len > a.len AND list_has_all(b.items, a.items))"),
+}
+for _key, (_more, _pick) in LIMITS.items():
+    _text = workload("w4", "0.10", "0.05")
+    add(f"limit_{_key}", _run("basket", f"{_text} {_more}", "bounded_rowwise", None), f"WITH a AS (SELECT *, string_split(itemset, '|') AS items FROM ({query_sql('basket', _text, None)})) SELECT itemset, len, A, B, C, D FROM a WHERE {_pick}")
 
 # ---- the calls one by one, on baskets -----------------------------------------------------------------------------
 
@@ -73,6 +85,15 @@ def data_of(spark: SparkSession, sf_dir: str, family: str = "basket", least: Fra
     return encode.prepare(FAMILIES[family](spark, sf_dir), least, list(datasets), **options)
 
 
+def on_data(use, *args, **options):
+    """``use(data)`` over prepared baskets, which are given back afterwards; its result must not read them any more."""
+    data = data_of(*args, **options)
+    try:
+        return use(data)
+    finally:
+        encode.release(data)
+
+
 def as_view(data: mining.Prepared, found: dict, datasets: str) -> DataFrame:
     """``itemset, len`` and counts, from a call's result."""
     rows = []
@@ -84,8 +105,7 @@ def as_view(data: mining.Prepared, found: dict, datasets: str) -> DataFrame:
 
 def _solo(ds: str, alpha: Fraction = HIGH) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        data = data_of(spark, sf_dir)
-        return as_view(data, mining.mine_solo(data, ds, alpha, DEEP), ds)
+        return on_data(lambda data: as_view(data, mining.mine_solo(data, ds, alpha, DEEP), ds), spark, sf_dir)
 
     return run
 
@@ -96,9 +116,7 @@ for _d in "ABCD":
 
 def _bounded(mode: str, ds: str = "B", alpha: Fraction = LOW) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        data = data_of(spark, sf_dir)
-        space = set(mining.mine_solo(data, "A", HIGH, DEEP))
-        return as_view(data, mining.mine_bounded(data, ds, alpha, space, mode, DEEP), ds)
+        return on_data(lambda data: as_view(data, mining.mine_bounded(data, ds, alpha, set(mining.mine_solo(data, "A", HIGH, DEEP)), mode, DEEP), ds), spark, sf_dir)
 
     return run
 
@@ -111,8 +129,7 @@ add("bounded_zero", _bounded("auto", "C", level(0)), _IN_A.format(d="C", r="TRUE
 
 def _joint(datasets: str) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        data = data_of(spark, sf_dir)
-        return as_view(data, mining.mine_joint(data, {d: HIGH for d in datasets}, DEEP), datasets)
+        return on_data(lambda data: as_view(data, mining.mine_joint(data, {d: HIGH for d in datasets}, DEEP), datasets), spark, sf_dir)
 
     return run
 
@@ -123,10 +140,13 @@ for _set in ("A", "AB", "CD", "ABCD"):
 
 def _count_closure(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Counts in D of the down-closure of A's maximal sets: all of A's frequent sets."""
-    data = data_of(spark, sf_dir)
-    found = mining.mine_solo(data, "A", HIGH, DEEP)
-    top = [s for s in found if not any(len(o) == len(s) + 1 and set(s) < set(o) for o in found)]
-    return as_view(data, mining.count_support(data, "D", mining.down_closure(top)), "D")
+
+    def counted(data: mining.Prepared) -> DataFrame:
+        found = mining.mine_solo(data, "A", HIGH, DEEP)
+        top = [s for s in found if not any(len(o) == len(s) + 1 and set(s) < set(o) for o in found)]
+        return as_view(data, mining.count_support(data, "D", mining.down_closure(top)), "D")
+
+    return on_data(counted, spark, sf_dir)
 
 
 add("count_closure", _count_closure, _IN_A.format(d="D", r="TRUE"))
@@ -134,9 +154,8 @@ add("count_closure", _count_closure, _IN_A.format(d="D", r="TRUE"))
 
 def _kernel(name: str) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        data = data_of(spark, sf_dir, kernel=name if name in ("scan", "blocks", "prefix_join") else "auto", squeeze=name == "blocks")
         miner = {"fpgrowth": mining.mine_fpgrowth, "twopass": mining.mine_twopass}.get(name, mining.mine_solo)
-        return as_view(data, miner(data, "A", HIGH, DEEP), "A")
+        return on_data(lambda data: as_view(data, miner(data, "A", HIGH, DEEP), "A"), spark, sf_dir, kernel=name if name in ("scan", "blocks", "prefix_join") else "auto", squeeze=name == "blocks")
 
     return run
 
@@ -145,28 +164,38 @@ for _k in ("scan", "blocks", "prefix_join", "fpgrowth", "twopass"):
     add(f"kernel_{_k}", _kernel(_k), SQL["solo_A"])
 
 
-def _tables(name: str, strategy: str) -> Query:
-    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        q = parse_query(workload(name, "0.10", "0.05"))
-        return run_tables(data_of(spark, sf_dir), q, strategy)
-
-    return run
+def _tables(name: str, strategy: str, family: str = "basket", a1: str = "0.10", a2: str = "0.05") -> Query:
+    q = parse_query(workload(name, a1, a2))
+    return lambda spark, sf_dir: on_data(lambda data: run_tables(data, q, strategy), spark, sf_dir, family, least_level(q))
 
 
 for _w, _s in (("w1", "joint_first"), ("w3", "bounded_rowwise"), ("w4", "naive"), ("w6", "bounded_levelwise")):
     add(f"tables_{_w}", _tables(_w, _s), SQL[f"{_w}_basket_{_s}"])
+add("tables_wide", _tables("w3", "joint_first", "wide", "0.003", "0.001"), SQL["w3_wide_joint_first"])
+
+
+def _joined(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The path for vocabularies beyond the driver: codes by a join, everything in tables."""
+    q = parse_query(workload("w1", "0.003", "0.001"))
+    return run_tables(encode.prepare_tables(FAMILIES["wide"](spark, sf_dir), least_level(q), list("ABCD")), q, "bounded_rowwise")
+
+
+add("tables_joined", _joined, SQL["w1_wide_bounded_rowwise"])
 for _first in ("A", "B", "both"):
-    add(f"two_way_{_first}", lambda spark, sf_dir, first=_first: (lambda d: as_view(d, two_way(d, "A", "B", HIGH, first, DEEP), "AB"))(data_of(spark, sf_dir)), SQL["joint_AB"])
+    add(f"two_way_{_first}", lambda spark, sf_dir, first=_first: on_data(lambda d: as_view(d, two_way(d, "A", "B", HIGH, first, DEEP), "AB"), spark, sf_dir), SQL["joint_AB"])
 
 # ---- the algebra on tables ----------------------------------------------------------------------------------------
 
 
 def solo_views(spark: SparkSession, sf_dir: str, alpha: Fraction = HIGH, datasets: str = "ABCD") -> tuple[list[DataFrame], dict[str, int]]:
     """Views ``itemset, <dataset>`` of each dataset, mined in one go."""
-    data = data_of(spark, sf_dir)
     tasks = [mining.Task({d: alpha}) for d in datasets]
-    mining.mine_many(data, tasks, DEEP)
-    return [as_view(data, t.found, d).drop("len") for t, d in zip(tasks, datasets, strict=True)], data.sizes
+
+    def views(data: mining.Prepared) -> tuple[list[DataFrame], dict[str, int]]:
+        mining.mine_many(data, tasks, DEEP)
+        return [as_view(data, t.found, d).drop("len") for t, d in zip(tasks, datasets, strict=True)], data.sizes
+
+    return on_data(views, spark, sf_dir)
 
 
 def _view(build, alpha: Fraction = HIGH, datasets: str = "ABCD") -> Query:
@@ -219,9 +248,8 @@ WIDE_SQL = counts_sql("plain_basket", None, HIGH) + f", v AS (SELECT itemset, st
 
 def wide(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, dict[str, int]]:
     q = parse_query(WIDE_TEXT)
-    data = data_of(spark, sf_dir, "plain_basket", least_level(q))
-    view = run_query(data, q, "dedup").frame()
-    return view.withColumn("items", F.split("itemset", r"\|")), data.sizes
+    view, sizes = on_data(lambda data: (run_query(data, q, "dedup").frame(), data.sizes), spark, sf_dir, "plain_basket", least_level(q))
+    return view.withColumn("items", F.split("itemset", r"\|")), sizes
 
 
 def on_wide(key: str, build, select: str) -> None:
@@ -290,10 +318,12 @@ add("item_counts", _plain(encode.item_counts), _PLAIN + " SELECT ds, item, cnt F
 
 def _encoded(squeeze: bool) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        data = data_of(spark, sf_dir, "plain_basket", level("0.5"), squeeze=squeeze)
-        names = F.array(*[F.lit(x) for x in data.vocab])
-        rows = data.tx.select("ds", F.array_join(F.array_sort(F.transform("items", lambda i: F.get(names, i))), "|").alias("items"), "w")
-        return rows if squeeze else rows.groupBy("ds", "items").agg(F.sum("w").alias("w"))
+        def told(data: mining.Prepared) -> DataFrame:
+            names = F.array(*[F.lit(x) for x in data.vocab])
+            rows = data.tx.select("ds", F.array_join(F.array_sort(F.transform("items", lambda i: F.get(names, i))), "|").alias("items"), "w")
+            return cut(rows if squeeze else rows.groupBy("ds", "items").agg(F.sum("w").alias("w")))
+
+        return on_data(told, spark, sf_dir, "plain_basket", level("0.5"), squeeze=squeeze)
 
     return run
 
@@ -322,32 +352,32 @@ add("support_cube", _segments("cube"), _SEG + "CUBE (ds, seg, item)")
 add("support_gsets", _segments("gsets"), _SEG + "GROUPING SETS ((ds, item), (seg, item), (item))")
 
 
-def _rules(spark: SparkSession, sf_dir: str, ds: str = "A") -> DataFrame:
-    tx = FAMILIES["plain_basket"](spark, sf_dir).where(F.col("ds") == ds)
-    n = tx.count()
-    return relational.rules(relational.subset_support(tx, 2), relational.item_support(tx), n)
+def _rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    tx = FAMILIES["plain_basket"](spark, sf_dir)
+    return relational.rules(relational.subset_support(tx, 2), relational.item_support(tx))
 
 
-def _rules_sql(ds: str) -> str:
-    return f", r_{ds} AS (SELECT x.i1 AS ante, x.i2 AS cons, x.cnt, round(x.cnt / a.cnt, 9) AS confidence, round(x.cnt * n.n / (a.cnt * c.cnt), 9) AS lift, round(x.cnt / n.n - a.cnt * c.cnt / (n.n * n.n), 9) AS leverage FROM (SELECT ds, i1, i2, cnt FROM p UNION ALL SELECT ds, i2, i1, cnt FROM p) x JOIN s a ON a.ds = x.ds AND a.item = x.i1 JOIN s c ON c.ds = x.ds AND c.item = x.i2 JOIN n ON n.ds = x.ds WHERE x.ds = '{ds}')"
+_RULES = ", r AS (SELECT x.ds, x.i1 AS ante, x.i2 AS cons, x.cnt, round(x.cnt / a.cnt, 9) AS confidence, round(x.cnt * n.n / (a.cnt * c.cnt), 9) AS lift, round(x.cnt / n.n - a.cnt * c.cnt / (n.n * n.n), 9) AS leverage FROM (SELECT ds, i1, i2, cnt FROM p UNION ALL SELECT ds, i2, i1, cnt FROM p) x JOIN s a ON a.ds = x.ds AND a.item = x.i1 JOIN s c ON c.ds = x.ds AND c.item = x.i2 JOIN n ON n.ds = x.ds)"
 
 
-add("rules", _rules, _PLAIN + _PAIRS + _rules_sql("A") + " SELECT * FROM r_A")
-add(
-    "rules_contrast",
-    lambda spark, sf_dir: _rules(spark, sf_dir, "A").select("ante", "cons", F.col("confidence").alias("conf_a")).join(_rules(spark, sf_dir, "B").select("ante", "cons", F.col("confidence").alias("conf_b")), ["ante", "cons"]).withColumn("diff", F.round(F.col("conf_a") - F.col("conf_b"), 9)),
-    _PLAIN + _PAIRS + _rules_sql("A") + _rules_sql("B") + " SELECT ante, cons, r_A.confidence AS conf_a, r_B.confidence AS conf_b, round(r_A.confidence - r_B.confidence, 9) AS diff FROM r_A JOIN r_B USING (ante, cons)",
-)
+def _rules_contrast(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = _rules(spark, sf_dir)
+    wide = r.groupBy("ante", "cons").pivot("ds", list("ABCD")).agg(F.max("confidence"))
+    return wide.select("ante", "cons", *[F.col(d).alias(f"conf_{d.lower()}") for d in "ABCD"], F.round(F.col("A") - F.col("B"), 9).alias("diff"))
+
+
+add("rules", _rules, _PLAIN + _PAIRS + _RULES + " SELECT * FROM r")
+add("rules_contrast", _rules_contrast, _PLAIN + _PAIRS + _RULES + " SELECT ante, cons, " + ", ".join(f"max(confidence) FILTER (WHERE ds = '{d}') AS conf_{d.lower()}" for d in "ABCD") + ", round(max(confidence) FILTER (WHERE ds = 'A') - max(confidence) FILTER (WHERE ds = 'B'), 9) AS diff FROM r GROUP BY ante, cons")
 add("udaf_bits", lambda spark, sf_dir: table(spark, sf_dir, "events").groupBy("event_type").agg(udfs.bits_total("event_id").alias("bits")), "SELECT event_type, CAST(sum(bit_count(event_id)) AS BIGINT) AS bits FROM events GROUP BY event_type")
 
 
 def _udtf(spark: SparkSession, sf_dir: str) -> DataFrame:
     spark.udtf.register("itemset_subsets", udfs.Subsets)
-    FAMILIES["intrusion"](spark, sf_dir).where("ds = 'A'").createOrReplaceTempView("_udtf_tx")
-    return spark.sql("SELECT array_join(s.subset, '|') AS itemset, count(*) AS cnt FROM _udtf_tx, LATERAL itemset_subsets(items, 2) s GROUP BY 1")
+    FAMILIES["intrusion"](spark, sf_dir).createOrReplaceTempView("_udtf_tx")
+    return spark.sql("SELECT ds, array_join(s.subset, '|') AS itemset, count(*) AS cnt FROM _udtf_tx, LATERAL itemset_subsets(items, 2) s GROUP BY 1, 2")
 
 
-add("udtf_subsets", _udtf, counts_sql("intrusion", 2, 0) + "SELECT itemset, A AS cnt FROM c WHERE A > 0")
+add("udtf_subsets", _udtf, counts_sql("intrusion", 2, 0) + " UNION ALL ".join(f"SELECT '{d}' AS ds, itemset, {d} AS cnt FROM c WHERE {d} > 0" for d in "ABCD"))
 
 # ---- sources, scalar functions, joins in time and windows ---------------------------------------------------------
 
@@ -447,10 +477,97 @@ def _calls(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.report(spark, out)
 
 
-add("calls", _calls)
+#: Calls of each strategy (solo, bounded, joint, count) as the published rules give them, and the first earlier strategy that does the same work.
+CALLS = {
+    "w1": [(4, 0, 0, 0, ""), (4, 0, 0, 0, "naive"), (1, 3, 0, 0, ""), (1, 3, 0, 0, ""), (0, 0, 1, 0, "")],
+    "w2": [(3, 0, 0, 1, ""), (2, 0, 0, 1, ""), (2, 1, 0, 1, ""), (2, 1, 0, 1, "bounded_rowwise"), (2, 1, 0, 1, "bounded_rowwise")],
+    "w3": [(8, 0, 0, 1, ""), (4, 0, 0, 1, ""), (2, 3, 0, 1, ""), (2, 5, 0, 1, ""), (0, 3, 2, 1, "")],
+    "w4": [(4, 0, 0, 1, ""), (3, 0, 0, 1, ""), (3, 0, 0, 1, "dedup"), (3, 0, 0, 1, "dedup"), (3, 0, 0, 1, "dedup")],
+    "w5": [(4, 0, 0, 1, ""), (3, 0, 0, 1, ""), (1, 2, 0, 1, ""), (1, 2, 0, 1, ""), (0, 0, 1, 1, "")],
+    "w6": [(7, 0, 0, 1, ""), (3, 0, 0, 1, ""), (3, 3, 0, 1, ""), (3, 3, 0, 1, "bounded_rowwise"), (3, 3, 0, 1, "bounded_rowwise")],
+    "lang": [(7, 0, 0, 0, ""), (4, 0, 0, 0, ""), (2, 3, 0, 0, ""), (2, 5, 0, 0, ""), (0, 3, 2, 0, "")],
+    "demo": [(3, 0, 0, 0, ""), (3, 0, 0, 0, "naive"), (1, 2, 0, 0, ""), (1, 2, 0, 0, "bounded_rowwise"), (1, 2, 0, 0, "bounded_rowwise")],
+}
+add("calls", _calls, "SELECT * FROM (VALUES " + ", ".join(str((w, s, same, *n)) for w, rows in CALLS.items() for s, (*n, same) in zip(STRATEGIES, rows, strict=True)) + ") AS g(workload, strategy, equivalent_to, solo, bounded, joint, count)")
+
+
+def _painting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The grid of the negation example after a solo call, a bounded call and a joint call."""
+    _, grid = compile_query(parse_query(workload("neg", "0.10", "0.05")))
+    grid.paint_solo("A", LOW)
+    grid.paint_bounded("B", HIGH, [j for j, c in enumerate(grid.columns) if c.get("A") == HIGH])
+    grid.paint_joint({"C": HIGH, "D": HIGH})
+    return spark.createDataFrame([(d, j + 1, (d, j) in grid.painted) for j, c in enumerate(grid.columns) for d in grid.rows if d in c], "ds string, col int, painted boolean")
+
+
+_PAINTED = {"A": (1, 2, 4), "B": (1, 2), "C": (3, 4, 5), "D": (3, 4, 5)}
+_OPEN = {"B": (5,), "C": (1, 2), "D": (2,)}
+add("grid_painting", _painting, "SELECT * FROM (VALUES " + ", ".join(f"('{d}', {j}, {told})" for cells, told in ((_PAINTED, "TRUE"), (_OPEN, "FALSE")) for d, js in cells.items() for j in js) + ") AS g(ds, col, painted)")
+
+
+def _rewrite(step: int) -> Query:
+    """The clauses of the negation example after the first rewrite (counts), and the columns after the second (negatives)."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        q = parse_query(workload("neg", "0.10", "0.05"))
+        clauses = rewrite_counts(to_dnf(q.cond), q.exact)
+        parts = [{(d, ">="): a for d, a in c.pos.items()} | {(d, "<"): a for d, a in c.neg.items()} for c in clauses] if step == 1 else [{(d, ">="): a for d, a in c.items()} for c in rewrite_negatives(clauses)]
+        return spark.createDataFrame([(i + 1, d, sign, f"{float(a):.2f}") for i, p in enumerate(parts) for (d, sign), a in p.items()], "part int, ds string, sign string, alpha string")
+
+    return run
+
+
+_REWRITTEN = {
+    1: {1: "A>=0.10 B>=0.10 C>=0.00 D<0.05", 2: "C>=0.10 D>=0.10 A<0.05 B<0.05"},
+    2: {1: "A>=0.10 B>=0.10 C>=0.00", 2: "A>=0.10 B>=0.10 C>=0.00 D>=0.05", 3: "C>=0.10 D>=0.10", 4: "A>=0.05 C>=0.10 D>=0.10", 5: "B>=0.05 C>=0.10 D>=0.10"},
+}
+for _step, _parts in _REWRITTEN.items():
+    add(f"rewrite{_step}", _rewrite(_step), "SELECT * FROM (VALUES " + ", ".join(str((i, t[0], t[1:-4], t[-4:])) for i, p in _parts.items() for t in p.split()) + ") AS g(part, ds, sign, alpha)")
+
+
+def _admissible(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Which conditions may be asked: each clause needs a positive term above 0."""
+    rows = []
+    for where in ADMISSIBLE:
+        try:
+            compile_query(parse_query(f"SELECT F.I FROM Frequency(I, A, B) F WHERE {where}"))
+            rows.append((where, True))
+        except InadmissibleQuery:
+            rows.append((where, False))
+    return spark.createDataFrame(rows, "cond string, ok boolean")
+
+
+ADMISSIBLE = {"F.A >= 0.1": True, "F.A < 0.1": False, "F.A >= 0.1 OR F.B < 0.2": False, "F.A >= 0 AND F.B < 0.2": False, "NOT (F.A < 0.1 OR F.B >= 0.2)": True, "F.A >= 0.1 AND (F.B < 0.2 OR F.B >= 0.3)": True}
+add("admissible", _admissible, "SELECT * FROM (VALUES " + ", ".join(f"('{w}', {str(ok).upper()})" for w, ok in ADMISSIBLE.items()) + ") AS g(cond, ok)")
+
+#: The worked example: transactions of its two datasets, and what they give at 0.5 in the first and 0.4 in the second.
+TOY = {"A": ["125", "24", "125", "134", "234", "134", "12", "12345"], "B": ["1245", "235", "125", "123", "13", "34"]}
+TOY_SOLO = {"A": {"1": 6, "2": 6, "3": 4, "4": 5, "1|2": 4, "3|4": 4}, "B": {"1": 4, "2": 4, "3": 4, "5": 3, "1|2": 3, "2|5": 3}}
+
+
+def _toy(build) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        data = encode.prepare(from_rows(spark, TOY), level("0.125"), ["A", "B"])
+        views = [as_view(data, mining.mine_solo(data, d, level(a)), d).drop("len") for d, a in (("A", "0.5"), ("B", "0.4"))]
+        encode.release(data)
+        return build(*views)
+
+    return run
+
+
+def _toy_sql(keys: list[str]) -> str:
+    cell = lambda d, k: TOY_SOLO[d].get(k, "NULL")
+    return "SELECT itemset, CAST(A AS BIGINT) AS A, CAST(B AS BIGINT) AS B FROM (VALUES " + ", ".join(f"('{k}', {cell('A', k)}, {cell('B', k)})" for k in keys) + ") AS g(itemset, A, B)"
+
+
+for _d in "AB":
+    add(f"toy_solo_{_d}", _toy(lambda a, b, d=_d: a if d == "A" else b), f"SELECT * FROM (VALUES {', '.join(map(str, TOY_SOLO[_d].items()))}) AS g(itemset, {_d})")
+add("toy_meet", _toy(algebra.meet), _toy_sql([k for k in TOY_SOLO["A"] if k in TOY_SOLO["B"]]))
+add("toy_blend", _toy(algebra.blend), _toy_sql(sorted({*TOY_SOLO["A"], *TOY_SOLO["B"]})))
+
 
 
-def _waste(names: tuple[str, ...], family: str = "basket", max_len: int = 4) -> Query:
+def _waste(names: tuple[str, ...], family: str = "basket", max_len: int | None = None) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         data, out = data_of(spark, sf_dir, family), []
         for w in names:
@@ -467,25 +584,79 @@ def _waste(names: tuple[str, ...], family: str = "basket", max_len: int = 4) ->
 def _sampled(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Answer of a plan chosen by a sample of the data in place of the levels."""
     q = parse_query(workload("w3", "0.10", "0.05"))
-    data = data_of(spark, sf_dir)
-    return run_query(data, q, "bounded_rowwise", 3, cost=SampledCost(data)).frame()
+    return on_data(lambda data: run_query(data, q, "bounded_rowwise", cost=SampledCost(data)).frame(), spark, sf_dir)
 
 
 add("w3_sampled_cost", _sampled, SQL["w3_basket_joint_first"])
 
 
 def _jobs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """What each strategy costs in jobs, stages, tasks and passes."""
-    data, q, out = data_of(spark, sf_dir), parse_query(workload("w3", "0.10", "0.05")), []
-    data.tx.count()
-    for s in STRATEGIES:
-        got: list = []
-        stats = metrics.job_stats(spark, f"jobs-{s}", lambda s=s, got=got: got.append(run_query(data, q, s, 3)))
-        out.append({"strategy": s, **stats, "passes": got[0].trace.passes})
-    return metrics.report(spark, out)
+    """What each strategy costs in jobs, stages, tasks, passes, bytes read, shuffled and spilled, with shared and with separate passes."""
+    q, out = parse_query(workload("w3", "0.10", "0.05")), []
+
+    def measured(data: mining.Prepared) -> DataFrame:
+        data.tx.count()
+        for s in STRATEGIES:
+            for share in (False, True):
+                got: list = []
+                stats = metrics.job_stats(spark, f"jobs-{s}-{share}", lambda s=s, share=share, got=got: got.append(run_query(data, q, s, share=share)))
+                out.append({"strategy": s, "shared": int(share), **stats, "passes": got[0].trace.passes})
+        return metrics.report(spark, out)
+
+    return on_data(measured, spark, sf_dir)
 
 
 add("jobs_w3", _jobs)
+
+
+def _lengths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Candidates and frequent sets of each call by length, for each strategy of the contrast workload."""
+    q, out = parse_query(workload("w3", "0.10", "0.05")), []
+
+    def measured(data: mining.Prepared) -> DataFrame:
+        for s in STRATEGIES:
+            for number, call, k, n, m in run_query(data, q, s).trace.lengths:
+                out.append({"strategy": s, "number": number, "call": call.text(), "len": k, "candidates": n, "frequent": m})
+        return metrics.report(spark, out)
+
+    return on_data(measured, spark, sf_dir)
+
+
+add("lengths_w3", _lengths)
+
+
+def _solo_lengths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Frequent sets by length of the contrast workload's separate calls: what the baseline gives out."""
+    return _lengths(spark, sf_dir).where("strategy = 'naive' AND call LIKE 'solo%'").groupBy("call", "len").agg(F.max("frequent").alias("frequent")).where("frequent > 0")
+
+
+add("lengths_solo", _solo_lengths, COUNTS + " UNION ALL ".join(f"SELECT 'solo {d}>={float(a):g}' AS call, len, count(*) AS frequent FROM c WHERE {reach(d, a)} GROUP BY len" for d in "ABCD" for a in (HIGH, LOW)))
+
+
+def _demo_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sizes behind the push-down demo: what a separate call on B or C counts for nothing."""
+    q = parse_query(workload("demo", "0.10", "0.05"))
+    return on_data(lambda data: (lambda a: metrics.report(spark, [{"ds": d, **metrics.demo_sets(a, "A", d)} for d in "BC"]))(run_query(data, q, "dedup")), spark, sf_dir)
+
+
+_DEMO = "SELECT '{d}' AS ds, count(*) FILTER (WHERE {b}) AS in_b, count(*) FILTER (WHERE {a} AND {b}) AS in_both, count(*) FILTER (WHERE {b} AND NOT {a}) AS b_only FROM c"
+add("demo_sizes", _demo_sizes, COUNTS + " UNION ALL ".join(_DEMO.format(d=d, a=reach("A", HIGH), b=reach(d, HIGH)) for d in "BC"))
+
+
+def scale(spark: SparkSession, sf_dir: str, parts: tuple[int, ...] = (8, 4, 2, 1), name: str = "w3") -> DataFrame:
+    """Work against the number of transactions: an eighth, a quarter, half and all of them, by a hash of the transaction."""
+    q, out = parse_query(workload(name, "0.10", "0.05")), []
+    tx = FAMILIES["basket"](spark, sf_dir)
+    for part in parts:
+        data = encode.prepare(tx.where(F.pmod(F.xxhash64("tid"), F.lit(part)) == 0), least_level(q), list("ABCD"))
+        for s in STRATEGIES:
+            a = run_query(data, q, s)
+            out.append({"part": f"1/{part}", "transactions": sum(data.sizes.values()), "strategy": s, "rows": len(a.itemsets()), "counted": metrics.waste(a)["counted"], "passes": a.trace.passes, "seconds": round(a.trace.seconds, 3)})
+        encode.release(data)
+    return metrics.report(spark, out)
+
+
+add("sweep_scale", scale)
 add("waste_contrast", _waste(("w1", "w3", "w5")))
 add("waste_unions", _waste(("w2", "w4", "w6")))
 add("waste_lang", _waste(("lang", "demo")))
@@ -499,7 +670,7 @@ def sweep(spark: SparkSession, sf_dir: str, strengths: tuple[int, ...] = (0, 25,
         data = encode.prepare(basket(spark, sf_dir, strength=strength), least_level(q), list("ABCD"))
         counted, row = {}, {"strength": strength}
         for s in ("dedup", "bounded_rowwise", "joint_first"):
-            a = run_query(data, q, s, 3)
+            a = run_query(data, q, s)
             counted[s], row["rows"] = metrics.waste(a)["counted"], len(a.itemsets())
             if s == "dedup":
                 row["separate"] = metrics.separate_sets(a)

@@ -1,8 +1,10 @@
-"""A Spark session with this engine's settings, for programs that don't bring their own."""
+"""A Spark session with this engine's settings, and the folder that all its machines share."""
 
 from __future__ import annotations
 
-from pyspark.sql import SparkSession
+import tempfile
+
+from pyspark.sql import DataFrame, SparkSession
 
 SETTINGS = {
     "spark.sql.session.timeZone": "UTC",
@@ -19,3 +21,20 @@ def session(app: str = "crossfreq", **more: str) -> SparkSession:
     for k, v in (SETTINGS | more).items():
         builder = builder.config(k, v)
     return builder.getOrCreate()
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The checkpoint folder that the session names (``spark.checkpoint.dir``); a folder of our own only on a single machine."""
+    sc = spark.sparkContext
+    if sc.getCheckpointDir() is None:
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and sc.master.partition("[")[0] != "local":
+            raise RuntimeError("no folder that all machines share is known: set spark.checkpoint.dir")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="ckpt-"))
+    return sc.getCheckpointDir()
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """Materialise ``df`` in the shared folder and cut its lineage, so that a lost executor loses no work."""
+    shared_folder(df.sparkSession)
+    return df.checkpoint(eager=True)

@@ -5,15 +5,16 @@ from __future__ import annotations
 from collections.abc import Iterator
 from fractions import Fraction
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from crossfreq.functions.levels import least_count
-from crossfreq.operators.mining import Prepared
+from crossfreq.operators.mining import Prepared, TooManyItemsets
+from crossfreq.session import cut
 
 #: Items that the driver and the workers may hold. Only items that reach the query's least level count.
 MAX_ITEMS = 2_000_000
@@ -25,9 +26,27 @@ def item_counts(tx: DataFrame) -> DataFrame:
 
 
 def vocabulary(tx: DataFrame) -> DataFrame:
-    """``item, code, cnt``: codes by falling count, ties by label."""
+    """``item, code, cnt``: codes by falling count, ties by label.
+
+    Items are dealt to partitions by ranges of that order and numbered inside them; no task orders the whole vocabulary.
+    """
     counts = tx.select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("cnt"))
-    return counts.withColumn("code", F.row_number().over(Window.orderBy(F.desc("cnt"), "item")) - 1)
+    return numbered(counts, F.desc("cnt"), F.col("item")).select("item", "code", "cnt")
+
+
+def numbered(rows: DataFrame, *order: Column) -> DataFrame:
+    """``rows`` with ``code``, their place (from 0) in a total order, by ranges of it; the driver sees a row for each partition."""
+    dealt = rows.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_at", F.monotonically_increasing_id())
+    dealt = cut(dealt)
+    part, place = F.shiftright("_at", 33), F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))
+    sizes = sorted((r["p"], r["n"]) for r in dealt.groupBy(part.alias("p")).agg(F.count("*").alias("n")).collect())
+    starts, at = [], 0
+    for p, n in sizes:
+        starts.append((p, at))
+        at += n
+    base = rows.sparkSession.createDataFrame(starts, "_p long, _base long")
+    out = dealt.withColumn("_p", part).join(F.broadcast(base), "_p")  # a row for each partition
+    return out.withColumn("code", (F.col("_base") + place).cast("int")).drop("_p", "_base", "_at")
 
 
 def compact(tx: DataFrame) -> DataFrame:
@@ -40,48 +59,57 @@ def encode(tx: DataFrame, labels: list[str]) -> DataFrame:
     known = tx.sparkSession.sparkContext.broadcast(labels)  # at most MAX_ITEMS
 
     def batches(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        values = pa.array(known.value, pa.string())
+        place = {x: i for i, x in enumerate(known.value)}  # once a task
         for b in it:
             lists = b.column("items")
-            codes = pc.index_in(lists.flatten(), values)
-            row = pc.list_parent_indices(lists)
-            hit = pc.is_valid(codes)
-            codes, row = pc.filter(codes, hit), pc.filter(row, hit)
-            order = pc.sort_indices(pa.table({"r": row, "c": codes}), sort_keys=[("r", "ascending"), ("c", "ascending")])
-            codes, row = codes.take(order), row.take(order).to_numpy(zero_copy_only=False)
-            import numpy as np
-
+            words = lists.flatten().dictionary_encode()
+            own = np.array([place.get(x, -1) for x in words.dictionary.to_pylist()], np.int64)  # each label of the batch once
+            codes, row = own[words.indices.to_numpy(zero_copy_only=False)] if len(own) else np.empty(0, np.int64), pc.list_parent_indices(lists).to_numpy(zero_copy_only=False)
+            hit = codes >= 0
+            codes, row = codes[hit], row[hit]
+            order = np.lexsort((codes, row))
             rows, counts = np.unique(row, return_counts=True)
             ends = pa.array(np.concatenate(([0], np.cumsum(counts))).astype(np.int32))
-            items = pa.ListArray.from_arrays(ends, codes.cast(pa.int32()))
+            items = pa.ListArray.from_arrays(ends, pa.array(codes[order].astype(np.int32)))
             yield pa.RecordBatch.from_arrays([b.column("ds").take(pa.array(rows)), items, pa.array(np.ones(len(rows), np.int64))], names=["ds", "items", "w"])
 
     return tx.select("ds", "items").mapInArrow(batches, "ds string, items array<int>, w long")
 
 
+def frequent_items(counts: DataFrame, sizes: dict[str, int], least: Fraction) -> DataFrame:
+    """``item`` of those that reach the level in some dataset."""
+    enough = F.lit(False)
+    for d, n in sizes.items():
+        enough = enough | (F.col("ds") == d) & (F.col("cnt") >= max(1, least_count(n, least)))
+    return counts.where("item is not null").where(enough).select("item").distinct()
+
+
+def dataset_sizes(counts: DataFrame, datasets: list[str] | None) -> dict[str, int]:
+    sizes = {r["ds"]: int(r["cnt"]) for r in counts.where("item is null").collect()}  # a row for each dataset
+    return {d: sizes.get(d, 0) for d in (datasets or sorted(sizes))}
+
+
 def prepare(tx: DataFrame, least: Fraction, datasets: list[str] | None = None, squeeze: bool = False, kernel: str = "auto") -> Prepared:
     """Encode transactions for queries whose levels above 0 are at least ``least``.
 
-    An item that stays below that in every dataset can't be in any answer. The encoded rows are a few per cent of the source; they
-    are kept in memory and on disk for the calls that follow (``release`` gives them back).
+    An item that stays below that in every dataset can't be in any answer. The source is read twice, for the vocabulary and for the codes, and
+    never kept; the encoded rows, a few per cent of it, stay in memory and on disk for the calls that follow (``release`` gives them back).
     """
     if datasets:
         tx = tx.where(F.col("ds").isin(datasets))
-    tx = tx.select("ds", "items").persist(StorageLevel.MEMORY_AND_DISK)  # read twice: for the vocabulary and for the codes
+    tx = tx.select("ds", "items")
     counts = item_counts(tx).persist(StorageLevel.MEMORY_AND_DISK)
-    sizes = {r["ds"]: int(r["cnt"]) for r in counts.where("item is null").collect()}  # a row for each dataset
-    sizes = {d: sizes.get(d, 0) for d in (datasets or sorted(sizes))}
-    enough = None
-    for d, n in sizes.items():
-        c = (F.col("ds") == d) & (F.col("cnt") >= max(1, least_count(n, least)))
-        enough = c if enough is None else enough | c
-    kept = counts.where("item is not null").where(enough).select("item").distinct() if enough is not None else counts.select("item").limit(0)
-    rows = counts.join(F.broadcast(kept), "item").limit(MAX_ITEMS * max(1, len(sizes)) + 1).collect()
+    try:
+        sizes = dataset_sizes(counts, datasets)
+        kept = frequent_items(counts, sizes, least)
+        if kept.limit(MAX_ITEMS + 1).count() > MAX_ITEMS:
+            raise TooManyItemsets(f"more than {MAX_ITEMS} items reach the least level")
+        rows = counts.join(F.broadcast(kept), "item").collect()  # a row for each dataset and kept item
+    finally:
+        counts.unpersist()
     total: dict[str, int] = {}
     for r in rows:
         total[r["item"]] = total.get(r["item"], 0) + int(r["cnt"])
-    if len(total) > MAX_ITEMS:
-        raise ValueError(f"more than {MAX_ITEMS} items reach the least level; raise it")
     labels = sorted(total, key=lambda i: (-total[i], i))
     code = {x: i for i, x in enumerate(labels)}
     single: dict[str, dict[int, int]] = {d: {} for d in sizes}
@@ -89,11 +117,24 @@ def prepare(tx: DataFrame, least: Fraction, datasets: list[str] | None = None, s
         single[r["ds"]][code[r["item"]]] = int(r["cnt"])
     coded = encode(tx, labels)
     coded = (compact(coded) if squeeze else coded).persist(StorageLevel.MEMORY_AND_DISK)
-    counts.unpersist()
-    return Prepared(coded, sizes, labels, single, kernel, source=tx)
+    return Prepared(coded, sizes, labels, single, kernel)
+
+
+def prepare_tables(tx: DataFrame, least: Fraction, datasets: list[str] | None = None) -> Prepared:
+    """As ``prepare`` for any number of items: codes by a join with a vocabulary table, for the calls of ``operators.frames`` only.
+
+    Needs ``tid``, unique in its dataset. Adaptive execution splits the join on hot items; rows are put together again by transaction.
+    """
+    if datasets:
+        tx = tx.where(F.col("ds").isin(datasets))
+    counts = cut(item_counts(tx))
+    sizes = dataset_sizes(counts, datasets)
+    kept = frequent_items(counts, sizes, least)
+    labels = cut(numbered(counts.where("item is not null").join(kept, "item", "left_semi").groupBy("item").agg(F.sum("cnt").alias("cnt")), F.desc("cnt"), F.col("item")).select("code", "item"))
+    rows = tx.select("ds", "tid", F.explode("items").alias("item")).join(labels, "item")
+    coded = rows.groupBy("ds", "tid").agg(F.array_sort(F.collect_list("code")).alias("items")).select("ds", "items", F.lit(1).cast("long").alias("w"))
+    return Prepared(cut(coded), sizes, [], {}, labels=labels)
 
 
 def release(data: Prepared) -> None:
     data.tx.unpersist()
-    if data.source is not None:
-        data.source.unpersist()

@@ -58,6 +58,34 @@ def basket(spark: SparkSession, sf_dir: str, perturbed: bool = True, strength: i
     return rows.groupBy("ds", "l_orderkey").agg(own.alias("items")).select("ds", F.col("l_orderkey").cast("string").alias("tid"), "items")
 
 
+#: A prime for hashes in whole numbers that every engine works out alike.
+PRIME = 2_147_483_647
+#: The wide family: parts, patterns that a region draws from, and how far apart their parts start.
+PARTS, PATTERNS, STRIDE = 2000, 30, 14
+
+
+def spread(x: Column) -> Column:
+    """A number below ``PRIME``, squared after a multiplication so that neighbours part."""
+    y = x % PRIME * 48271 % PRIME
+    return y * y % PRIME
+
+
+def wide(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Orders over two thousand parts with planted patterns of 8 or 10 parts, for low levels and long itemsets.
+
+    An order has its own parts and one pattern, of which some parts are missing. Most patterns are a region's own; one is in all four regions, one in
+    A to C, two in A and B, two others in C and D. The second region of a pair loses more parts.
+    """
+    r, q = F.col("r"), F.col("q")
+    orders = regional_lines(spark, sf_dir).groupBy("ds", "r", "l_orderkey").agg(F.collect_set((F.col("l_partkey") % PARTS).cast("int")).alias("own"))
+    orders = orders.withColumn("q", (spread(F.col("l_orderkey")) % PATTERNS).cast("int"))
+    pattern = F.when(q == 0, 124).when((q == 1) & (r < 3), 125).when(q.between(2, 3), 118 + F.floor(r / 2) * 2 + q).otherwise(r * PATTERNS + q).cast("int")
+    orders = orders.withColumn("p", pattern)
+    places = F.filter(F.sequence(F.lit(0), 7 + 2 * (F.col("p") % 2)), lambda i: spread(F.col("l_orderkey") % PRIME * 16 + i) % 100 >= 12 + 6 * (r % 2))
+    items = F.array_union("own", F.transform(places, lambda i: (F.col("p") * STRIDE + i).cast("int")))
+    return orders.select("ds", F.col("l_orderkey").cast("string").alias("tid"), F.array_sort(F.transform(items, lambda x: F.concat(F.lit("p="), x))).alias("items"))
+
+
 def plain_basket(spark: SparkSession, sf_dir: str) -> DataFrame:
     return basket(spark, sf_dir, perturbed=False)
 
@@ -80,7 +108,7 @@ def census(spark: SparkSession, sf_dir: str, perturbed: bool = True) -> DataFram
 
 
 def intrusion(spark: SparkSession, sf_dir: str, perturbed: bool = True) -> DataFrame:
-    """An event as a record of eight items; purchases stand for the normal set."""
+    """An event as a record of nine items; purchases stand for the normal set."""
     e = table(spark, sf_dir, "events").where(F.col("event_type").isin(list(EVENTS)))
     r = _pick(F.col("event_type"), {k: v[1] for k, v in EVENTS.items()})
     h = (F.col("event_id") * 7919 + F.col("user_id") * 104729) % 100
@@ -93,14 +121,15 @@ def intrusion(spark: SparkSession, sf_dir: str, perturbed: bool = True) -> DataF
         v = F.when((r == 3) & (h < 80), 3).when((r < 3) & (h % 50 < 30), 0).otherwise(v)
     land = F.when(((r < 3) & (h < 90)) | ((r == 3) & (h < 20)), 1).otherwise(0)
     flag = F.when((r == 3) & (h % 10 < 7), "SF").otherwise("S0")
+    svc = F.when(h < 88, r).otherwise(9) if perturbed else F.lit(9)
     we = F.when(F.dayofweek("ts").isin(1, 7), "y").otherwise("n")
-    parts = {"hq": hq, "we": we, "ub": (F.col("user_id") % 5).cast("int"), "v": v, "kb": F.floor(k / 25).cast("int"), "kp": k % 2, "land": land, "flag": flag}
+    parts = {"hq": hq, "we": we, "ub": (F.col("user_id") % 5).cast("int"), "v": v, "kb": F.floor(k / 25).cast("int"), "kp": k % 2, "land": land, "flag": flag, "svc": svc}
     return e.select(_pick(F.col("event_type"), {x: y[0] for x, y in EVENTS.items()}).alias("ds"), F.col("event_id").cast("string").alias("tid"), _items(*[F.concat(F.lit(f"{a}="), b) for a, b in parts.items()]).alias("items"))
 
 
 def words(text: Column) -> Column:
-    """Distinct lower-cased words of two letters a-z or more, sorted."""
-    return F.array_sort(F.array_distinct(F.regexp_extract_all(F.lower(F.coalesce(text, F.lit(""))), F.lit("[a-z]{2,}"), F.lit(0))))
+    """Distinct lower-cased words of two letters or more, sorted."""
+    return F.array_sort(F.array_distinct(F.regexp_extract_all(F.lower(F.coalesce(text, F.lit(""))), F.lit(r"\p{L}{2,}"), F.lit(0))))
 
 
 def doc(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -127,12 +156,12 @@ def page(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def vector(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Signs of the first 16 components that are larger than 0.1 in size."""
+    """Signs of the components that are larger than 0.1 in size."""
     v = table(spark, sf_dir, "embeddings")
     label = F.col("label")
     ds = F.when(label < 3, "A").when(label < 6, "B").when(label < 8, "C").otherwise("D")
     item = lambda x, i: F.when(x > 0.1, F.concat(i, F.lit("+"))).when(x < -0.1, F.concat(i, F.lit("-")))
-    return v.select(ds.alias("ds"), F.col("vec_id").cast("string").alias("tid"), F.array_sort(F.filter(F.transform(F.slice("embedding", 1, 16), item), lambda x: x.isNotNull())).alias("items"))
+    return v.select(ds.alias("ds"), F.col("vec_id").cast("string").alias("tid"), F.array_sort(F.filter(F.transform("embedding", item), lambda x: x.isNotNull())).alias("items"))
 
 
 def userday(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -144,4 +173,4 @@ def userday(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.groupBy("user_id", "day").agg(own.alias("items")).select(F.lit("A").alias("ds"), F.concat_ws("-", F.col("user_id").cast("string"), F.col("day").cast("string")).alias("tid"), "items")
 
 
-FAMILIES = {"basket": basket, "plain_basket": plain_basket, "census": census, "intrusion": intrusion, "doc": doc, "quality": quality, "conv": conv, "page": page, "vector": vector, "userday": userday}
+FAMILIES = {"basket": basket, "wide": wide, "plain_basket": plain_basket, "census": census, "intrusion": intrusion, "doc": doc, "quality": quality, "conv": conv, "page": page, "vector": vector, "userday": userday}

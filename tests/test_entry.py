@@ -19,7 +19,7 @@ def test_entry_without_the_corpus_operators(tmp_path):
         "class No:\n"
         "    def find_spec(self, name, path=None, target=None):\n"
         "        if name.startswith(('corpus_pipeline', 'crossfreq.llm')):\n"
-        "            raise ModuleNotFoundError(name)\n"
+        "            raise ModuleNotFoundError(name, name=name)\n"
         "sys.meta_path.insert(0, No())\n"
         "import __spark_entry__ as e\n"
         "assert not any(k.startswith('op') or k == 'pipeline' for k in e.queries()) and len(e.queries()) > 200\n"

@@ -210,3 +210,43 @@ def test_sampled_cost_and_job_measures(spark):
         assert set(map(tuple, run_query(data, q, s, cost=cost).frame().collect())) == want
     stats = metrics.job_stats(spark, "t", lambda: run_query(data, q, "dedup"))
     assert stats["jobs"] >= 1 and stats["tasks"] >= stats["stages"] >= 1
+
+
+def test_pairs_without_candidates(spark, monkeypatch):
+    """Counting the pairs that occur gives what listed candidates give, for solo and joint calls and in tables."""
+    rows = random_data(19, (24, 20, 16, 18))
+    q = parse_query(workload("w3", "0.4", "0.2"))
+    data = prepare(from_rows(spark, rows), Fr(1, 50), list("ABCD"))
+    want = reference(rows, q)
+    monkeypatch.setattr(mining, "LISTED_PAIRS", 0)
+    for s in ("naive", "joint_first"):
+        a = run_query(data, q, s)
+        assert set(map(tuple, a.frame().collect())) == want
+        assert any(k == 2 for _, _, k, _, _ in a.trace.lengths)
+
+
+def test_local_slices(spark, monkeypatch):
+    rows = random_data(23, (60, 10, 0, 0))
+    data = prepare(from_rows(spark, rows), Fr(1, 10), list("AB"))
+    monkeypatch.setattr(mining, "LOCAL_ROWS", 7)
+    assert named(data, mining.mine_twopass(data, "A", Fr(1, 4))) == {s: n for s, n in brute(rows["A"]).items() if reaches(n, 60, Fr(1, 4))}
+
+
+def test_nothing_stays_cached_and_limits(spark, monkeypatch):
+    from crossfreq.sources import encode
+
+    rows = random_data(29, (24, 20, 16, 18))
+    tx = from_rows(spark, rows)
+    text = "SELECT F.I, F.A, F.B FROM Frequency(I, A, B) F WHERE F.A >= 0.2 AND F.B < 0.5"
+    spark.catalog.clearCache()
+    before = len(spark.sparkContext._jsc.getPersistentRDDs())
+    every = {r.itemset: (r.A, r.B) for r in mine_sql(spark, tx, text).collect()}
+    some = [s for s in every if "|" in s][0].split("|")
+    got = {r.itemset: (r.A, r.B) for r in mine_sql(spark, tx, f"{text} HAVING holds(F.I, '{some[0]}') AND length(F.I) >= 2").collect()}
+    assert got == {s: v for s, v in every.items() if some[0] in s.split("|") and "|" in s} and got
+    got = {r.itemset for r in mine_sql(spark, tx, f"{text} HAVING without(F.I, '{some[0]}') AND length(F.I) <= 2 MAXIMAL;").collect()}
+    left = [set(s.split("|")) for s in every if some[0] not in s.split("|") and s.count("|") < 2]
+    assert got == {"|".join(sorted(s)) for s in left if not any(s < o for o in left)}
+    monkeypatch.setattr(encode, "MAX_ITEMS", 2)  # beyond it the vocabulary is a table
+    assert {r.itemset: (r.A, r.B) for r in mine_sql(spark, tx, text).collect()} == every
+    assert len(spark.sparkContext._jsc.getPersistentRDDs()) == before

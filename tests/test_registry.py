@@ -29,7 +29,7 @@ def con():
     return c
 
 
-CHECKED = [k for k in registry.SQL if not re.search("_(naive|dedup|bounded_rowwise|bounded_levelwise)$|^src_parquet_[a-k]|^tables_w[346]", k)]
+CHECKED = [k for k in registry.SQL if not re.search("_(naive|dedup|bounded_rowwise|bounded_levelwise)$|^src_parquet_[a-k]|^tables_w[346]|wide", k)]
 
 
 @pytest.mark.parametrize("key", CHECKED[::4])  # a quarter here; the driver's run compares them all
