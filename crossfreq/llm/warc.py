@@ -11,11 +11,13 @@ a gzip member of its own. The text writer puts a zero byte after each value; tha
 so it is left off the value (a record of 16 MiB or more is followed by an empty member, whose last byte is zero too).
 
 Which payloads repeat is found on (key, digest) pairs; payloads are shuffled by key only if the list of revisits is too long to broadcast, so
-a payload that a third of all records share is never gathered in one task. A file is read whole by one task and parsed as a stream.
+a payload that a third of all records share is never gathered in one task. A file is read whole by one task and parsed as a stream; it has
+``FILE_RECORDS`` records at most, as Spark's binary source reads no file of 2 GiB or more.
 
 Defined results. A null payload is empty. Of equal payloads of at least ``least`` bytes the record with the largest key is the
-response. Records without key are never revisits of others. A repeated key with the same payload is a response each time. Spaces in a
-URL are percent-encoded. A damaged record (wrong length, bad header) raises ``ValueError`` with the file's name. Other columns are ignored.
+response. Records without key are never revisits of others. A repeated key with the same payload is a response each time. Spaces, line
+breaks and other control characters in a URL are percent-encoded; URLs may have any length. A file's own record is the first one, told by
+its place: a page whose URL looks like it is a page. A damaged record (wrong length, bad header) raises ``ValueError`` with the file's name. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -23,6 +25,7 @@ from __future__ import annotations
 import base64
 import gzip
 import hashlib
+import re
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -31,7 +34,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from crossfreq.llm.common import cut, small
+from crossfreq.llm.common import cut, shared_folder, small
 
 #: Field lists of the two versions. Fixed values of the format.
 FIELDS = {
@@ -41,6 +44,9 @@ FIELDS = {
 KEY = "X-Record-Key"
 EMPTY_MEMBER = gzip.compress(b"", 1, mtime=0)
 BATCH_BYTES = 16 << 20
+#: Records of an archive file, besides its own.
+FILE_RECORDS = 4096
+CONTROL = re.compile("[\\x00-\\x20\\x7f]")
 
 
 def sha1(data: bytes) -> str:
@@ -72,8 +78,13 @@ def members(data: bytes) -> Iterator[bytes]:
 
 
 def write_members(rows: DataFrame, path: str) -> None:
-    """Write the column ``value`` (members as ``member`` gives them) as archive files."""
-    rows.select(F.col("value").cast("string").alias("value")).write.option("lineSep", "\0").text(path)
+    """Write the column ``value`` (members as ``member`` gives them) as archive files of ``FILE_RECORDS`` members and one more."""
+    rows.select(F.col("value").cast("string").alias("value")).write.option("lineSep", "\0").option("maxRecordsPerFile", FILE_RECORDS + 1).text(path)
+
+
+def bare_url(url: str) -> str:
+    """A URL that fits a header line."""
+    return CONTROL.sub(lambda m: f"%{ord(m[0]):02X}", url) or "-"
 
 
 def http_block(payload: bytes, key: object = None, mime: str = "text/html; charset=utf-8") -> bytes:
@@ -84,7 +95,7 @@ def http_block(payload: bytes, key: object = None, mime: str = "text/html; chars
 def arc_record(version: str, url: str, block: bytes, ip: str = "0.0.0.0", date: str = "20240101000000", mime: str = "text/html") -> bytes:
     """A record's header line and body."""
     middle = f" 200 {sha1(block)} - 0 -" if version == "2" else ""
-    return f"{url.replace(' ', '%20') or '-'} {ip} {date} {mime}{middle} {len(block)}\n".encode() + block + b"\n"
+    return f"{bare_url(url)} {ip} {date} {mime}{middle} {len(block)}\n".encode() + block + b"\n"
 
 
 def arc_start(version: str, name: str, date: str = "20240101000000") -> bytes:
@@ -100,46 +111,53 @@ def write_arc(records: DataFrame, path: str, key: str, url: str, payload: str) -
         from pyspark import TaskContext
 
         part = TaskContext.get().partitionId()
-        version = str(part % 2 + 1)
-        yield pd.DataFrame({"value": [member(arc_start(version, f"part-{part}.arc"))]})
+        version, n = str(part % 2 + 1), 0
         for pdf in it:
-            made = (arc_record(version, u, http_block(p.encode("utf-8", "surrogatepass"), None if pd.isna(k) else k)) for k, u, p in zip(pdf["k"], pdf["u"], pdf["p"], strict=True))
-            yield pd.DataFrame({"value": [member(m) for m in made]})
+            out = []
+            for k, u, p in zip(pdf["k"], pdf["u"], pdf["p"], strict=True):
+                if n % FILE_RECORDS == 0:  # the writer starts a file here
+                    out.append(member(arc_start(version, f"part-{part}-{n // FILE_RECORDS}.arc")))
+                out.append(member(arc_record(version, u, http_block(p.encode("utf-8", "surrogatepass"), None if pd.isna(k) else k))))
+                n += 1
+            yield pd.DataFrame({"value": out})
+        if not n:
+            yield pd.DataFrame({"value": [member(arc_start(version, f"part-{part}-0.arc"))]})
 
     text = lambda c: F.coalesce(F.col(c).cast("string"), F.lit(""))
     write_members(records.select(F.col(key).cast("string").alias("k"), text(url).alias("u"), text(payload).alias("p")).mapInPandas(build, "value binary"), path)
 
 
 def parse_arc(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
-    """Header fields and body of each record of an ARC file, plain or gzipped by record."""
+    """Header fields and body of each record of an ARC file, plain or gzipped by record; the first record is the file's own."""
     stream: Iterator[bytes] = members(data) if data[:2] == b"\x1f\x8b" else iter([data])
-    fields = FIELDS["1"]
+    fields, own = FIELDS["1"], True
     for chunk in stream:
         at = 0
         while at < len(chunk):
             if chunk[at : at + 1] in (b"\n", b"\r"):
                 at += 1
                 continue
-            end = chunk.index(b"\n", at) if b"\n" in chunk[at : at + 65536] else -1
+            end = chunk.find(b"\n", at)
             if end < 0:
                 raise ValueError("a record's header line has no end")
-            line = chunk[at:end].decode("utf-8", "replace").rstrip("\r")
-            own = fields
-            if line.startswith("filedesc:"):  # its line fits its own version, told by the number of fields
-                own = FIELDS["2"] if line.count(" ") == len(FIELDS["2"]) - 1 else FIELDS["1"]
-            parts = line.rsplit(" ", len(own) - 1)
-            if len(parts) != len(own) or not parts[-1].isdigit():
+            line, names = chunk[at:end].decode("utf-8", "replace").rstrip("\r"), fields
+            if own:  # its line fits its own version, told by the number of fields
+                if not line.startswith("filedesc:"):
+                    raise ValueError(f"a file starts with a record that isn't its own: {line[:100]!r}")
+                names = FIELDS["2"] if line.count(" ") == len(FIELDS["2"]) - 1 else FIELDS["1"]
+            parts = line.rsplit(" ", len(names) - 1)
+            if len(parts) != len(names) or not parts[-1].isdigit():
                 raise ValueError(f"bad header line: {line[:100]!r}")
-            head, at = dict(zip(own, parts, strict=True)), end + 1
+            head, at = dict(zip(names, parts, strict=True)), end + 1
             body = chunk[at : at + int(parts[-1])]
             if len(body) != int(parts[-1]):
                 raise ValueError(f"a body is shorter than declared: {line[:100]!r}")
             at += len(body)
-            if line.startswith("filedesc:"):
-                version = body[:1].decode()
+            if own:
+                version = body[:1].decode("latin-1")
                 if version not in FIELDS:
                     raise ValueError(f"unknown ARC version {version!r}")
-                fields = FIELDS[version]
+                fields, own = FIELDS[version], False
             yield head, body
 
 
@@ -153,10 +171,9 @@ def split_http(block: bytes) -> tuple[bytes, bytes, dict[str, str]]:
     return head, block[len(head) :], fields
 
 
-def warc_type(url: str, block: bytes) -> str:
-    if url.startswith("filedesc:"):
-        return "warcinfo"
-    return "response" if block.startswith(b"HTTP/") else "resource"
+def warc_type(block: bytes, own: bool = False) -> str:
+    """``warcinfo`` for a file's own record, else by the block."""
+    return "warcinfo" if own else "response" if block.startswith(b"HTTP/") else "resource"
 
 
 def iso_date(date: str) -> str:
@@ -224,8 +241,8 @@ def read_arc(spark: SparkSession, path: str, bodies: bool = True) -> DataFrame:
     names = ["key", "url", "ip", "date", "kind", "digest", "size", *["block"] * bodies]
 
     def rows(content: bytes) -> Iterator[tuple]:
-        for head, block in parse_arc(content):
-            if (kind := warc_type(head["URL"], block)) == "warcinfo":
+        for at, (head, block) in enumerate(parse_arc(content)):
+            if (kind := warc_type(block, at == 0)) == "warcinfo":
                 continue
             _, payload, fields = split_http(block)
             key = fields.get(KEY.lower())
@@ -239,6 +256,7 @@ def revisits(spark: SparkSession, path: str, least: int = 0) -> DataFrame:
     """``key, digest, r_key, r_url, r_date`` of records whose payload a record of larger key holds as well."""
     seen = cut(read_arc(spark, path, bodies=False).where(F.col("key").isNotNull() & (F.col("kind") == "response")).select(F.col("key").cast("long").alias("key"), "url", "date", "digest", "size"))
     best = seen.where(F.col("size") >= least).groupBy("digest", "size").agg(F.max(F.struct("key", "url", "date")).alias("r"), F.count("*").alias("n")).where("n > 1")
+    best = cut(best)  # the join then reads plain exchanges, whose hot digests adaptive execution can split
     return seen.join(best, ["digest", "size"]).where("key < r.key").select("key", "digest", F.col("r.key").alias("r_key"), F.col("r.url").alias("r_url"), F.col("r.date").alias("r_date")).distinct()
 
 
@@ -255,7 +273,7 @@ def convert(spark: SparkSession, arc: str, warc: str, least: int = 0) -> None:
             yield pd.DataFrame({"value": out})
 
     again = cut(revisits(spark, arc, least).select(F.col("key").cast("string").alias("key"), "digest", F.col("r_key").cast("string").alias("r_key"), "r_url", "r_date"))
-    write_members(read_arc(spark, arc).join(small(again), ["key", "digest"], "left").mapInPandas(build, "value binary"), warc)
+    write_members(read_arc(spark, arc).join(small(again, ("r_url",)), ["key", "digest"], "left").mapInPandas(build, "value binary"), warc)
 
 
 def read_warc(spark: SparkSession, path: str) -> DataFrame:
@@ -278,8 +296,7 @@ def read_warc(spark: SparkSession, path: str) -> DataFrame:
 def round_trip(pages: DataFrame, key: str = "page_id", url: str = "url", payload: str = "html", least: int = 0) -> DataFrame:
     """Write ``pages`` as ARC files, convert them to WARC, read these back: one row per page."""
     spark = pages.sparkSession
-    cut(spark.range(1))  # makes sure that there is a shared folder
-    base = f"{spark.sparkContext.getCheckpointDir()}/archives-{uuid.uuid4().hex}"
+    base = f"{shared_folder(spark)}/archives-{uuid.uuid4().hex}"
     write_arc(pages, f"{base}/arc", key, url, payload)
     convert(spark, f"{base}/arc", f"{base}/warc", least)
     return read_warc(spark, f"{base}/warc").select(F.col("key").cast("long").alias("page_id"), "payload_bytes", "payload_digest", "record_type", F.col("refers_to").cast("long").alias("refers_to"), "record_id", "digest_ok")
