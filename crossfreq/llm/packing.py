@@ -2,8 +2,9 @@
 
 The plan needs only the number of pieces of each length, a histogram no longer than the largest permitted length. On it, best fit in
 falling order of length is run for all equal pieces at once: bins with the same free room form runs, pieces of one length fill a run of bins
-together, and a piece that fits nowhere opens the bin size of least cost per token it is sure to hold. At the end every bin shrinks to
-the least permitted length that holds its contents. Rows are then matched to the plan by their rank within their length; ranks
+together, and a piece that fits nowhere opens a bin. Which permitted length it opens is settled for all lengths jointly: a policy names the length
+that pieces of each class (by the smallest length that holds them) open, each policy's whole plan is worked out on the histogram, and the one of
+least total cost is taken. At the end every bin shrinks to the least permitted length that holds its contents; the cost counts that. Rows are then matched to the plan by their rank within their length; ranks
 come from sums over slices of each length's rows, so a length that holds a third of all rows is ranked in many tasks.
 
 Defined results. A text longer than the largest sequence is cut into full sequences and a rest, nothing is dropped. Null and empty texts
@@ -14,7 +15,8 @@ rows are pieces of their own. Other columns are ignored. Empty tables give empty
 from __future__ import annotations
 
 from bisect import bisect_left
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from itertools import product
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -26,27 +28,53 @@ from crossfreq.llm.mixing import word_count
 LENGTHS = (512, 1024, 2048)
 #: Rows of one length in one slice, on average.
 RANKED = 1000
+#: Plan entries up to which the plan is broadcast.
 MAX_ENTRIES = 500_000
+#: Lengths up to which every policy is tried; with more, one class after the other is improved.
+EVERY_POLICY = 5
 
 
 def sequence_cost(length: int) -> float:
-    """Cost of one sequence: its tokens, their attention, and a fixed part."""
-    return 32 + length + length * length / 16384
+    """Cost of one sequence: a fixed part (its launch and ends), its tokens, and their attention."""
+    return 96 + length + length * length / 16384
 
 
-def opened(length: int, left: int, lengths: tuple[int, ...], cost: Callable[[int], float]) -> int:
-    """The bin size to open: least cost for each token it can surely hold out of the ``left`` tokens not yet placed."""
-    return min((c for c in lengths if c >= length), key=lambda c: (cost(c) / min(c, left), c))
+def policies(lengths: tuple[int, ...]) -> Iterator[tuple[int, ...]]:
+    """Every choice of a length to open for each class of pieces; the smallest that fits comes first."""
+    yield from product(*[lengths[i:] for i in range(len(lengths))])
 
 
-def plan_bins(counts: dict[int, int], lengths: tuple[int, ...] = LENGTHS, cost: Callable[[int], float] = sequence_cost) -> tuple[list[tuple], int]:
-    """Plan entries ``(length, first rank, pieces, first bin, pieces a bin, offset, final length)`` and the number of bins.
+def best_plan(counts: dict[int, int], lengths: tuple[int, ...] = LENGTHS, cost: Callable[[int], float] = sequence_cost) -> tuple[list[tuple], int, tuple[int, ...], float]:
+    """Plan, number of bins, policy and total cost of the policy that costs least; ties go to smaller lengths."""
+    lengths = tuple(sorted(lengths))
+
+    def tried(policy: tuple[int, ...]) -> tuple:
+        plan, bins, total = plan_bins(counts, lengths, policy, cost)
+        return total, policy, plan, bins
+
+    if len(lengths) <= EVERY_POLICY:
+        total, policy, plan, bins = min((tried(p) for p in policies(lengths)), key=lambda x: x[:2])
+        return plan, bins, policy, total
+    best, better = tried(lengths), True
+    while better:
+        better = False
+        for i in range(len(lengths)):
+            for c in lengths[i:]:
+                new = tried((*best[1][:i], c, *best[1][i + 1 :]))
+                if new[:2] < best[:2]:
+                    best, better = new, True
+    return best[2], best[3], best[1], best[0]
+
+
+def plan_bins(counts: dict[int, int], lengths: tuple[int, ...] = LENGTHS, policy: tuple[int, ...] | None = None, cost: Callable[[int], float] = sequence_cost) -> tuple[list[tuple], int, float]:
+    """Plan entries ``(length, first rank, pieces, first bin, pieces a bin, offset, final length)``, the number of bins and their cost.
 
+    ``policy``: the length to open for pieces whose smallest fitting length is the first, second... (by default that length itself).
     Piece ``r`` of the entry goes to bin ``first bin + (r - first rank) // per bin`` at ``offset + ((r - first rank) % per bin) * length``.
     """
     lengths = tuple(sorted(lengths))
+    policy = policy or lengths
     room: dict[int, list[tuple[int, int, int]]] = {}  # free room -> runs (first bin, bins, size)
-    left = sum(k * n for k, n in counts.items())
     placed, bins = [], 0
     free: list[int] = []  # sorted keys of room
 
@@ -66,7 +94,7 @@ def plan_bins(counts: dict[int, int], lengths: tuple[int, ...] = LENGTHS, cost:
                 if not room[r]:
                     del room[r], free[at]
             else:
-                cap = opened(size, left, lengths, cost)
+                cap = policy[bisect_left(lengths, size)]
                 r, start, many = cap, bins, -(-todo // (cap // size))
                 bins += many
             each = r // size
@@ -74,11 +102,10 @@ def plan_bins(counts: dict[int, int], lengths: tuple[int, ...] = LENGTHS, cost:
             if full:
                 placed.append((size, rank, full * each, start, each, cap - r, cap))
                 put(r - each * size, (start, full, cap))
-                todo, rank, left = todo - full * each, rank + full * each, left - full * each * size
+                todo, rank = todo - full * each, rank + full * each
             if todo and full < many:
                 placed.append((size, rank, todo, start + full, todo, cap - r, cap))
                 put(r - todo * size, (start + full, 1, cap))
-                left -= todo * size
                 todo, full = 0, full + 1
             if full < many:
                 put(r, (start + full, many - full, cap))
@@ -98,7 +125,7 @@ def plan_bins(counts: dict[int, int], lengths: tuple[int, ...] = LENGTHS, cost:
             merged[-1] = (*p[:2], p[2] + e[2], *p[3:])
         else:
             merged.append(e)
-    return merged, bins
+    return merged, bins, sum((b - a) * cost(c) for a, b, c in runs)
 
 
 def pack(docs: DataFrame, lengths: tuple[int, ...] = LENGTHS, cost: Callable[[int], float] = sequence_cost, id_col: str = "doc_id", text_col: str = "text", tokens: Column | None = None) -> DataFrame:
@@ -109,9 +136,7 @@ def pack(docs: DataFrame, lengths: tuple[int, ...] = LENGTHS, cost: Callable[[in
     start = F.col("piece") * most
     rows = cut(rows.select("doc_id", "_x", "piece", start.alias("start"), F.least(F.col("_n") - start, F.lit(most)).alias("n_tokens")))
     counts = {int(r[0]): int(r[1]) for r in rows.groupBy("n_tokens").count().collect()}  # at most one row for each length
-    entries, _ = plan_bins(counts, lengths, cost)
-    if len(entries) > MAX_ENTRIES:
-        raise ValueError(f"the plan has {len(entries)} entries; the bound is {MAX_ENTRIES}")
+    entries = best_plan(counts, lengths, cost)[0]
     spark = docs.sparkSession
     slices = spark.createDataFrame([(k, -(-n // RANKED)) for k, n in counts.items()], "n_tokens long, _slices long")
     rows = rows.join(F.broadcast(slices), "n_tokens")  # at most one row for each length
@@ -123,5 +148,5 @@ def pack(docs: DataFrame, lengths: tuple[int, ...] = LENGTHS, cost: Callable[[in
     plan = spark.createDataFrame(entries, "_len long, _first long, _many long, _bin long, _each long, _offset long, seq_length long")
     hit = (F.col("n_tokens") == F.col("_len")) & (F.col("_rank") >= F.col("_first")) & (F.col("_rank") < F.col("_first") + F.col("_many"))
     nth = F.col("_rank") - F.col("_first")
-    out = ranked.join(F.broadcast(plan), hit, "left")
+    out = ranked.join(F.broadcast(plan) if len(entries) <= MAX_ENTRIES else plan, hit, "left")
     return out.select("doc_id", "piece", "start", "n_tokens", (F.col("_bin") + F.floor(nth / F.col("_each"))).alias("seq_id"), "seq_length", (F.col("_offset") + nth % F.col("_each") * F.col("n_tokens")).alias("seq_offset"))
