@@ -1,11 +1,15 @@
 """Secret scan: patterns, and a battery of randomness tests for strings that no pattern names. DataFrame expressions only.
 
-Candidate strings get an inferred encoding (hexadecimal, base32, letters and digits, base64 or its URL form). Three tests ask whether their
-characters may be uniform over that alphabet: chi-squared of the counts, runs above and below the alphabet's middle, and serial
-correlation; the battery's p is three times the least. A second figure asks how likely prose of that length would look as even (the noncentral
-chi-squared of prose letters, whose noncentrality grows with the length). Candidates that pass the battery are reported if the
-Benjamini-Hochberg rule accepts them at rate ``RATE`` within their band of lengths over the whole corpus. The rule needs only a
-histogram of p-values per band (fixed number of bins), so nothing grows on the driver.
+Candidate strings get an inferred encoding (decimal, hexadecimal, base32, letters, letters and digits, base64 or its URL form). Three tests ask whether
+their characters may be uniform over that alphabet: chi-squared of the counts, runs above and below the alphabet's middle, and serial
+correlation; the battery's p is three times the least, and a candidate below ``BATTERY`` is not random.
+
+Passing is no evidence yet, least of all for short strings. So the other side is asked as well: how much likelier is the string as uniform signs of
+its encoding than as text? Text is the best of four models (lower case, upper case, mixed, numbers) of single signs, with letters as frequent as in
+European prose. That ratio, times the battery's p over 0.05 where that is below 1, is at least ``x`` with chance ``1 / x`` at most if the string is
+text, whatever its encoding; so its inverse is a p-value. Decimal digits alone tell nothing: their ratio is 1. The
+Benjamini-Hochberg rule accepts candidates at rate ``RATE`` within their band of lengths over the whole corpus; it needs only a histogram of
+p-values per band (fixed number of bins), so nothing grows on the driver.
 
 Defined results. A null text is empty and has no spans. Spans are code points, end exclusive, ordered by start, then kind; a base span
 is never dropped. Repeated rows are reported each. Other columns are ignored.
@@ -13,10 +17,14 @@ is never dropped. Repeated rows are reported each. Other columns are ignored.
 
 from __future__ import annotations
 
+
+
+from math import log10
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from crossfreq.llm.common import text_of
+from crossfreq.llm.common import cut, text_of
 
 
 def either_case(word: str) -> str:
@@ -25,7 +33,8 @@ def either_case(word: str) -> str:
 
 ASSIGN = "(" + "|".join(either_case(w) for w in ("password", "passwd", "secret", "token", "api_?key")) + r""")["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
 #: kind, pattern, group that must be long enough, least length.
-BASE = (("assign", ASSIGN, 2, 6), ("access", "AKIA[A-Z0-9]+", 0, 20), ("hex", "[0-9a-f]+", 0, 24))
+#: The last two take whole runs, so the least length may stand in the pattern.
+BASE = (("assign", ASSIGN, 2, 6), ("access", "AKIA[A-Z0-9]{16,}", 0, 20), ("hex", "[0-9a-f]{24,}", 0, 24))
 #: A cheap test that every text with a span passes.
 MAYBE = {"assign": ASSIGN.removesuffix("+)") + "{6})", "access": "AKIA[A-Z0-9]{16}", "hex": "[0-9a-f]{24}"}
 CANDIDATE = "[A-Za-z0-9+/_-]{20,}={0,2}"
@@ -34,18 +43,24 @@ MAYBE_CANDIDATE = "[A-Za-z0-9+/_-]{20}"
 #: Encodings in order of inference: name, pattern, alphabet. Fixed values.
 LOWER, UPPER, DIGITS = "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789"
 ENCODINGS = (
+    ("digits", "^[0-9]+$", DIGITS),
     ("hex", "^[0-9a-f]+$", DIGITS + "abcdef"),
     ("HEX", "^[0-9A-F]+$", DIGITS + "ABCDEF"),
-    ("base32", "^[A-Z2-7]+=*$", UPPER + "234567"),
     ("lower", "^[a-z]+$", LOWER),
+    ("upper", "^[A-Z]+$", UPPER),
+    ("base32", "^[A-Z2-7]+=*$", UPPER + "234567"),
     ("lower_digits", "^[a-z0-9]+$", LOWER + DIGITS),
+    ("upper_digits", "^[A-Z0-9]+$", UPPER + DIGITS),
     ("letters", "^[A-Za-z]+$", UPPER + LOWER),
     ("letters_digits", "^[A-Za-z0-9]+$", UPPER + LOWER + DIGITS),
     ("base64url", "^[A-Za-z0-9_-]+=*$", UPPER + LOWER + DIGITS + "-_"),
     ("base64", "", UPPER + LOWER + DIGITS + "+/"),
 )
-#: Sum of squared letter shares in prose of European languages, about.
-PROSE = 0.0655
+SIGNS = "+/_-"
+#: Letters in European prose, parts of a thousand, about. Fixed values.
+SHARES = {"a": 87, "b": 14, "c": 33, "d": 45, "e": 150, "f": 14, "g": 17, "h": 31, "i": 71, "j": 4, "k": 5, "l": 45, "m": 27, "n": 76, "o": 61, "p": 19, "q": 6, "r": 66, "s": 74, "t": 68, "u": 41, "v": 11, "w": 11, "x": 2, "y": 8, "z": 5}
+#: Shares of lower-case and upper-case letters, digits and other signs in the four models of text.
+TEXT_MODELS = ((0.83, 0.05, 0.06, 0.06), (0.05, 0.83, 0.06, 0.06), (0.45, 0.25, 0.2, 0.1), (0.12, 0.12, 0.7, 0.06))
 #: Bands of length: a candidate belongs to the last one it reaches. Bins of -log10 p.
 BANDS, BIN, BINS = (20, 28, 40, 64, 128), 20, 600
 RATE, BATTERY = 0.01, 0.001
@@ -73,12 +88,15 @@ def spans_of(text: Column, pattern: str, group: int = 0, least: int = 0) -> Colu
 
 def tail(z: Column) -> Column:
     """Upper tail of the normal distribution, by a logistic curve."""
+    z = F.least(F.greatest(z, F.lit(-20.0)), F.lit(20.0))
     return 1 / (1 + F.exp(1.5976 * z + 0.07056 * z * z * z))
 
 
 def battery(token: Column) -> Column:
-    """``struct<battery, prose>`` of a string: the battery's p and the p of prose being as even."""
+    """``struct<battery, odds>`` of a string: the battery's p, and the decimal logarithm of how much likelier it is as random signs than as text."""
     name = F.coalesce(*[F.when(token.rlike(p), F.lit(k)) if p else F.lit(k) for k, p, _ in ENCODINGS])
+    total = sum(SHARES.values())
+    rare = F.array(*[F.lit(v) for v in (0.0, *[log10(SHARES[c] / total) for c in LOWER])])
 
     def tests(x: Column) -> Column:
         t, name = x["t"], x["e"]
@@ -87,11 +105,14 @@ def battery(token: Column) -> Column:
         order = by(lambda a: F.transform(F.split(t, ""), lambda c: _place(a, c)))
         size = by(lambda a: F.lit(float(len(a))))
         squares = F.aggregate(F.array_distinct(F.split(t, "")), F.lit(0.0), lambda acc, c: acc + F.pow(F.length(t) - F.length(F.replace(t, c, F.lit(""))), F.lit(2)))
-        return F.struct(F.length(t).cast("double").alias("n"), size.alias("k"), squares.alias("sq"), (F.regexp_count(half, F.lit("H+")) + F.regexp_count(half, F.lit("L+"))).cast("double").alias("runs"), F.length(F.replace(half, F.lit("H"), F.lit(""))).cast("double").alias("low"), order.alias("o"))
+        letters = F.aggregate(F.split(F.lower(t), ""), F.lit(0.0), lambda acc, c: acc + F.get(rare, F.call_function("locate", c, F.lit(LOWER))))
+        many = {k: F.length(F.regexp_replace(t, p, "")).cast("double").alias(k) for k, p in (("nl", "[^a-z]+"), ("nu", "[^A-Z]+"), ("nd", "[^0-9]+"), ("ns", "[A-Za-z0-9]+"))}
+        return F.struct(F.length(t).cast("double").alias("n"), size.alias("k"), squares.alias("sq"), (F.regexp_count(half, F.lit("H+")) + F.regexp_count(half, F.lit("L+"))).cast("double").alias("runs"), F.length(F.replace(half, F.lit("H"), F.lit(""))).cast("double").alias("low"), order.alias("o"), letters.alias("rare"), *many.values())
 
     def sums(s: Column) -> Column:
         mean = F.aggregate(s["o"], F.lit(0.0), lambda a, v: a + v) / s["n"]
-        return let(mean, lambda m: F.struct(*[s[c].alias(c) for c in ("n", "k", "sq", "runs", "low")], F.aggregate(s["o"], F.lit(0.0), lambda a, v: a + (v - m) * (v - m)).alias("var"), F.aggregate(F.zip_with(s["o"], F.slice(s["o"], 2, 2**30), lambda a, b: (a - m) * (b - m)), F.lit(0.0), lambda a, v: a + F.coalesce(v, F.lit(0.0))).alias("cov")))
+        names = ("n", "k", "sq", "runs", "low", "rare", "nl", "nu", "nd", "ns")
+        return let(mean, lambda m: F.struct(*[s[c].alias(c) for c in names], F.aggregate(s["o"], F.lit(0.0), lambda a, v: a + (v - m) * (v - m)).alias("var"), F.aggregate(F.zip_with(s["o"], F.slice(s["o"], 2, 2**30), lambda a, b: (a - m) * (b - m)), F.lit(0.0), lambda a, v: a + F.coalesce(v, F.lit(0.0))).alias("cov")))
 
     def verdict(s: Column) -> Column:
         n, k = s["n"], s["k"]
@@ -101,10 +122,10 @@ def battery(token: Column) -> Column:
         mu = 2 * s["low"] * high / n + 1
         sd = F.sqrt(F.greatest((mu - 1) * (mu - 2) / (n - 1), F.lit(1e-9)))
         corr = F.when(s["var"] > 0, s["cov"] / s["var"]).otherwise(F.lit(1.0))
-        p = F.least(tail(evenness), 2 * tail(F.abs(s["runs"] - mu) / sd), 2 * tail(F.abs(corr + 1 / n) * F.sqrt(n)))
-        far = n * (k * PROSE - 1)
-        prose = tail((df + far - chi) / F.sqrt(2 * df + 4 * far))
-        return F.struct(F.least(F.lit(1.0), 3 * p).alias("battery"), prose.alias("prose"))
+        p = F.least(F.lit(1.0), 3 * F.least(tail(evenness), 2 * tail(F.abs(s["runs"] - mu) / sd), 2 * tail(F.abs(corr + 1 / n) * F.sqrt(n))))
+        text = F.greatest(*[s["rare"] + s["nl"] * log10(a) + s["nu"] * log10(b) + s["nd"] * log10(c / len(DIGITS)) + s["ns"] * log10(d / len(SIGNS)) for a, b, c, d in TEXT_MODELS])
+        odds = F.when(k > len(DIGITS), -n * F.log10(k) - text).otherwise(F.lit(0.0))
+        return let(p, lambda p: F.struct(p.alias("battery"), F.when(k > len(DIGITS), odds + F.log10(F.greatest(F.least(F.lit(1.0), p / 0.05), F.lit(1e-29)))).otherwise(F.lit(0.0)).alias("odds")))
 
     return let(let(let(F.struct(F.regexp_replace(token, "=+$", "").alias("t"), name.alias("e")), tests), sums), verdict)
 
@@ -121,15 +142,18 @@ def _place(alphabet: str, c: Column) -> Column:
 
 
 def scanned(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``_id, _t, _cand``: candidates with both figures, their band and bin."""
+    """``_id, _assign, _access, _hex, _cand``: base spans, and candidates with both figures, their band and bin; no texts."""
     t = F.col("_t")
     rows = docs.select(F.col(id_col).alias("_id"), text_of(text_col).alias("_t"))
     band = lambda n: sum(((n >= b).cast("int") for b in BANDS[1:]), F.lit(0))
+    bare = lambda spans: F.transform(spans, lambda c: F.struct(c["s"].alias("s"), c["e"].alias("e")))
 
     def judged(c: Column) -> Column:
-        return let(battery(c["m"]), lambda b: F.struct(c["s"].alias("s"), c["e"].alias("e"), b["battery"].alias("battery"), F.least(F.floor(-F.log10(F.greatest(b["prose"], F.lit(1e-29))) * BIN), F.lit(BINS)).cast("int").alias("bin"), band(c["e"] - c["s"]).alias("band")))
+        return let(battery(c["m"]), lambda b: F.struct(c["s"].alias("s"), c["e"].alias("e"), b["battery"].alias("battery"), F.least(F.greatest(F.floor(b["odds"] * BIN), F.lit(0)), F.lit(BINS)).cast("int").alias("bin"), band(c["e"] - c["s"]).alias("band")))
 
-    return rows.withColumn("_cand", F.when(t.rlike(MAYBE_CANDIDATE), F.transform(spans_of(t, CANDIDATE), judged)))
+    none = F.expr("cast(array() as array<struct<s:int,e:int>>)")
+    base = [F.when(t.rlike(MAYBE[k]), bare(spans_of(t, p, g, n))).otherwise(none).alias(f"_{k}") for k, p, g, n in BASE]
+    return rows.select("_id", *base, F.when(t.rlike(MAYBE_CANDIDATE), F.transform(spans_of(t, CANDIDATE), judged)).alias("_cand"))
 
 
 def cutoffs(histogram: list[tuple[int, int, int]], rate: float = RATE) -> dict[int, int]:
@@ -147,11 +171,9 @@ def cutoffs(histogram: list[tuple[int, int, int]], rate: float = RATE) -> dict[i
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", rate: float = RATE) -> DataFrame:
     """``doc_id, n_assign, n_access, n_hex, n_random, base_sha256, spans``, one row per row of ``docs``."""
-    rows, t = scanned(docs, id_col, text_col), F.col("_t")
+    rows = cut(scanned(docs, id_col, text_col))  # texts are read once
     histogram = rows.where("_cand is not null").select(F.explode("_cand").alias("c")).groupBy("c.band", "c.bin").count().collect()  # fixed number of bins
     accept = cutoffs([tuple(r) for r in histogram], rate)
-    none = F.expr("cast(array() as array<struct<s:int,e:int,m:string>>)")
-    rows = rows.select("_id", "_cand", *[F.when(t.rlike(MAYBE[k]), spans_of(t, p, g, n)).otherwise(none).alias(f"_{k}") for k, p, g, n in BASE])
     passes = lambda c: (c["battery"] >= BATTERY) & (_choose(c["band"].cast("string"), {str(b): c["bin"] >= i for b, i in accept.items()}) if accept else F.lit(False))
     part = lambda col, order: F.transform(col, lambda c: F.struct(c["s"].alias("s"), F.lit(order).alias("o"), c["e"].alias("e")))
     rows = rows.withColumn("_random", F.filter(F.coalesce("_cand", F.expr("cast(array() as array<struct<s:int,e:int,battery:double,bin:int,band:int>>)")), lambda c: F.coalesce(passes(c), F.lit(False))))
