@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from crossfreq.session import cut, shared_folder  # noqa: F401
+
 #: ASCII white space as the contracts define it; Java, Python and RE2 read it alike.
 SPACE = r"[\x20\x09-\x0D]+"
 
 #: Rows up to which a table of ids and short keys may be broadcast (about 20 MB); beyond it the join shuffles.
 BROADCAST_ROWS = 200_000
+#: Bytes of its texts up to which it may.
+BROADCAST_BYTES = 32 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -19,22 +21,15 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Materialise ``df`` in the cluster's shared checkpoint folder and cut its lineage.
-
-    The folder is the one the session names (``spark.checkpoint.dir``); a folder of our own is set only where there is none,
-    as in tests on one machine.
-    """
-    sc = df.sparkSession.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="ckpt-"))
-    return df.checkpoint(eager=True)
-
-
-def small(df: DataFrame, rows: int | None = None) -> DataFrame:
-    """``df`` marked for broadcast if its counted rows fit the bound, else unchanged (the join then shuffles)."""
-    n = df.limit(BROADCAST_ROWS + 1).count() if rows is None else rows
-    return F.broadcast(df) if n <= BROADCAST_ROWS else df
+def small(df: DataFrame, texts: tuple[str, ...] = ()) -> DataFrame:
+    """``df`` marked for broadcast if its rows, and the bytes of its columns ``texts``, fit the bounds, else unchanged (the join then shuffles)."""
+    if df.limit(BROADCAST_ROWS + 1).count() > BROADCAST_ROWS:
+        return df
+    if texts:
+        size = df.agg(*[F.coalesce(F.sum(F.octet_length(c)), F.lit(0)) for c in texts]).first()
+        if sum(size) > BROADCAST_BYTES:
+            return df
+    return F.broadcast(df)
 
 
 def text_of(col: str = "text") -> Column:

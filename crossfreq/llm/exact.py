@@ -1,8 +1,8 @@
 """Exact de-duplication by 128-bit content hash with a byte comparison inside each group.
 
 Everything here is DataFrame expressions. Only (id, digest) pairs are shuffled to form the groups. Texts move only for rows whose
-digest occurs more than once: a hot group is dealt over several tasks by salting its rows and copying its representative's text to
-each salt, so no task holds a whole group.
+digest occurs more than once: a hot group is dealt over several tasks by salting its rows, by their places (so copies of one row part as
+well), and copying its representative's text to each salt, so no task holds a whole group.
 
 Defined results. A null text counts as the empty text. Texts that differ only in runs of ASCII white space are equal. Null ids sort
 after all others, so such a row stays only if its whole group has none; ``kept`` is then true for each of them. A repeated row
@@ -49,7 +49,7 @@ def unequal_members(docs: DataFrame, keyed: DataFrame, groups: DataFrame, id_col
     members = docs.join(small(suspects.dropDuplicates(["_id", "_x"])), same_row).select("_id", "_h", "_keep", "_n", normal_text(F.col("_raw")).alias("_text"))
     first = members.where(F.col("_id").eqNullSafe(F.col("_keep"))).groupBy("_h", "_n").agg(F.min("_text").alias("_first"))
     first = first.select("_h", "_first", F.explode(F.sequence(F.lit(0), salts - 1)).alias("_salt"))
-    dealt = members.withColumn("_salt", F.pmod(F.xxhash64("_id"), salts).cast("int"))
+    dealt = members.withColumn("_salt", F.pmod(F.monotonically_increasing_id(), salts).cast("int"))
     return dealt.join(first, ["_h", "_salt"]).where(F.col("_text") != F.col("_first")).select("_id", "_h", "_text")
 
 
