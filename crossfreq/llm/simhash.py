@@ -1,13 +1,14 @@
 """Near-duplicate detection on 64-bit similarity fingerprints with pivot distance tables.
 
 1. Fingerprint: each bit is set if it is set in more than half the XXH64 hashes of the document's word shingles.
-2. Candidates: equal fingerprints are folded first. The 64 bits are cut into blocks; two fingerprints that differ in at most ``t``
-   bits agree wholly in at least ``blocks - t`` of them, so a row per choice of that many blocks meets every true partner (exact,
-   no missed link). The number of blocks grows with the number of fingerprints so that a choice of blocks stays selective.
-3. Pivot table: for every fingerprint met, the Hamming distances to many fixed reference fingerprints. By the triangle inequality a
-   pair whose largest coordinate difference exceeds ``t`` cannot link and is discarded; the survivors are verified by exact distance.
-4. Inside a bucket a breadth-first walk visits unlinked members only and gives out a spanning forest, never all pairs, so a
-   family of thousands of near copies costs about one pass per representative and as many edges as members.
+2. Pivot table: equal fingerprints are folded; for each the Hamming distances to many fixed reference fingerprints are worked out once and stored.
+   By the triangle inequality a pair whose largest coordinate difference exceeds ``t`` cannot link.
+3. Candidates: the 64 bits are cut into blocks; two fingerprints that differ in at most ``t`` bits agree wholly in at least ``blocks - t`` of them,
+   so a row per choice of that many blocks meets every true partner (exact, no missed link). A bucket with more than ``HOT`` fingerprints (one
+   template, many variants) is split: its members are dealt anew by more blocks and by bands of their first pivot's distance, each to its own band
+   and the next one, so partners in neighbouring bands still meet.
+4. Inside a bucket pairs are discarded by the pivot table and the survivors verified by exact distance. A breadth-first walk, from the fingerprint
+   nearest to the bucket's majority, visits unlinked members only and gives out a spanning forest, never all pairs.
 5. Components of the links; each document gets the smallest id it can reach.
 
 ``drop_near_copies``, a pipeline stage without a contract, has a rule of its own: sets of five-word shingles with Jaccard 0.8 or more link.
@@ -21,13 +22,14 @@ id unless a whole component has none. Repeated rows share their fingerprint. Oth
 
 from __future__ import annotations
 
+from collections import deque
 from collections.abc import Iterator
 from itertools import combinations
 
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -35,6 +37,8 @@ from crossfreq.llm.common import boxed, cut, same_row, small, text_of, without
 from crossfreq.llm.components import components
 
 SHINGLE, SEED, RADIUS, PIVOTS = 4, 42, 4, 24
+#: Fingerprints of a bucket from which it is split, and blocks that its members are then dealt by, beyond the radius.
+HOT, FINE = 4096, 4
 #: The stage: words of a shingle, least Jaccard as a fraction, keys a document, least hashes a key.
 NEAR_WORDS, NEAR_NUM, NEAR_DEN, BANDS, BAND = 5, 4, 5, 28, 6
 
@@ -79,20 +83,32 @@ def block_plan(n: int, radius: int = RADIUS) -> list[int]:
     blocks = radius + 2
     while blocks < radius + 5 and n > 2 ** (64 * (blocks - radius) / blocks):
         blocks += 1
+    return block_masks(blocks, radius)
+
+
+def block_masks(blocks: int, radius: int = RADIUS) -> list[int]:
     cuts = [64 * i // blocks for i in range(blocks + 1)]
     parts = [sum(1 << b for b in range(cuts[i], cuts[i + 1])) for i in range(blocks)]
     return [sum(parts[i] for i in chosen) for chosen in combinations(range(blocks), blocks - radius)]
 
 
+def pivot_table(prints: DataFrame, pivots: int = PIVOTS) -> DataFrame:
+    """``fp, d``: the fingerprints with their distances to the references."""
+    refs = pivot_set(pivots).view(np.int64).tolist()
+    return prints.select("fp", F.array(*[F.bit_count(F.col("fp").bitwiseXOR(F.lit(r))).cast("byte") for r in refs]).alias("d"))
+
+
 def bucket_links(fp: np.ndarray, dist: np.ndarray, radius: int) -> list[tuple[int, int]]:
     """A spanning forest of the links among the fingerprints of one bucket; ``dist`` is their pivot table."""
-    rest, out = np.arange(len(fp)), []
+    bits = np.unpackbits(fp.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
+    middle = np.packbits(bits * 2 > len(fp), bitorder="little").view(np.uint64)[0]
+    rest, out = np.argsort(np.bitwise_count(fp ^ middle), kind="stable"), []
     while len(rest) > 1:
-        queue, rest = [rest[0]], rest[1:]
+        queue, rest = deque([rest[0]]), rest[1:]
         while queue and len(rest):
-            x = queue.pop()
-            close = np.abs(dist[rest] - dist[x]).max(axis=1) <= radius
-            survivors = np.flatnonzero(close)
+            x = queue.popleft()
+            survivors = np.flatnonzero(np.abs(dist[rest, 0] - dist[x, 0]) <= radius)
+            survivors = survivors[np.abs(dist[rest[survivors]] - dist[x]).max(axis=1, initial=0) <= radius]
             hit = survivors[np.bitwise_count(fp[rest[survivors]] ^ fp[x]) <= radius]
             found = rest[hit]
             out += [(int(x), int(y)) for y in found]
@@ -101,35 +117,48 @@ def bucket_links(fp: np.ndarray, dist: np.ndarray, radius: int) -> list[tuple[in
     return out
 
 
+def _keys(masks: list[int]) -> Column:
+    signed = [m - 2**64 if m >= 2**63 else m for m in masks]
+    return F.explode(F.array(*[F.struct(F.lit(i).cast("short").alias("k"), F.col("fp").bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(signed)]))
+
+
+def buckets(table: DataFrame, n: int, radius: int = RADIUS) -> DataFrame:
+    """``k, key, band, fp, d``: rows that put every two fingerprints within ``radius`` bits into one bucket; hot ones are split."""
+    rows = table.select("fp", "d", _keys(block_plan(n, radius)).alias("b")).select("b.k", "b.key", F.lit(-1).cast("byte").alias("band"), "fp", "d")
+    hot = cut(rows.groupBy("k", "key").count().where(F.col("count") > HOT).select("k", "key"))
+    if not hot.limit(1).count():
+        return rows
+    members = cut(rows.join(small(hot), ["k", "key"], "left_semi").select("fp", "d").distinct())
+    band = F.floor(F.col("d")[0] / (radius + 1)).cast("byte")
+    split = members.select("fp", "d", _keys(block_masks(radius + FINE, radius)).alias("b"), F.array(band, (band + 1).cast("byte")).alias("band"))
+    split = split.select((F.col("b.k") + 1000).cast("short").alias("k"), "b.key", F.explode("band").alias("band"), "fp", "d")
+    return rows.join(small(hot), ["k", "key"], "left_anti").select("k", "key", "band", "fp", "d").unionByName(split)
+
+
 def links(prints: DataFrame, n: int, radius: int = RADIUS, pivots: int = PIVOTS) -> DataFrame:
     """Links ``u, v`` among different fingerprints ``fp`` that keep every component together.
 
     ``n``: number of the fingerprints, for the choice of blocks.
     """
-    masks = block_plan(n, radius)
-    refs = pivot_set(pivots)
 
     def forest(it: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        held: pd.DataFrame | None = None
+        held: list[pd.DataFrame] = []  # parts of the bucket that is being read
 
         def solve(pdf: pd.DataFrame) -> pd.DataFrame:
             fp = pdf["fp"].to_numpy(np.int64).view(np.uint64)
-            k, key = pdf["k"].to_numpy(), pdf["key"].to_numpy()
-            first = np.flatnonzero(np.concatenate(([True], (k[1:] != k[:-1]) | (key[1:] != key[:-1]))))
+            dist = np.stack(pdf["d"].to_numpy()).astype(np.int8)
+            first = _starts(pdf)
             size = np.diff(np.concatenate((first, [len(fp)])))
             pairs = first[size == 2]
             u, v = [], []
             if len(pairs):
-                a, b = fp[pairs], fp[pairs + 1]
-                near = np.ones(len(pairs), bool)
-                for r in refs:
-                    near &= np.abs(np.bitwise_count(a ^ r).astype(np.int8) - np.bitwise_count(b ^ r).astype(np.int8)) <= radius
-                near[near] = np.bitwise_count(a[near] ^ b[near]) <= radius
+                near = np.abs(dist[pairs] - dist[pairs + 1]).max(axis=1) <= radius
+                a, b = fp[pairs[near]], fp[pairs[near] + 1]
+                near = np.bitwise_count(a ^ b) <= radius
                 u, v = [a[near]], [b[near]]
             for s, m in zip(first[size > 2].tolist(), size[size > 2].tolist(), strict=True):
                 own = fp[s : s + m]
-                dist = np.bitwise_count(own[:, None] ^ refs[None, :]).astype(np.int8)
-                if found := bucket_links(own, dist, radius):
+                if found := bucket_links(own, dist[s : s + m], radius):
                     x, y = np.array(found).T
                     u.append(own[x])
                     v.append(own[y])
@@ -137,20 +166,36 @@ def links(prints: DataFrame, n: int, radius: int = RADIUS, pivots: int = PIVOTS)
             return pd.DataFrame({"u": cat(u), "v": cat(v)})
 
         for pdf in it:
-            pdf = pdf if held is None else pd.concat([held, pdf], ignore_index=True)
-            last = (pdf["k"] == pdf["k"].iloc[-1]) & (pdf["key"] == pdf["key"].iloc[-1]) if len(pdf) else None
-            if last is None or last.all():
-                held = pdf
+            if not len(pdf):
                 continue
-            held = pdf[last]
-            yield solve(pdf[~last])
-        if held is not None and len(held):
-            yield solve(held)
-
-    signed = [m - 2**64 if m >= 2**63 else m for m in masks]
-    keys = F.array(*[F.struct(F.lit(i).cast("short").alias("k"), F.col("fp").bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(signed)])
-    rows = prints.select("fp", F.explode(keys).alias("b")).select("b.k", "b.key", "fp")
-    return rows.repartition("k", "key").sortWithinPartitions("k", "key", "fp").mapInPandas(forest, "u long, v long").distinct()
+            if held and _key(held[0], 0) != _key(pdf, 0):
+                yield solve(pd.concat(held, ignore_index=True))
+                held = []
+            last = int(_starts(pdf)[-1])
+            if last:
+                yield solve(pd.concat([*held, pdf.iloc[:last]], ignore_index=True))
+                held = []
+            held.append(pdf.iloc[last:])
+        if held:
+            yield solve(pd.concat(held, ignore_index=True))
+
+    rows = buckets(cut(pivot_table(prints, pivots)), n, radius)
+    rows = rows.repartition("k", "key", "band").sortWithinPartitions("k", "key", "band", "fp")
+    return rows.mapInPandas(forest, "u long, v long").distinct()
+
+
+def _key(pdf: pd.DataFrame, at: int) -> tuple:
+    return tuple(pdf[c].iloc[at] for c in ("k", "key", "band"))
+
+
+def _starts(pdf: pd.DataFrame) -> np.ndarray:
+    """Where the buckets of sorted rows begin."""
+    new = np.zeros(len(pdf), bool)
+    new[:1] = True
+    for c in ("k", "key", "band"):
+        x = pdf[c].to_numpy()
+        new[1:] |= x[1:] != x[:-1]
+    return np.flatnonzero(new)
 
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = RADIUS) -> DataFrame:
