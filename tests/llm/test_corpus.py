@@ -68,17 +68,29 @@ def test_warc_one_page_two_payloads(spark):
     assert sorted((r.page_id, r.payload_bytes, r.record_type, r.refers_to) for r in got) == want
 
 
+def test_warc_odd_urls(spark, monkeypatch):
+    """Line breaks, very long URLs and URLs like a file's own record are pages like others; files are cut by records."""
+    monkeypatch.setattr(warc, "FILE_RECORDS", 2)
+    urls = ["http://a\nb", "http://a/" + "x" * 70000, "filedesc://part-0.arc", "a\r\n\r\nb\tc\0", "", None, "http://é/ü?q=1 2"]
+    rows = [(i, u, f"page {i % 5}") for i, u in enumerate(urls)]
+    got = {r.page_id: r for r in warc.round_trip(spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1)).collect()}
+    assert sorted(got) == list(range(len(urls))) and all(r.digest_ok and r.payload_bytes == 6 for r in got.values())
+    assert {i: r.refers_to for i, r in got.items()} == {0: 5, 1: 6, 2: None, 3: None, 4: None, 5: None, 6: None}
+
+
 def test_arc_versions():
     block = warc.http_block(b"<p>x</p>", 9)
     for v in ("1", "2"):
         data = warc.arc_start(v, "f") + warc.arc_record(v, "http://x y/", block) + warc.arc_record(v, "dns:x", b"1.2.3.4\n", mime="text/dns")
         got = list(warc.parse_arc(data))
         assert [b for _, b in got[1:]] == [block, b"1.2.3.4\n"] and got[1][0]["URL"] == "http://x%20y/"
-        assert [warc.warc_type(h["URL"], b) for h, b in got] == ["warcinfo", "response", "resource"]
+        assert [warc.warc_type(b, i == 0) for i, (h, b) in enumerate(got)] == ["warcinfo", "response", "resource"]
     with pytest.raises(ValueError):
         list(warc.parse_arc(warc.arc_start("1", "f") + b"http://x 0.0.0.0 20240101 text/html 99\nshort\n"))
     with pytest.raises(ValueError):
         list(warc.parse_arc(b"filedesc://f 0.0.0.0 20240101 text/plain 4\n9 0 "))
+    with pytest.raises(ValueError):
+        list(warc.parse_arc(warc.arc_record("1", "http://x/", block)))
     zipped = b"".join(gzip.compress(x) for x in (b"a" * 99, b"b"))
     assert list(warc.members(zipped)) == [b"a" * 99, b"b"]
     assert warc.iso_date("199901020304") == "1999-01-02T03:04:00Z"
@@ -113,25 +125,68 @@ def test_secret_base_spans(spark, sf, corpus):
 
 
 def test_secret_odd_texts(spark):
-    texts = ["", "token=token:abcdef", "é𝄞 Token = \"abc.def\" SECRET:'aaaaa", "API_KEY=1234567 apikey:abcdef", "AKIA" + "A" * 15, "AKIA" + "A" * 16 + " AKIAAKIA" + "B1" * 9, "password=ab password=abcdef", "f" * 23, "f" * 24 + "g" + "0" * 30, "token=" + "a1" * 20000]
-    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)] + [(10, None)], "doc_id long, text string").withColumn("_t", F.lit(1))
-    check_secrets(secrets.scan(df).collect(), {**dict(enumerate(texts)), 10: ""})
+    texts = ["", "token=token:abcdef", "é𝄞 Token = \"abc.def\" SECRET:'aaaaa", "API_KEY=1234567 apikey:abcdef", "AKIA" + "A" * 15, "AKIA" + "A" * 16 + " AKIAAKIA" + "B1" * 9, "password=ab password=abcdef", "AKIAAKIA1 AKIA" + "AKIA" * 4, "f" * 23, "f" * 24 + "g" + "0" * 30, "token=" + "a1" * 20000]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)] + [(99, None), (5, texts[5])], "doc_id long, text string").withColumn("_t", F.lit(1))
+    check_secrets(secrets.scan(df).collect(), {**dict(enumerate(texts)), 99: ""})
     assert secrets.scan(df.limit(0)).count() == 0
 
 
-def test_randomness_battery(spark):
-    rng = random.Random(3)
-    b64 = "".join(chr(c) for c in range(128) if chr(c).isalnum()) + "+/"
-    rand = ["".join(rng.choice(b64) for _ in range(44)) for _ in range(40)]
-    prose = ["".join(rng.choice(["the", "tion", "er", "and", "re", "ing", "st", "at"]) for _ in range(14)) for _ in range(200)]
-    same = ["A" * 44, "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrst", "abababababababababababababababab"]
-    df = spark.createDataFrame(list(enumerate(rand + prose + same)), "doc_id long, text string")
+def test_randomness_battery(spark, corpus):
+    """Random strings of each encoding and length are found; prose, names made of words, numbers and patterns are not."""
+    rng, rows = random.Random(3), []
+    alphabets = {k: a for k, _, a in secrets.ENCODINGS}
+    for k in alphabets:
+        for n in (20, 32, 40, 64, 128):
+            rows += [(k, n, "".join(rng.choice(alphabets[k]) for _ in range(n))) for _ in range(40)]
+    words = [w for t in list(corpus.values())[:400] for w in re.findall("[^\\W\\d_]{2,}", t) if w.isascii()]
+    glue = ["", "-", "_", "/"]
+    for n in range(400):
+        parts = [rng.choice(words) for _ in range(12)]
+        text = rng.choice(glue).join(rng.choice([str.lower, str.upper, str.title])(w) for w in parts) if n % 2 else rng.choice(glue).join(parts).lower()
+        rows.append(("prose", 0, text))
+    rows += [("same", 0, t) for t in ("A" * 44, "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrst", "ab" * 16, "0123456789" * 3, "20240101120000202401021200", "0" * 40, "-" * 30, "0123456789abcdef" * 2)]
+    df = spark.createDataFrame([(i, t) for i, (_, _, t) in enumerate(rows)], "doc_id long, text string")
     got = {r.doc_id: r.n_random for r in secrets.scan(df).collect()}
-    assert sum(got[i] for i in range(40)) >= 36
-    assert sum(got[i] for i in range(40, 243)) == 0
+    found = defaultdict(list)
+    for i, (k, n, _) in enumerate(rows):
+        found[k, n].append(got[i] > 0)
+    weak = {k: np.mean(v) for k, v in found.items() if k[0] not in ("prose", "same", "digits") and np.mean(v) < 0.9}
+    assert not weak, weak
+    assert not any(found["prose", 0]) and not any(found["same", 0]) and not any(x for k, v in found.items() if k[0] == "digits" for x in v)
     assert secrets.cutoffs([(0, 0, 99), (0, 100, 1)]) == {0: 100} and secrets.cutoffs([(0, 0, 99)]) == {}
 
 
+def test_random_spans_by_brute_force(spark, sf, corpus):
+    """The added spans recomputed in plain Python: candidates, battery, likelihood ratio and the rule."""
+    import math
+
+    models = [{c: w * f / total for cs, w in zip((secrets.LOWER, secrets.UPPER, secrets.DIGITS, secrets.SIGNS), m, strict=True) for c, f, total in [(c, secrets.SHARES.get(c.lower(), 1) if c.isalpha() else 1, sum(secrets.SHARES.values()) if cs[0].isalpha() else len(cs)) for c in cs]} for m in secrets.TEXT_MODELS]
+    tail = lambda z: 0.0 if z > 20 else 1.0 if z < -20 else 1 / (1 + math.exp(1.5976 * z + 0.07056 * z**3))
+    cands, hist = [], Counter()
+    for i, text in corpus.items():
+        for m in re.finditer("[A-Za-z0-9+/_-]{20,}={0,2}", text):
+            t = m[0].rstrip("=")
+            k, a = next((k, a) for k, p, a in secrets.ENCODINGS if re.search(p, m[0]))
+            n, order, half = len(t), [a.find(c) + 1.0 for c in t], ["L" if a.find(c) < len(a) // 2 else "H" for c in t]
+            chi, df = len(a) * sum(v * v for v in Counter(t).values()) / n - n, len(a) - 1
+            runs, low = 1 + sum(x != y for x, y in zip(half, half[1:])), half.count("L")
+            mu = 2 * low * (n - low) / n + 1
+            sd, mean = math.sqrt(max((mu - 1) * (mu - 2) / (n - 1), 1e-9)), sum(order) / n
+            var, cov = sum((v - mean) ** 2 for v in order), sum((x - mean) * (y - mean) for x, y in zip(order, order[1:]))
+            corr = cov / var if var > 0 else 1.0
+            battery = min(1.0, 3 * min(tail(((max(chi, 1e-9) / df) ** (1 / 3) - (1 - 2 / (9 * df))) / math.sqrt(2 / (9 * df))), 2 * tail(abs(runs - mu) / sd), 2 * tail(abs(corr + 1 / n) * math.sqrt(n))))
+            prose = 0.0 if k == "digits" else max(sum(math.log10(x.get(c, 1)) for c in t) for x in models)
+            odds = 0.0 if k == "digits" else -n * math.log10(len(a)) - prose + math.log10(max(min(1.0, battery / 0.05), 1e-29))
+            band, at = sum(len(m[0]) >= b for b in secrets.BANDS[1:]), min(max(math.floor(odds * secrets.BIN), 0), secrets.BINS)
+            hist[band, at] += 1
+            cands.append((i, m.start(), m.end(), battery, band, at, odds * secrets.BIN))
+    accept = secrets.cutoffs([(b, i, n) for (b, i), n in hist.items()])
+    want = {(i, s, e) for i, s, e, battery, band, at, _ in cands if battery >= secrets.BATTERY and band in accept and at >= accept[band]}
+    got = {(r.doc_id, int(x.split(":")[1]), int(x.split(":")[2])) for r in registry.op2_secret_scan(spark, sf).collect() for x in r.spans.split(",") if x.startswith("random")}
+    edge = {(i, s, e) for i, s, e, b, band, at, x in cands if abs(b - secrets.BATTERY) < 1e-6 or band in accept and abs(x - accept[band]) < 1e-6}
+    assert got ^ want <= edge and len(want) > 10
+
+
 def test_pii(spark, sf, corpus):
     rows = registry.op3_pii_surrogates(spark, sf).collect()
     assert len(rows) == len(corpus)
@@ -146,11 +201,43 @@ def test_pii(spark, sf, corpus):
             assert old[s:e] not in r.text
             if kind == "email":
                 assert old[s:e].lower().split("@")[1] not in r.text
-    for t in corpus.values():
-        for s, e, k in pii.find(t):
-            for u in pii.units(k, t[s:e]):
-                seen[u] = pii.surrogate(registry.DEMO_KEY, *u)
-    assert len(seen) > 20
+    # over the corpus: one surrogate for an entity, different ones for different entities, none of them a real value
+    to, back = {}, {}
+    for r in rows:
+        old, shift = corpus[r.doc_id], 0
+        for s, e, kind in pii.find(old):
+            rest = [x for x in pii.find(r.text) if x[0] == s + shift]
+            new = r.text[s + shift : rest[0][1]] if rest else None
+            if kind in ("email", "ip", "phone", "card", "social", "bank"):
+                assert new is not None and rest[0][2] == kind, (old[s:e], r.text[s + shift : s + shift + 40])
+                (_, a), (_, b) = pii.units(kind, old[s:e])[0], pii.units(kind, new)[0]
+                assert to.setdefault((kind, a), b) == b and back.setdefault((kind, b), a) == a
+                seen[kind, a] = b
+                shift += len(new) - (e - s)
+    assert len(seen) > 20 and not {(k, b) for (k, _), b in seen.items()} & set(seen)
+
+
+def test_pii_names(spark):
+    """One surrogate for a person over forms of address, bare mentions and documents; distinct persons stay distinct."""
+    texts = [
+        "Dr Anna Smith came. Ms Anna Smith left; Smith said so, and so did Anna.",
+        "Prof Anna Weber met Mr O'Brien. O'Brien, SMITH and smith.",
+        "Herr Anna Berg is one, Frau Kim Berg another; Dr Kim Lee a third. Kim Lee!",
+        *[f"Mr {chr(65 + i)}{chr(97 + j)}ri Jones" for i in range(26) for j in range(10)],
+    ]
+    got = {r.doc_id: r.text for r in pii.replace_all(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), b"k").collect()}
+    a = re.fullmatch(r"Dr (\w+) (\w+) came\. Ms (\w+) (\w+) left; (\w+) said so, and so did (\w+)\.", got[0])
+    assert a and a[1] == a[3] == a[6] and a[2] == a[4] == a[5] and not {"Anna", "Smith"} & set(a.groups())
+    b = re.fullmatch(r"Prof (\w+) (\w+) met Mr (\w'\w+)\. (\w'\w+), SMITH and smith\.", got[1])
+    assert b and b[1] == a[1] and b[3] == b[4] != "O'Brien" and b[3][2].isupper()
+    c = re.fullmatch(r"Herr (\w+) (\w+) is one, Frau (\w+) (\w+) another; Dr (\w+) (\w+) a third\. (\w+) (\w+)!", got[2])
+    assert c and c[1] == a[1] and c[2] == c[4] and c[3] == c[5] == c[7] and c[6] == c[8] and c[2] != c[6]
+    first = [re.fullmatch(r"Mr (\w+) (\w+)", got[i]) for i in range(3, len(texts))]
+    assert len({m[1] for m in first}) == 260 and len({m[2] for m in first}) == 1
+    assert pii.one_gender({"f", ""}) == "f" and pii.one_gender({"f", "m"}) == pii.one_gender({""}) == ""
+    real = [("family", v, "", True) for v in ("smith", pii.surrogate(b"k", "family", "smith"))]
+    moved = {r.value: r.attempt for r in pii.settle(spark.createDataFrame(real, "kind string, value string, gender string, told boolean"), b"k").collect()}
+    assert moved["smith"] > 0  # its first surrogate is somebody's name
 
 
 def test_pii_formats_and_collisions(spark, odd):
@@ -171,7 +258,8 @@ def test_pii_formats_and_collisions(spark, odd):
     assert a.replace(" ", "") == b.replace(" ", "") != "DE89370400440532013000" and pii.bank_check("DE", b[4:]) == b[2:4]
     assert "wrong DE88 " in out and out.endswith("2024-2025") and "123-45-6789" not in out and re.search(r"\+33 \d \d\d \d\d \d\d \d\d", out)
     tiny = [("email", f"{a}@x.de") for a in "abcdefghijklmnopqrstuvwxyz"] + [("domain", f"{a}.de") for a in "abcdefghijklmnopqrstuvwxyz"]
-    again = {(r.kind, r.value): r.attempt for r in pii.settle(spark.createDataFrame(tiny, "kind string, value string"), b"k").collect()}
+    units = spark.createDataFrame([(k, v, "", True) for k, v in tiny], "kind string, value string, gender string, told boolean")
+    again = {(r.kind, r.value): r.attempt for r in pii.settle(units, b"k").collect() if r.attempt}
     made = Counter((k, pii.surrogate(b"k", k, v, again.get((k, v), 0))) for k, v in tiny)
     assert again and max(made.values()) == 1
     rows = pii.replace_all(odd, b"k").collect()
@@ -249,6 +337,27 @@ def test_simhash_dense_families(spark):
         assert edges.count() < 15 * len(fps)
 
 
+def test_simhash_hot_template(spark, monkeypatch):
+    """Very many variants of one fingerprint: no bucket holds them all, and every component stays whole."""
+    rng = np.random.default_rng(2)
+    flips = 1 << rng.integers(0, 64, (100_000, 4), dtype=np.uint64).astype(object)
+    fps = np.unique(np.array([int(a ^ b ^ c ^ d) for a, b, c, d in flips.tolist()], np.uint64) ^ np.uint64(0x0123456789ABCDEF))
+    signed = spark.createDataFrame([(int(f),) for f in fps.view(np.int64)], "fp long").repartition(8)
+    rows = simhash.buckets(components.cut(simhash.pivot_table(signed)), len(fps))
+    assert rows.groupBy("k", "key", "band").count().agg(F.max("count")).first()[0] < len(fps) / 10
+    roots = components.components(simhash.links(signed, len(fps)))
+    assert roots.count() == len(fps) and roots.select("root").distinct().count() == 1
+    monkeypatch.setattr(simhash, "HOT", 20)
+    some = rng.choice(fps, 3000, replace=False)
+    want = brute_components(dict(enumerate(some.tolist())))
+    edges = simhash.links(spark.createDataFrame([(int(f),) for f in some.view(np.int64)], "fp long"), len(some))
+    got, at = {r.node: r.root for r in components.components(edges).collect()}, {int(f): i for i, f in enumerate(some.view(np.int64))}
+    groups = defaultdict(set)
+    for f, i in at.items():
+        groups[got.get(f, f)].add(i)
+    assert sorted(map(sorted, groups.values())) == sorted(sorted(i for i in want if want[i] == c) for c in set(want.values()))
+
+
 def test_components(spark):
     rng = random.Random(5)
     edges = [(rng.randrange(200), rng.randrange(200)) for _ in range(150)] + [(1000 + i, 1001 + i) for i in range(60)]
@@ -261,19 +370,54 @@ def test_components(spark):
 
 
 def test_syncmers(spark, sf, corpus):
+    """Every column against brute force: hashes by Spark, anchors, sketches and likeness in plain Python."""
     ids = sorted(corpus, reverse=True)
+    after = dict(zip(ids, ids[1:] + ids[:1], strict=True))
     edited = {}
-    for a, b in zip(ids, ids[1:] + ids[:1], strict=True):
+    for a, b in after.items():
         h = len(corpus[a]) // 2
         edited[a] = corpus[a][: len(corpus[a]) - h] + corpus[b][:h]
+    split = lambda t: re.split(" ", re.sub(r"[ \t-\r]+", " ", t).strip(" "))
+    words = {w for t in [*corpus.values(), *edited.values()] for w in split(t)}
+    by_word = {r.w: r.h for r in spark.createDataFrame([(w,) for w in sorted(words)], "w string").select("w", F.xxhash64("w").alias("h")).collect()}
+    triples = {tuple(by_word[w] for w in ws[i : i + 3]) for t in [*corpus.values(), *edited.values()] for ws in [split(t)] for i in range(max(1, len(ws) - 2))}
+    full = [t for t in triples if len(t) == 3]
+    joint = {(r.a, r.b, r.c): r.h for r in spark.createDataFrame(full, "a long, b long, c long").select("a", "b", "c", F.xxhash64("a", "b", "c").alias("h")).collect()}
+    short = {tuple(r.s): r.h for r in spark.createDataFrame([(list(t),) for t in triples if len(t) < 3], "s array<long>").select("s", F.xxhash64(F.lit(-3), "s").alias("h")).collect()}
+
+    def brute(t):
+        h = [by_word[w] for w in split(t)]
+        if len(h) < 3:
+            return [(short[tuple(h)], 0)], True
+        first = {}
+        for i in range(len(h) - 2):
+            w = tuple(h[i : i + 3])
+            if min(w[0], w[2]) <= w[1]:
+                first.setdefault(joint[w], i)
+        every = sorted(first.items())
+        return every[:64], len(every) <= 64
+
+    def like(x, y):
+        (a, whole_a), (b, whole_b) = x, y
+        ha, hb = {h for h, _ in a}, {h for h, _ in b}
+        seen = sorted(ha | hb)[: None if whole_a and whole_b else 64]
+        j = sum(h in ha and h in hb for h in seen) / len(seen)
+        return 2 * j / (1 + j)
+
+    own, new = {i: brute(t) for i, t in corpus.items()}, {i: brute(t) for i, t in edited.items()}
+    told = lambda sk: "".join(f"{h % 2**64:016X}{i:08X}" for h, i in sk[0])
     rows = registry.op5_closed_syncmers(spark, sf).collect()
-    assert {r.doc_id: (r.n_chars, r.edited_sha256) for r in rows} == {i: (len(t), hashlib.sha256(edited[i].encode()).hexdigest()) for i, t in corpus.items()}
-    by = defaultdict(set)
+    assert len(rows) == len(corpus)
     for r in rows:
-        by[corpus[r.doc_id]].add(r.fingerprint)
-        assert 0 <= r.near_edited <= 1 and 0 <= r.near_next <= 1
-    assert all(len(v) == 1 for v in by.values())
-    apart = [r for r in rows if corpus[r.doc_id] != corpus[ids[(ids.index(r.doc_id) + 1) % len(ids)]] and r.n_chars >= 40]
+        i = r.doc_id
+        assert (r.n_chars, r.edited_sha256) == (len(corpus[i]), hashlib.sha256(edited[i].encode()).hexdigest())
+        assert (r.fingerprint, r.edited_fingerprint) == (told(own[i]), told(new[i]))
+        assert r.near_edited == pytest.approx(like(own[i], new[i])) and r.near_next == pytest.approx(like(own[i], own[after[i]]))
+        places = dict(own[i][0])
+        shifts = Counter(at - places[h] for h, at in new[i][0] if h in places)
+        assert r.shared_edited == sum(shifts.values()) and r.aligned_edited == pytest.approx(max(shifts.values(), default=0) / max(1, sum(shifts.values())))
+        assert r.shift_edited == min((d for d, n in shifts.items() if n == max(shifts.values())), default=None)
+    apart = [r for r in rows if corpus[r.doc_id] != corpus[after[r.doc_id]] and r.n_chars >= 40]
     assert np.mean([r.near_edited > r.near_next + 0.1 for r in apart]) > 0.98
     assert 0.35 < np.mean([r.near_edited for r in apart]) < 0.75
 
@@ -291,21 +435,21 @@ def test_closed_syncmers_by_hand(spark):
     assert best["shift"] == 3
 
 
-def test_syncmers_across_the_short_bound(spark):
-    """A few words more make little difference, whichever side of the bound the two texts lie on."""
+def test_syncmers_of_any_length(spark):
+    """A few signs more make little difference at any length."""
     rng = random.Random(9)
     rows = []
-    for n in (340, 390, 396, 430):
+    for n in (200, 340, *range(350, 451, 4), 2000):
         for _ in range(12):
             t = ""
             while len(t) < n - 8:
                 t += f"w{rng.randrange(10**5)} "
             t = t.ljust(n, "x")
-            rows.append((n, t, t + " three more words"))
+            rows.append((n, t, t + " more wd"))
     df = spark.createDataFrame(rows, "n int, a string, b string")
     df = syncmers.sketch(syncmers.sketch(df, "a", "sa"), "b", "sb")
     got = {r.n: r.l for r in df.groupBy("n").agg(F.avg(syncmers.likeness(F.col("sa"), F.col("sb"))).alias("l")).collect()}
-    assert all(v > 0.85 for v in got.values()), got
+    assert all(v > 0.9 for v in got.values()), got
 
 
 def test_syncmers_odd(spark, odd):
@@ -348,8 +492,12 @@ def test_share_out():
 
 def test_mix(spark, sf, corpus):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
-    rows = mixing.plan_mix(docs, mixing.corpus_tree(), budget=0.9).collect()
+    rows = mixing.plan_mix(docs, mixing.corpus_tree(), budget=0.9, weights=mixing.corpus_weights).collect()
     assert len(rows) == len(corpus)
+    taken = Counter()
+    for r in mixing.mix(docs, budget=0.9).select("doc_id").collect():
+        taken[r.doc_id] += 1
+    assert taken == Counter({r.doc_id: r.copies for r in rows if r.copies})
     leaves = defaultdict(list)
     for r in rows:
         assert r.n_tokens == len(corpus[r.doc_id].encode().split())
@@ -369,10 +517,51 @@ def test_mix(spark, sf, corpus):
     assert abs(sum(r.leaf_budget for r in (g[0] for g in leaves.values())) - 0.9 * sum(r.n_tokens for r in rows)) < len(leaves) + 1
 
 
+def test_registered_mix_has_shortages_at_two_levels(spark, sf):
+    """A language is short inside a domain that isn't (its siblings get the rest), and one whole domain is (the other domains get it)."""
+    rows = registry.op7_mix_sources(spark, sf).collect()
+    have, give = Counter(), {}
+    for r in rows:
+        have[r.domain, r.lang, r.source] += r.n_tokens
+        give[r.domain, r.lang, r.source] = r.leaf_budget
+    total = sum(have.values())
+    up = lambda c, k: {p: sum(n for q, n in c.items() if q[:k] == p) for p in {q[:k] for q in c}}
+    have1, give1, have2, give2 = up(have, 1), up(give, 1), up(have, 2), up(give, 2)
+    full = [d for d in have1 if give1[d] > 2 * have1[d] - 20]
+    assert full == [("reference",)] and give1["reference",] < mixing.DOMAIN_WEIGHTS["reference"] * total
+    assert all(give1[d] > mixing.DOMAIN_WEIGHTS[d[0]] * total for d in have1 if d not in full)
+    short = [p for p in have2 if p[:1] not in full and give2[p] > 2 * have2[p] - 20]
+    assert short and all(give2[p[0], "en"] > 0.4 * give1[p[:1]] for p in short)
+
+
+def test_budgets_as_a_table(spark):
+    """Many leaves: the table gives what the driver gives."""
+    rng = random.Random(4)
+    leaves = {(f"d{a}" if a else None, f"l{b}", f"s{c}"): rng.choice([0, 1, 50, 1000]) * rng.randrange(1, 9) for a in range(4) for b in range(3) for c in range(5)}
+    w = {p: rng.choice([0.0, 0.5, 1.0, 3.0]) for leaf in leaves for p in (leaf[:1], leaf[:2], leaf)}
+    df = spark.createDataFrame([(*k, n) for k, n in leaves.items()], "a string, b string, c string, n long")
+    for weights, part in ((w, 0.6), (None, 0.8), (w, 3.0)):
+        want = mixing.leaf_budgets(leaves, part * sum(leaves.values()), weights, 2.0, 0.7)
+        got = {(r.a, r.b, r.c): r.leaf_budget for r in mixing.budget_table(df, ["a", "b", "c"], part * sum(leaves.values()), weights, 2.0, 0.7).collect()}
+        assert got.keys() == want.keys() and all(abs(got[k] - want[k]) <= 1 for k in want)
+
+
+def test_mix_of_a_hot_leaf(spark, monkeypatch):
+    """One leaf with nearly all rows: its prefix ends in a slice that is cut again and again."""
+    monkeypatch.setattr(mixing, "BITS", 3)
+    monkeypatch.setattr(mixing, "EDGE_ROWS", 2)
+    df = spark.range(3000).selectExpr("id as doc_id", "repeat('w ', cast(id % 7 as int)) as text", "'en' as lang", "'src1' as source")
+    rows = mixing.plan_mix(df, mixing.corpus_tree(), budget=0.37).collect()
+    assert sum(r.n_tokens * r.copies for r in rows) in range(rows[0].leaf_budget - 6, rows[0].leaf_budget + 1)
+    monkeypatch.undo()
+    assert sorted((r.doc_id, r.copies) for r in mixing.plan_mix(df, mixing.corpus_tree(), budget=0.37).collect()) == sorted((r.doc_id, r.copies) for r in rows)
+
+
 def test_mix_odd(spark, odd):
     assert mixing.plan_mix(odd, mixing.corpus_tree()).count() == odd.count()
     assert mixing.mix(odd).columns == odd.columns
-    assert mixing.mix(odd, budget=1.0, epochs=1.0, temperature=1.0).count() == odd.count()
+    assert mixing.mix(odd, budget=1.0, epochs=1.0, weights=None, temperature=1.0).count() == odd.count()
+    assert mixing.mix(odd.limit(0)).count() == 0
     assert mixing.plan_mix(odd.limit(0), mixing.corpus_tree()).count() == 0
 
 
@@ -393,16 +582,16 @@ def check_packed(rows, lengths):
     return bins
 
 
-def brute_best_fit(sizes, lengths, cost):
-    left, bins = sum(sizes), []
+def brute_best_fit(sizes, lengths, policy):
+    """Bins, one piece at a time: (length opened, length at the end)."""
+    bins = []
     for s in sorted(sizes, reverse=True):
         room = [(c - sum(b), i) for i, (c, b) in enumerate(bins) if c - sum(b) >= s]
         if room:
             bins[min(room)[1]][1].append(s)
         else:
-            bins.append((packing.opened(s, left, lengths, cost), [s]))
-        left -= s
-    return sorted(min(c for c in lengths if c >= sum(b)) for _, b in bins)
+            bins.append((policy[[s <= c for c in lengths].index(True)], [s]))
+    return [(c, min(x for x in lengths if x >= sum(b))) for c, b in bins]
 
 
 def test_packing(spark, sf, corpus):
@@ -415,9 +604,14 @@ def test_packing(spark, sf, corpus):
         own = sorted(parts[i], key=lambda r: r.piece)
         assert sum(r.n_tokens for r in own) == len(t.encode().split()) and all(r.n_tokens == 2048 for r in own[:-1])
         assert [r.start for r in own] == [2048 * k for k in range(len(own))]
-    want = brute_best_fit([r.n_tokens for r in rows if r.n_tokens], packing.LENGTHS, packing.sequence_cost)
-    assert len(bins) <= len(want) * 1.02
-    assert sum(g[0].seq_length for g in bins.values()) <= sum(want) * 1.02
+    sizes, cost = [r.n_tokens for r in rows if r.n_tokens], packing.sequence_cost
+    totals = {p: sum(cost(end) for _, end in brute_best_fit(sizes, packing.LENGTHS, p)) for p in packing.policies(packing.LENGTHS)}
+    total = sum(cost(g[0].seq_length) for g in bins.values())
+    assert total == pytest.approx(min(totals.values()), rel=0.01) and total < totals[packing.LENGTHS]  # less than by the smallest that fits
+    plan, n, policy, told = packing.best_plan(Counter(sizes))
+    assert n == len(bins) and told == pytest.approx(total) and policy != packing.LENGTHS  # longer bins are opened
+    entries, n, policy, total = packing.best_plan({300: 7})  # three, three and one piece: the last bin shrinks
+    assert policy[0] == 1024 and n == 3 and {e[-1] for e in entries} == {512, 1024} and total < packing.plan_bins({300: 7})[2]
 
 
 def test_packing_odd(spark, odd):
@@ -426,7 +620,10 @@ def test_packing_odd(spark, odd):
     rng = random.Random(9)
     for _ in range(50):
         counts = Counter(rng.randrange(1, 41) for _ in range(rng.randrange(300)))
-        entries, n = packing.plan_bins(counts, (10, 25, 40))
+        policy = rng.choice(list(packing.policies((10, 25, 40))))
+        entries, n, total = packing.plan_bins(counts, (10, 25, 40), policy)
+        assert total == pytest.approx(sum(packing.sequence_cost(end) for _, end in brute_best_fit(list(counts.elements()), (10, 25, 40), policy)), rel=0.1)
+        assert packing.best_plan(counts, (10, 25, 40))[3] <= total
         fill, seen = defaultdict(int), Counter()
         for size, first, many, start, each, offset, length in sorted(entries, key=lambda e: (-e[0], e[1])):
             assert first == seen[size]
@@ -437,6 +634,8 @@ def test_packing_odd(spark, odd):
                 fill[b] += size
                 assert fill[b] <= length
         assert seen == counts and len(fill) == n
+    many = Counter({7: 90, 30: 11, 55: 20, 90: 3, 130: 9})
+    assert packing.best_plan(many, (8, 16, 32, 64, 100, 140))[3] <= packing.plan_bins(many, (8, 16, 32, 64, 100, 140))[2]
     assert packing.pack(odd.limit(0)).count() == 0
 
 
@@ -566,7 +765,7 @@ def test_pipeline(spark, sf):
                 least[norm(t)] = min(i, least.get(norm(t), i))
             assert ids == set(least.values()) and len(after) == len(ids)
         elif name == "simhash_near_dedup":
-            assert ids == set(brute_components({i: plain_fingerprint(t) for i, t in before}).values())
+            assert ids == set(brute_families(dict(before))[0].values())
         elif name == "mix_sources":
             assert ids <= {i for i, _ in before} and max(Counter(r.doc_id for r in after).values()) <= 2
         else:
