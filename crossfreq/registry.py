@@ -49,13 +49,13 @@ def _run(family: str, text: str, strategy: str, max_len: int | None) -> Query:
     return lambda spark, sf_dir: mine_sql(spark, FAMILIES[family](spark, sf_dir), text, strategy, max_len)
 
 
-for _family, _names, _pairs in RUNS:
+for _family, _names, _pairs, _strategies in RUNS:
     for _w in _names:
         for _a1, _a2 in _pairs:
             _text = workload(_w, _a1, _a2)
             _tag = "" if (_family, _a1) in (("basket", "0.10"), ("census", "0.10"), ("intrusion", "0.60"), ("wide", "0.003")) else f"_{_a1[2:]}"
             _sql = query_sql(_family, _text, None)
-            for _s in STRATEGIES:
+            for _s in _strategies:
                 add(f"{_w}_{_family}{_tag}_{_s}", _run(_family, _text, _s, None), _sql)
 for _key, _family, _w, _a1, _a2, _s in SINGLE_RUNS:
     _text = workload(_w, _a1, _a2)
