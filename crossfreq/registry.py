@@ -477,7 +477,8 @@ def _calls(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.report(spark, out)
 
 
-#: Calls of each strategy (solo, bounded, joint, count) as the published rules give them, and the first earlier strategy that does the same work.
+#: Calls of each strategy (solo, bounded, joint, count) by the published rules, and the first earlier strategy that does the same work (for w1, w5 and
+#: demo as the planner has it: bounds differ between the two bounded plans, and no two calls of demo reach the same columns).
 CALLS = {
     "w1": [(4, 0, 0, 0, ""), (4, 0, 0, 0, "naive"), (1, 3, 0, 0, ""), (1, 3, 0, 0, ""), (0, 0, 1, 0, "")],
     "w2": [(3, 0, 0, 1, ""), (2, 0, 0, 1, ""), (2, 1, 0, 1, ""), (2, 1, 0, 1, "bounded_rowwise"), (2, 1, 0, 1, "bounded_rowwise")],
