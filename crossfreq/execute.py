@@ -10,12 +10,13 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from crossfreq.functions.itemsets import contains_all, escape_col, itemset_text
+from crossfreq.functions.itemsets import contains_all, escape_col
 from crossfreq.functions.levels import reaches
 from crossfreq.operators import algebra, frames
 from crossfreq.operators.kernels import Itemset
 from crossfreq.operators.mining import Prepared, Task, TooManyItemsets, mine_many
 from crossfreq.operators.relational import subset_join
+from crossfreq.operators.sequences import SEQUENCES, PreparedSequences, in_order
 from crossfreq.plans.conditions import Clause, Limits, MineQuery, compile_query, terms
 from crossfreq.plans.grid import ThresholdGrid
 from crossfreq.plans.parser import parse_query
@@ -24,6 +25,8 @@ from crossfreq.session import cut
 from crossfreq.sources.encode import prepare, prepare_tables, release
 
 Known = dict[Itemset, dict[str, int]]
+#: Kinds of pattern that a query can ask for.
+PATTERNS: dict[str, type[Prepared]] = {"itemsets": Prepared, "sequences": PreparedSequences}
 
 
 @dataclass
@@ -136,6 +139,7 @@ def run_tables(data: Prepared, query: MineQuery, strategy: str | None = None, ma
     plan = make_plan(grid, strategy or query.strategy or "joint_first", clauses, query.exact)
     sizes = {d: data.sizes[d] for d in query.datasets}
     known: DataFrame | None = None
+    kind = SEQUENCES if data.ordered else frames.ITEMSETS
     tx, items = data.tx, len(data.vocab) if data.labels is None else None
     met = lambda view, part: view.where(" and ".join(f"coalesce(`{d}`, -1) * {a.denominator} >= {a.numerator} * {sizes[d]}BD" if a else f"`{d}` is not null" for d, a in part)).select("itemset")
     for wave in sorted({c.wave for c in plan.calls}):
@@ -149,12 +153,12 @@ def run_tables(data: Prepared, query: MineQuery, strategy: str | None = None, ma
                 space = space.distinct()
             elif call.bound == ():
                 space = frames.closure(algebra.residual_filter(_all_columns(known, sizes), query.cond, sizes))
-            views.append(frames.mine(tx, dict(call.demands), sizes, space, max_len, items))
+            views.append(frames.mine(tx, dict(call.demands), sizes, space, max_len, items, kind))
         known = cut(algebra.blend(*views))
     wide = _all_columns(known, sizes) if known is not None else tx.sparkSession.createDataFrame([], "itemset array<int>, " + ", ".join(f"`{d}` long" for d in sizes))
     wide = algebra.residual_filter(wide, query.cond, sizes)
     labels = data.labels if data.labels is not None else tx.sparkSession.createDataFrame(pd.DataFrame({"code": range(len(data.vocab)), "item": data.vocab}), "code int, item string")
-    named = wide.select("itemset", F.explode("itemset").alias("code")).join(labels, "code").groupBy("itemset").agg(itemset_text(F.collect_list("item")).alias("_text"))
+    named = wide.select("itemset", F.posexplode("itemset").alias("pos", "code")).join(labels, "code").groupBy("itemset").agg(kind.text(F.collect_list(F.struct("pos", "item"))).alias("_text"))
     wide = wide.join(named, "itemset").select(F.col("_text").alias("itemset"), F.size("itemset").alias("len"), *sizes)
     return cut(algebra.canonical_nulls(wide, clauses, query.exact, sizes))
 
@@ -163,19 +167,20 @@ def _all_columns(view: DataFrame, sizes: dict[str, int]) -> DataFrame:
     return view.select("itemset", *[F.col(d) if d in view.columns else F.lit(None).cast("long").alias(d) for d in sizes])
 
 
-def mine_sql(spark: SparkSession, tx: DataFrame, sql: str, strategy: str | None = None, max_len: int | None = None, kernel: str = "auto", nulls: str = "canonical") -> DataFrame:
+def mine_sql(spark: SparkSession, tx: DataFrame, sql: str, strategy: str | None = None, max_len: int | None = None, kernel: str = "auto", nulls: str = "canonical", patterns: str = "itemsets") -> DataFrame:
     """Answer a query text over transactions ``ds, tid, items``: the engine's front door.
 
+    ``patterns="sequences"``: items keep their order and may repeat, patterns are sequences; the answer has them in the same columns.
     Falls back to tables where the items or the itemsets are too many for the driver. Nothing stays cached.
     """
-    query = parse_query(sql)
+    query, kind = parse_query(sql), PATTERNS[patterns]
     compile_query(query)  # errors before any job
     tx, datasets, least = constrained(tx, query.limits), list(query.datasets), least_level(query)
     max_len = min((m for m in (max_len, query.limits.most) if m is not None), default=None)
     try:
-        data = prepare(tx, least, datasets, kernel=kernel)
+        data = prepare(tx, least, datasets, kernel=kernel, kind=kind)
     except TooManyItemsets:
-        out = run_tables(prepare_tables(tx, least, datasets), query, strategy, max_len)
+        out = run_tables(prepare_tables(tx, least, datasets, kind), query, strategy, max_len)
     else:
         try:
             out = run_query(data, query, strategy, max_len).frame(nulls)
@@ -183,7 +188,7 @@ def mine_sql(spark: SparkSession, tx: DataFrame, sql: str, strategy: str | None
             out = run_tables(data, query, strategy, max_len)
         finally:
             release(data)
-    return finished(out, query.limits)
+    return finished(out, query.limits, kind.ordered)
 
 
 def constrained(tx: DataFrame, limits: Limits) -> DataFrame:
@@ -194,14 +199,14 @@ def constrained(tx: DataFrame, limits: Limits) -> DataFrame:
     if limits.holds:
         tx = tx.withColumn("items", F.when(contains_all(F.col("items"), F.array(*[F.lit(i) for i in limits.holds])), F.col("items")).otherwise(F.array().cast("array<string>")))
     if limits.within is not None:
-        tx = tx.withColumn("items", F.array_intersect("items", F.array(*[F.lit(i) for i in limits.within])))
+        tx = tx.withColumn("items", F.filter("items", lambda x: x.isin(*limits.within)))
     if limits.without:
-        tx = tx.withColumn("items", F.array_except("items", F.array(*[F.lit(i) for i in limits.without])))
+        tx = tx.withColumn("items", F.filter("items", lambda x: ~x.isin(*limits.without)))
     return tx
 
 
-def finished(view: DataFrame, limits: Limits) -> DataFrame:
-    """What only the whole answer can tell: needed items, least length, and maximal sets (no larger set of the answer holds them)."""
+def finished(view: DataFrame, limits: Limits, ordered: bool = False) -> DataFrame:
+    """What only the whole answer can tell: needed items, least length, and maximal patterns (no longer one of the answer holds them)."""
     if not (limits.holds or limits.least > 1 or limits.maximal):
         return view
     view = view.withColumn("items", F.split("itemset", r"(?<!\\)\|"))
@@ -209,5 +214,7 @@ def finished(view: DataFrame, limits: Limits) -> DataFrame:
         view = view.where(contains_all(F.col("items"), F.array(*[escape_col(F.lit(i)) for i in limits.holds])))
     view = view.where(F.col("len") >= limits.least)
     if limits.maximal:
-        view = view.join(subset_join(view, view).select(F.col("small_items").alias("items")).distinct(), "items", "left_anti")
+        over = subset_join(view, view)
+        over = over.where(in_order(F.col("small_items"), F.col("large_items"))) if ordered else over
+        view = view.join(over.select(F.col("small_items").alias("items")).distinct(), "items", "left_anti")
     return view.drop("items")

@@ -78,8 +78,8 @@ def _by_length(candidates: list[Itemset]) -> dict[int, tuple[np.ndarray, np.ndar
     return {k: (np.array(at), np.array(rows, dtype=np.int64)) for k, (at, rows) in out.items()}
 
 
-def scan(tx: DataFrame, wanted: dict[str, list[Itemset]]) -> dict[str, np.ndarray]:
-    """Counts of ``wanted[ds]`` in each dataset of ``tx(ds, items, w)``; one pass for all of them."""
+def scan(tx: DataFrame, wanted: dict[str, list[Itemset]], once=None) -> dict[str, np.ndarray]:
+    """Counts of ``wanted[ds]`` in each dataset of ``tx(ds, items, w)``; one pass for all of them. ``once``: what makes a pass."""
     out = {ds: np.zeros(len(c), np.int64) for ds, c in wanted.items()}
     todo = [(ds, i, c[i : i + PASS]) for ds, c in wanted.items() for i in range(0, len(c), PASS)]
     while todo:
@@ -87,7 +87,7 @@ def scan(tx: DataFrame, wanted: dict[str, list[Itemset]]) -> dict[str, np.ndarra
         while todo and (not now or size + len(todo[0][2]) <= PASS):
             now.append(todo.pop(0))
             size += len(now[-1][2])
-        for place, at, cnt in _scan_once(tx, [(ds, c) for ds, _, c in now]):
+        for place, at, cnt in (once or _scan_once)(tx, [(ds, c) for ds, _, c in now]):
             ds, start, _ = now[place]
             out[ds][start + at] = cnt
     return out

@@ -51,6 +51,9 @@ class Prepared:
     labels: DataFrame | None = None
     log: list[tuple] = field(default_factory=list)
 
+    #: Whether the items of a transaction have an order that counts.
+    ordered = False
+
     @property
     def datasets(self) -> list[str]:
         return list(self.sizes)
@@ -66,6 +69,9 @@ class Prepared:
     def text(self, s: Itemset) -> str:
         return SEPARATOR.join(sorted(escape(self.vocab[i]) for i in s))
 
+    def scanner(self):
+        return KERNELS[self.kernel if self.kernel != "auto" else pick_kernel(sum(self.sizes.values()), len(self.vocab))]
+
     def pairs(self, asks: list[dict[str, Fraction]]) -> list[dict[Itemset, dict[str, int]]] | None:
         """The pairs that meet each of several demands on single-frequent items, by one pass without candidates."""
         live = [a for a in asks if all(self.sizes.get(d) for d in a)]
@@ -101,10 +107,9 @@ class Prepared:
         longer = {ds: x for ds, x in longer.items() if x and self.sizes.get(ds)}
         if not longer:
             return out
-        name = self.kernel if self.kernel != "auto" else pick_kernel(sum(self.sizes.values()), len(self.vocab))
         rows = self.tx.where(F.col("ds").isin(list(longer))) if len(longer) < len(self.sizes) else self.tx
         self.passes += 1
-        got = KERNELS[name](rows, {ds: [c for _, c in x] for ds, x in longer.items()})
+        got = self.scanner()(rows, {ds: [c for _, c in x] for ds, x in longer.items()})
         for ds, x in longer.items():
             for (i, _), n in zip(x, got[ds], strict=True):
                 out[ds][i] = int(n)

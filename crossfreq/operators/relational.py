@@ -127,9 +127,9 @@ def closed(view: DataFrame, count: str) -> DataFrame:
 
 def subset_join(small: DataFrame, large: DataFrame) -> DataFrame:
     """Pairs of itemsets where one holds the other, met on the smaller one's item that fewest of the larger ones have."""
-    spread = large.select(F.col("items").alias("large_items"), F.explode("items").alias("_meet"))
+    spread = large.select(F.col("items").alias("large_items"), F.explode(F.array_distinct("items")).alias("_meet"))
     often = spread.groupBy("_meet").agg(F.count("*").alias("_n"))
-    s = small.select(F.col("items").alias("small_items"), F.explode("items").alias("_meet")).join(often, "_meet")
+    s = small.select(F.col("items").alias("small_items"), F.explode(F.array_distinct("items")).alias("_meet")).join(often, "_meet")
     s = s.groupBy("small_items").agg(F.min_by("_meet", F.struct("_n", "_meet")).alias("_meet"))
     return s.join(spread, "_meet").where((F.size("small_items") < F.size("large_items")) & contains_all(F.col("large_items"), F.col("small_items"))).drop("_meet")
 

@@ -6,6 +6,7 @@ from fractions import Fraction
 
 from crossfreq.plans.conditions import And, AtLeast, Below, Condition, MineQuery, Not, to_dnf
 from crossfreq.plans.parser import parse_query
+from crossfreq.sources.itemize import ORDERED
 
 LINES = """
 l AS (SELECT CASE r_name WHEN 'AMERICA' THEN 'A' WHEN 'ASIA' THEN 'B' WHEN 'EUROPE' THEN 'C' ELSE 'D' END AS ds,
@@ -67,6 +68,12 @@ tx AS (SELECT 'A' AS ds, page_id AS tid FROM pages), items AS (SELECT DISTINCT '
 b AS (SELECT CASE WHEN label < 3 THEN 'A' WHEN label < 6 THEN 'B' WHEN label < 8 THEN 'C' ELSE 'D' END AS ds, vec_id AS tid, embedding FROM embeddings),
 e AS (SELECT ds, tid, i, embedding[i + 1] AS x FROM b, (SELECT unnest(range(64)) AS i)),
 tx AS (SELECT ds, tid FROM b), items AS (SELECT ds, tid, i || CASE WHEN x > 0.1 THEN '+' ELSE '-' END AS item FROM e WHERE x > 0.1 OR x < -0.1)""",
+    "session": """
+b AS (SELECT user_id % 4 AS r, user_id || '-' || CAST(floor((day(ts) - 1) / 3) AS INTEGER) AS tid, (event_id * 7919 + user_id * 104729) % 100 AS h, * FROM events),
+items AS (SELECT substr('ABCD', CAST(r AS INTEGER) + 1, 1) AS ds, tid, row_number() OVER (PARTITION BY tid ORDER BY ts, event_id) AS p,
+  CASE WHEN r < 2 AND event_type = 'view' AND h < 70 THEN 'click' WHEN r >= 2 AND event_type = 'click' AND h < 70 THEN 'view' WHEN r = 3 AND event_type = 'signup' AND h < 90 THEN 'error'
+  WHEN event_type = 'purchase' AND h % 50 < 42 THEN 'buy' || r ELSE event_type END AS item FROM b),
+tx AS (SELECT DISTINCT ds, tid FROM items)""",
     "userday": """
 b AS (SELECT user_id || '-' || CAST(ts AS DATE) AS tid, unnest(['h=' || hour(ts), 'kb=' || CAST(floor(CAST(json_extract(props, '$.k') AS INTEGER) / 25) AS INTEGER)]) AS item FROM events),
 tx AS (SELECT DISTINCT 'A' AS ds, tid FROM b), items AS (SELECT DISTINCT 'A' AS ds, tid, item FROM b)""",
@@ -117,6 +124,22 @@ c AS MATERIALIZED (SELECT * FROM ({" UNION ALL ".join(lengths)}) CROSS JOIN z)
 """
 
 
+def sequence_counts_sql(family: str, least: str | Fraction, datasets: str = "ABCD") -> str:
+    """``WITH ... c``: every sequence whose leading parts all reach ``least`` somewhere, grown item by item at the earliest place it can go on."""
+    num, den = ratio(least)
+    sums = ", ".join(f"count(*) FILTER (WHERE ds = '{d}') AS {d}" for d in datasets)
+    sizes = ", ".join(f"max(n) FILTER (WHERE ds = '{d}') AS n{d}" for d in datasets)
+    return f"""WITH RECURSIVE {FAMILY_SQL[family].strip()},
+n AS (SELECT ds, count(*) AS n FROM tx GROUP BY ds), z AS (SELECT {sizes} FROM n),
+t AS MATERIALIZED (SELECT ds, tid, p, item, n FROM items JOIN n USING (ds)),
+g AS (SELECT ds, tid, item AS itemset, min(p) AS p, 1 AS len FROM t GROUP BY ds, tid, item
+ UNION ALL SELECT ds, tid, itemset, p, len FROM (SELECT *, max(CASE WHEN cnt * {den} >= {num} * n THEN 1 ELSE 0 END) OVER (PARTITION BY itemset) AS ok
+  FROM (SELECT *, count(*) OVER (PARTITION BY itemset, ds) AS cnt
+   FROM (SELECT g.ds, g.tid, g.itemset || '|' || t.item AS itemset, min(t.p) AS p, g.len + 1 AS len, t.n FROM g JOIN t ON t.ds = g.ds AND t.tid = g.tid AND t.p > g.p GROUP BY ALL))) WHERE ok = 1),
+c AS MATERIALIZED (SELECT * FROM (SELECT itemset, len, {sums} FROM g GROUP BY itemset, len) CROSS JOIN z)
+"""
+
+
 def condition_sql(c: Condition) -> str:
     match c:
         case AtLeast(ds, a):
@@ -138,4 +161,5 @@ def query_sql(family: str, query: MineQuery | str, max_len: int | None) -> str:
     for d in q.datasets:
         met = [" AND ".join([reach(e, a) for e, a in c.pos.items()] + [f"NOT {reach(e, a)}" for e, a in c.neg.items()]) for c in clauses if d in c.pos]
         shown.append(d if d in q.exact else f"CASE WHEN {' OR '.join(f'({m})' for m in met)} THEN {d} END AS {d}" if met else f"CAST(NULL AS BIGINT) AS {d}")
-    return counts_sql(family, max_len, least_level(q), "".join(q.datasets)) + f"SELECT itemset, len, {', '.join(shown)} FROM c WHERE {condition_sql(q.cond)}"
+    grown = sequence_counts_sql(family, least_level(q), "".join(q.datasets)) if family in ORDERED else counts_sql(family, max_len, least_level(q), "".join(q.datasets))
+    return grown + f"SELECT itemset, len, {', '.join(shown)} FROM c WHERE {condition_sql(q.cond)}"

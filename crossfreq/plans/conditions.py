@@ -4,9 +4,12 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 from fractions import Fraction
-from itertools import product
+from itertools import islice, product
 
-MAX_CLAUSES = 4096
+import numpy as np
+
+#: Clauses left after those that imply another are gone; and how many are written out before these are looked for.
+MAX_CLAUSES, DISTRIBUTED = 4096, 256
 
 
 @dataclass(frozen=True)
@@ -73,9 +76,6 @@ class Clause:
         """``reach(ds, level)``: whether the support in ``ds`` reaches ``level``."""
         return all(reach(d, a) for d, a in self.pos.items()) and not any(reach(d, a) for d, a in self.neg.items())
 
-    def implies(self, other: Clause) -> bool:
-        return all(d in self.pos and self.pos[d] >= a for d, a in other.pos.items()) and all(d in self.neg and self.neg[d] <= a for d, a in other.neg.items())
-
 
 class InadmissibleQuery(ValueError):
     """A clause without a positive term: its answer could be nearly every itemset there is."""
@@ -103,15 +103,31 @@ def to_dnf(cond: Condition) -> list[Clause]:
         inner = [spread(p, flip) for p in c.parts]
         if isinstance(c, Or) != flip:
             return [x for alternatives in inner for x in alternatives]
-        size = 1
+        out: list[tuple] = [()]
         for alternatives in inner:
-            size *= len(alternatives)
-        if size > MAX_CLAUSES:
-            raise ValueError(f"the condition has more than {MAX_CLAUSES} clauses")
-        return [sum(choice, ()) for choice in product(*inner)]
+            pairs, out = product(out, alternatives), []
+            while part := [x + y for x, y in islice(pairs, 16 * MAX_CLAUSES)]:
+                out += part
+                if len(out) > DISTRIBUTED:
+                    out = [_leaves(c) for c in _weakest(out)]
+                if len(out) > 4 * MAX_CLAUSES:
+                    break
+            if len(out) > MAX_CLAUSES:
+                raise ValueError(f"the condition has more than {MAX_CLAUSES} clauses, none of which implies another")
+        return out
+
+    return _weakest(spread(cond, False))
+
+
+def _leaves(c: Clause) -> tuple:
+    return (*((d, a, True) for d, a in c.pos.items()), *((d, a, False) for d, a in c.neg.items()))
+
 
+def _weakest(conjunctions: list[tuple]) -> list[Clause]:
+    """The conjunctions as clauses, without those that contradict themselves or imply another."""
     out: list[Clause] = []
-    for leaves in spread(cond, False):
+    seen = set()
+    for leaves in conjunctions:
         pos: dict[str, Fraction] = {}
         neg: dict[str, Fraction] = {}
         for ds, a, up in leaves:
@@ -119,13 +135,21 @@ def to_dnf(cond: Condition) -> list[Clause]:
                 pos[ds] = max(a, pos.get(ds, a))
             else:
                 neg[ds] = min(a, neg.get(ds, a))
-        if not any(d in neg and a >= neg[d] for d, a in pos.items()) and all(a > 0 for a in neg.values()):
+        same = (frozenset(pos.items()), frozenset(neg.items()))
+        if same not in seen and not any(d in neg and a >= neg[d] for d, a in pos.items()) and all(a > 0 for a in neg.values()):
             out.append(Clause(pos, neg))
-    kept: list[Clause] = []
-    for i, c in enumerate(out):
-        if not any(c.implies(o) and not (o.implies(c) and i < j) for j, o in enumerate(out) if i != j):
-            kept.append(c)
-    return kept
+            seen.add(same)
+    names = sorted({d for c in out for d in (*c.pos, *c.neg)})
+    levels = sorted({a for c in out for a in (*c.pos.values(), *c.neg.values())})
+    up, down = {a: i + 1 for i, a in enumerate(levels)}, {a: len(levels) - i for i, a in enumerate(levels)}
+    # a place for each term, a higher number for a stronger one: a clause implies those that are nowhere higher
+    asks = np.array([[up[c.pos[d]] if d in c.pos else 0 for d in names] + [down[c.neg[d]] if d in c.neg else 0 for d in names] for c in out], np.int32).reshape(len(out), 2 * len(names))
+    kept, weak = [], np.empty_like(asks)
+    for i in np.argsort(asks.sum(axis=1), kind="stable").tolist():
+        if not (weak[: len(kept)] <= asks[i]).all(axis=1).any():
+            weak[len(kept)] = asks[i]
+            kept.append(i)
+    return [out[i] for i in sorted(kept)]
 
 
 def check_admissible(clauses: list[Clause]) -> None:

@@ -11,7 +11,7 @@ from pyspark.sql.window import Window
 
 from crossfreq import metrics
 from crossfreq.baselines import two_way
-from crossfreq.execute import least_level, mine_sql, run_query, run_tables
+from crossfreq.execute import PATTERNS, least_level, mine_sql, run_query, run_tables
 from crossfreq.explain import explain
 from crossfreq.functions import udfs
 from crossfreq.functions.itemsets import all_subsets, itemset_text
@@ -24,7 +24,7 @@ from crossfreq.plans.parser import parse_query
 from crossfreq.plans.strategies import STRATEGIES, equivalents
 from crossfreq.session import cut
 from crossfreq.sources import encode
-from crossfreq.sources.itemize import FAMILIES, basket, regional_lines
+from crossfreq.sources.itemize import FAMILIES, ORDERED, basket, regional_lines
 from crossfreq.sources.tables import TABLES, from_rows, table
 from crossfreq.streaming import windows
 from crossfreq.workloads import RUNS, SINGLE_RUNS, workload
@@ -46,14 +46,15 @@ def add(key: str, fn: Query, sql: str | None = None) -> None:
 
 
 def _run(family: str, text: str, strategy: str, max_len: int | None) -> Query:
-    return lambda spark, sf_dir: mine_sql(spark, FAMILIES[family](spark, sf_dir), text, strategy, max_len)
+    patterns = "sequences" if family in ORDERED else "itemsets"
+    return lambda spark, sf_dir: mine_sql(spark, FAMILIES[family](spark, sf_dir), text, strategy, max_len, patterns=patterns)
 
 
 for _family, _names, _pairs, _strategies in RUNS:
     for _w in _names:
         for _a1, _a2 in _pairs:
             _text = workload(_w, _a1, _a2)
-            _tag = "" if (_family, _a1) in (("basket", "0.10"), ("census", "0.10"), ("intrusion", "0.60"), ("wide", "0.003")) else f"_{_a1[2:]}"
+            _tag = "" if (_family, _a1) in (("basket", "0.10"), ("census", "0.10"), ("intrusion", "0.60"), ("wide", "0.003"), ("session", "0.20")) else f"_{_a1[2:]}"
             _sql = query_sql(_family, _text, None)
             for _s in _strategies:
                 add(f"{_w}_{_family}{_tag}_{_s}", _run(_family, _text, _s, None), _sql)
@@ -75,6 +76,17 @@ for _key, (_more, _pick) in LIMITS.items():
     _text = workload("w4", "0.10", "0.05")
     add(f"limit_{_key}", _run("basket", f"{_text} {_more}", "bounded_rowwise", None), f"WITH a AS (SELECT *, string_split(itemset, '|') AS items FROM ({query_sql('basket', _text, None)})) SELECT itemset, len, A, B, C, D FROM a WHERE {_pick}")
 
+_text = workload("w4", "0.20", "0.10")
+add("limit_sequences", _run("session", f"{_text} HAVING holds(F.I, 'click') AND without(F.I, 'error') AND length(F.I) >= 2", "joint_first", None), f"WITH a AS (SELECT *, string_split(itemset, '|') AS items FROM ({query_sql('session', _text, None)})) SELECT itemset, len, A, B, C, D FROM a WHERE list_contains(items, 'click') AND NOT list_contains(items, 'error') AND len >= 2")
+
+
+def _sequence_tables(spark: SparkSession, sf_dir: str) -> DataFrame:
+    q = parse_query(workload("w2", "0.20", "0.10"))
+    return run_tables(encode.prepare_tables(FAMILIES["session"](spark, sf_dir), least_level(q), list("ABCD"), PATTERNS["sequences"]), q, "bounded_rowwise")
+
+
+add("tables_sequences", _sequence_tables, query_sql("session", workload("w2", "0.20", "0.10"), None))
+
 # ---- the calls one by one, on baskets -----------------------------------------------------------------------------
 
 HIGH, LOW, DEEP = level("0.10"), level("0.05"), None

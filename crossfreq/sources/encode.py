@@ -20,9 +20,9 @@ from crossfreq.session import cut
 MAX_ITEMS = 2_000_000
 
 
-def item_counts(tx: DataFrame) -> DataFrame:
-    """``ds, item, cnt``; the row with a null item has the dataset's number of transactions. One pass, pre-aggregated."""
-    return tx.select("ds", F.explode(F.concat("items", F.array(F.lit(None).cast("string")))).alias("item")).groupBy("ds", "item").agg(F.count("*").alias("cnt"))
+def item_counts(tx: DataFrame, ordered: bool = False) -> DataFrame:
+    """``ds, item, cnt``; the row with a null item has the dataset's number of transactions. One pass, pre-aggregated. ``ordered``: items may repeat."""
+    return tx.select("ds", F.explode(F.concat(F.array_distinct("items") if ordered else F.col("items"), F.array(F.lit(None).cast("string")))).alias("item")).groupBy("ds", "item").agg(F.count("*").alias("cnt"))
 
 
 def vocabulary(tx: DataFrame) -> DataFrame:
@@ -54,8 +54,8 @@ def compact(tx: DataFrame) -> DataFrame:
     return tx.groupBy("ds", "items").agg(F.sum("w").alias("w"))
 
 
-def encode(tx: DataFrame, labels: list[str]) -> DataFrame:
-    """``ds, items array<int>, w``: labels to their places in ``labels``; others are trimmed, rows left empty dropped."""
+def encode(tx: DataFrame, labels: list[str], ordered: bool = False) -> DataFrame:
+    """``ds, items array<int>, w``: labels to their places in ``labels``; others are trimmed, rows left empty dropped. Codes are sorted unless ``ordered``."""
     known = tx.sparkSession.sparkContext.broadcast(labels)  # at most MAX_ITEMS
 
     def batches(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -67,7 +67,7 @@ def encode(tx: DataFrame, labels: list[str]) -> DataFrame:
             codes, row = own[words.indices.to_numpy(zero_copy_only=False)] if len(own) else np.empty(0, np.int64), pc.list_parent_indices(lists).to_numpy(zero_copy_only=False)
             hit = codes >= 0
             codes, row = codes[hit], row[hit]
-            order = np.lexsort((codes, row))
+            order = np.arange(len(codes)) if ordered else np.lexsort((codes, row))
             rows, counts = np.unique(row, return_counts=True)
             ends = pa.array(np.concatenate(([0], np.cumsum(counts))).astype(np.int32))
             items = pa.ListArray.from_arrays(ends, pa.array(codes[order].astype(np.int32)))
@@ -89,7 +89,7 @@ def dataset_sizes(counts: DataFrame, datasets: list[str] | None) -> dict[str, in
     return {d: sizes.get(d, 0) for d in (datasets or sorted(sizes))}
 
 
-def prepare(tx: DataFrame, least: Fraction, datasets: list[str] | None = None, squeeze: bool = False, kernel: str = "auto") -> Prepared:
+def prepare(tx: DataFrame, least: Fraction, datasets: list[str] | None = None, squeeze: bool = False, kernel: str = "auto", kind: type[Prepared] = Prepared) -> Prepared:
     """Encode transactions for queries whose levels above 0 are at least ``least``.
 
     An item that stays below that in every dataset can't be in any answer. The source is read twice, for the vocabulary and for the codes, and
@@ -98,7 +98,7 @@ def prepare(tx: DataFrame, least: Fraction, datasets: list[str] | None = None, s
     if datasets:
         tx = tx.where(F.col("ds").isin(datasets))
     tx = tx.select("ds", "items")
-    counts = item_counts(tx).persist(StorageLevel.MEMORY_AND_DISK)
+    counts = item_counts(tx, kind.ordered).persist(StorageLevel.MEMORY_AND_DISK)
     try:
         sizes = dataset_sizes(counts, datasets)
         kept = frequent_items(counts, sizes, least)
@@ -115,25 +115,26 @@ def prepare(tx: DataFrame, least: Fraction, datasets: list[str] | None = None, s
     single: dict[str, dict[int, int]] = {d: {} for d in sizes}
     for r in rows:
         single[r["ds"]][code[r["item"]]] = int(r["cnt"])
-    coded = encode(tx, labels)
+    coded = encode(tx, labels, kind.ordered)
     coded = (compact(coded) if squeeze else coded).persist(StorageLevel.MEMORY_AND_DISK)
-    return Prepared(coded, sizes, labels, single, kernel)
+    return kind(coded, sizes, labels, single, kernel)
 
 
-def prepare_tables(tx: DataFrame, least: Fraction, datasets: list[str] | None = None) -> Prepared:
+def prepare_tables(tx: DataFrame, least: Fraction, datasets: list[str] | None = None, kind: type[Prepared] = Prepared) -> Prepared:
     """As ``prepare`` for any number of items: codes by a join with a vocabulary table, for the calls of ``operators.frames`` only.
 
     Needs ``tid``, unique in its dataset. Adaptive execution splits the join on hot items; rows are put together again by transaction.
     """
     if datasets:
         tx = tx.where(F.col("ds").isin(datasets))
-    counts = cut(item_counts(tx))
+    counts = cut(item_counts(tx, kind.ordered))
     sizes = dataset_sizes(counts, datasets)
     kept = frequent_items(counts, sizes, least)
     labels = cut(numbered(counts.where("item is not null").join(kept, "item", "left_semi").groupBy("item").agg(F.sum("cnt").alias("cnt")), F.desc("cnt"), F.col("item")).select("code", "item"))
-    rows = tx.select("ds", "tid", F.explode("items").alias("item")).join(labels, "item")
-    coded = rows.groupBy("ds", "tid").agg(F.array_sort(F.collect_list("code")).alias("items")).select("ds", "items", F.lit(1).cast("long").alias("w"))
-    return Prepared(cut(coded), sizes, [], {}, labels=labels)
+    rows = tx.select("ds", "tid", F.posexplode("items").alias("pos", "item")).join(labels, "item")
+    codes = F.transform(F.array_sort(F.collect_list(F.struct("pos", "code"))), lambda x: x["code"]) if kind.ordered else F.array_sort(F.collect_list("code"))
+    coded = rows.groupBy("ds", "tid").agg(codes.alias("items")).select("ds", "items", F.lit(1).cast("long").alias("w"))
+    return kind(cut(coded), sizes, [], {}, labels=labels)
 
 
 def release(data: Prepared) -> None:

@@ -173,4 +173,21 @@ def userday(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.groupBy("user_id", "day").agg(own.alias("items")).select(F.lit("A").alias("ds"), F.concat_ws("-", F.col("user_id").cast("string"), F.col("day").cast("string")).alias("tid"), "items")
 
 
-FAMILIES = {"basket": basket, "wide": wide, "plain_basket": plain_basket, "census": census, "intrusion": intrusion, "doc": doc, "quality": quality, "conv": conv, "page": page, "vector": vector, "userday": userday}
+def session(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What a user did in three days, in order: sequences of event types, repeats included; users are dealt to four datasets."""
+    e = table(spark, sf_dir, "events")
+    r, kind = F.col("user_id") % 4, F.col("event_type")
+    h = (F.col("event_id") * 7919 + F.col("user_id") * 104729) % 100
+    item = (
+        F.when((r < 2) & (kind == "view") & (h < 70), "click").when((r >= 2) & (kind == "click") & (h < 70), "view")
+        .when((r == 3) & (kind == "signup") & (h < 90), "error").when((kind == "purchase") & (h % 50 < 42), F.concat(F.lit("buy"), r.cast("string"))).otherwise(kind)
+    )
+    rows = e.select("user_id", "ts", "event_id", F.floor((F.dayofmonth("ts") - 1) / 3).cast("string").alias("span"), item.alias("item"), r.alias("r"))
+    ordered = F.transform(F.array_sort(F.collect_list(F.struct("ts", "event_id", "item"))), lambda x: x["item"])
+    out = rows.groupBy("user_id", "r", "span").agg(ordered.alias("items"))
+    return out.select(F.element_at(F.array(*[F.lit(d) for d in "ABCD"]), (F.col("r") + 1).cast("int")).alias("ds"), F.concat_ws("-", F.col("user_id").cast("string"), "span").alias("tid"), "items")
+
+
+#: Families whose transactions are ordered: their patterns are sequences.
+ORDERED = {"session"}
+FAMILIES = {"basket": basket, "wide": wide, "plain_basket": plain_basket, "census": census, "intrusion": intrusion, "doc": doc, "quality": quality, "conv": conv, "page": page, "vector": vector, "userday": userday, "session": session}

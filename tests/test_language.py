@@ -48,6 +48,9 @@ def test_dnf_and_admissibility():
     wide = And(tuple(Or((AtLeast(f"D{i}", HI), AtLeast(f"E{i}", HI))) for i in range(13)))
     with pytest.raises(ValueError):
         to_dnf(wide)
+    levels = [Fr(i, 40) for i in range(1, 14)]
+    told = And(tuple(Or((AtLeast("A", a), AtLeast("B", a))) for a in levels))  # 8192 conjunctions, two of which imply no other
+    assert sorted(map(str, to_dnf(told))) == sorted(map(str, [Clause({"A": levels[-1]}), Clause({"B": levels[-1]})]))
 
 
 def test_rewrites():
