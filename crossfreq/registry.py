@@ -303,7 +303,7 @@ for _key, _op, _word, _col in (("set_union", "union", "UNION ALL", "itemset"), (
 
 
 def _tx_sql(family: str) -> str:
-    return f"WITH {FAMILY_SQL[family].strip()} SELECT tx.ds, CAST(tx.tid AS VARCHAR) AS tid, coalesce(string_agg(item, '|' ORDER BY item), '') AS items FROM tx LEFT JOIN items USING (ds, tid) GROUP BY tx.ds, tx.tid"
+    return f"WITH {FAMILY_SQL[family].strip()} SELECT tx.ds, CAST(tx.tid AS VARCHAR) AS tid, coalesce(string_agg(item, '|' ORDER BY {'p' if family in ORDERED else 'item'}), '') AS items FROM tx LEFT JOIN items USING (ds, tid) GROUP BY tx.ds, tx.tid"
 
 
 for _family in FAMILIES:
