@@ -250,3 +250,32 @@ def test_nothing_stays_cached_and_limits(spark, monkeypatch):
     monkeypatch.setattr(encode, "MAX_ITEMS", 2)  # beyond it the vocabulary is a table
     assert {r.itemset: (r.A, r.B) for r in mine_sql(spark, tx, text).collect()} == every
     assert len(spark.sparkContext._jsc.getPersistentRDDs()) == before
+
+
+def test_passes_read_few_packed_parts(spark):
+    """The encoded rows have as many parts as the cores or the rows ask for, not as the shuffles have; passes read bit rows, a memo saves them."""
+    from itertools import combinations
+    from random import Random
+
+    from crossfreq.functions.levels import level
+    from crossfreq.sources import encode
+    from crossfreq.sources.tables import from_rows
+
+    rng = Random(5)
+    rows = {d: [rng.sample("abcdefgh", rng.randrange(0, 7)) for _ in range(300)] for d in "AB"}
+    was = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "64")
+    try:
+        tx = from_rows(spark, rows).repartition(64, "tid")
+        for squeeze in (False, True):  # squeezed rows have weights
+            data = encode.prepare(tx, level("0.01"), list("AB"), squeeze=squeeze)
+            data.memo = {}
+            sets = [c for k in (1, 2, 3) for c in combinations(range(len(data.vocab)), k)]
+            want = {d: [sum({data.vocab[i] for i in s} <= set(t) for t in rows[d]) for s in sets] for d in "AB"}
+            assert data.count({d: sets for d in "AB"}) == want
+            assert data.bits is not None and data.tx.rdd.getNumPartitions() <= spark.sparkContext.defaultParallelism
+            encode.release(data)
+            data.tx = data.bits = None
+            assert data.count({"A": sets[::-1]}) == {"A": want["A"][::-1]} and data.passes == 2  # from the memo
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", was)
