@@ -12,9 +12,18 @@
 5. Components of the links; each document gets the smallest id it can reach.
 
 ``drop_near_copies``, a pipeline stage without a contract, has a rule of its own: sets of five-word shingles with Jaccard 0.8 or more link.
-``BANDS`` keys of ``BAND`` least hashes each put documents in buckets; documents that share buckets, directly or through others, form a
-family, and inside a family the same walk links by exact Jaccard (of 64-bit shingle hashes). A pair at 0.8 shares no bucket with chance
-0.0002, less above.
+Such sets differ in about 0.15 of their fingerprint's bits, too many for choices of blocks, so the steps above are taken with several fingerprints:
+
+1. Each set has a row of independent 64-bit fingerprints (``wide_print``), as many as leave a pair at 0.8 unmet with chance ``NEAR_MISS`` or less.
+2. Each fingerprint's distances to the references are worked out once and go with it.
+3. Two sets meet where some fingerprint agrees in a whole block, long enough for the number of sets. A task deals one fingerprint of all sets; of
+   more than ``GROUP`` sets, those of one block whose first bits are equal.
+4. Inside a bucket pairs are discarded by pivot distances, survivors verified by exact distance in this fingerprint (``NEAR_RADIUS``) and over the
+   first ``CHECKED`` ones (``NEAR_WIDE``). Only a spanning forest is given out; buckets beyond ``HOT`` are walked.
+5. Components of the links are families; inside a family a walk links by exact Jaccard (of 64-bit shingle hashes).
+
+``NEAR_RATE`` is the largest share of differing bits that any pair at 0.8 expects, that of four shingles against five; next come 0.161 and less. A
+pair that expects 0.161 is missed with chance below 0.000001.
 
 Defined results. Null and white-space texts have fingerprint zero and link like any other. Null ids never become a component's
 id unless a whole component has none. Repeated rows share their fingerprint. Other columns are ignored. Empty tables give empty results.
@@ -23,15 +32,15 @@ id unless a whole component has none. Repeated rows share their fingerprint. Oth
 from __future__ import annotations
 
 from collections import deque
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from itertools import combinations
+from math import ceil, comb, log, log2
 
 import numpy as np
 import pandas as pd
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from crossfreq.llm.common import boxed, cut, same_row, small, text_of, without
 from crossfreq.llm.components import components
@@ -39,8 +48,12 @@ from crossfreq.llm.components import components
 SHINGLE, SEED, RADIUS, PIVOTS = 4, 42, 4, 24
 #: Fingerprints of a bucket from which it is split, and blocks that its members are then dealt by, beyond the radius.
 HOT, FINE = 4096, 4
-#: The stage: words of a shingle, least Jaccard as a fraction, keys a document, least hashes a key.
-NEAR_WORDS, NEAR_NUM, NEAR_DEN, BANDS, BAND = 5, 4, 5, 28, 6
+#: The stage: words of a shingle, least Jaccard as a fraction.
+NEAR_WORDS, NEAR_NUM, NEAR_DEN = 5, 4, 5
+#: Its fingerprints: bits that may differ in the one that meets and in the first CHECKED, share of bits that differ at worst, chance of a miss.
+NEAR_RADIUS, NEAR_WIDE, CHECKED, NEAR_RATE, NEAR_MISS = 13, 75, 4, 3 / 16, 1e-4
+#: References of the stage, sets that one task deals by all blocks, and mean size of a bucket from which blocks grow (``HOT`` beyond ``GROUP``).
+NEAR_PIVOTS, GROUP, FULL = 8, 1 << 20, 512
 
 
 def fingerprint_of(text: str | None, words: int = SHINGLE, seed: int = SEED) -> int:
@@ -98,8 +111,8 @@ def pivot_table(prints: DataFrame, pivots: int = PIVOTS) -> DataFrame:
     return prints.select("fp", F.array(*[F.bit_count(F.col("fp").bitwiseXOR(F.lit(r))).cast("byte") for r in refs]).alias("d"))
 
 
-def bucket_links(fp: np.ndarray, dist: np.ndarray, radius: int) -> list[tuple[int, int]]:
-    """A spanning forest of the links among the fingerprints of one bucket; ``dist`` is their pivot table."""
+def bucket_links(fp: np.ndarray, dist: np.ndarray, radius: int, also: Callable[[int, np.ndarray], np.ndarray] | None = None) -> list[tuple[int, int]]:
+    """A spanning forest of the links among the fingerprints of one bucket; ``dist`` is their pivot table, ``also`` a further check of one against many."""
     bits = np.unpackbits(fp.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
     middle = np.packbits(bits * 2 > len(fp), bitorder="little").view(np.uint64)[0]
     rest, out = np.argsort(np.bitwise_count(fp ^ middle), kind="stable"), []
@@ -110,6 +123,8 @@ def bucket_links(fp: np.ndarray, dist: np.ndarray, radius: int) -> list[tuple[in
             survivors = np.flatnonzero(np.abs(dist[rest, 0] - dist[x, 0]) <= radius)
             survivors = survivors[np.abs(dist[rest[survivors]] - dist[x]).max(axis=1, initial=0) <= radius]
             hit = survivors[np.bitwise_count(fp[rest[survivors]] ^ fp[x]) <= radius]
+            if also is not None:
+                hit = hit[also(x, rest[hit])]
             found = rest[hit]
             out += [(int(x), int(y)) for y in found]
             queue += found.tolist()
@@ -222,16 +237,114 @@ def shingle_set(text: str | None, words: int = NEAR_WORDS) -> np.ndarray:
     return np.unique(np.fromiter((digest(line[a:b], SEED) for a, b in zip(starts, ends, strict=True)), np.uint64, len(starts)))
 
 
-def band_keys(shingles: np.ndarray) -> list[int]:
-    """A signed key per band, made of the least values of ``BAND`` hash functions."""
-    rng = np.random.default_rng(11)
-    a, b = rng.integers(0, 2**31, (2, BANDS * BAND), dtype=np.uint32)
-    a, x = a * np.uint32(2) + np.uint32(1), shingles.astype(np.uint32)
-    least = np.full(BANDS * BAND, 2**32 - 1, np.uint32)
-    for i in range(0, len(x), 2048):  # bounded memory for very long texts
-        least = np.minimum(least, (x[i : i + 2048, None] * a + b).min(0))
-    keys = [xxhash.xxh64_intdigest(row.tobytes(), SEED) for row in least.reshape(BANDS, BAND)]
-    return np.array(keys, np.uint64).view(np.int64).tolist()
+def near_plan(n: int, radius: int | None = None) -> tuple[int, int]:
+    """Bits of a block and number of fingerprints for ``n`` different sets."""
+    radius, same = NEAR_RADIUS if radius is None else radius, 1 - NEAR_RATE
+    bits = min(max(ceil(log2(max(n, 1) / (FULL if n <= GROUP else HOT))), 8), 21)  # dealt rows cost more than larger buckets
+    within = lambda m: sum(comb(m, d) * NEAR_RATE**d * same ** (m - d) for d in range(min(m, radius) + 1))
+    met = sum((-1) ** (j + 1) * comb(64 // bits, j) * same ** (j * bits) * within(64 - j * bits) for j in range(1, 64 // bits + 1))
+    return bits, max(CHECKED, ceil(log(NEAR_MISS) / log(1 - met))) if met > 0 else CHECKED
+
+
+def wide_print(shingles: np.ndarray, count: int) -> np.ndarray:
+    """``count`` independent fingerprints of a set of shingle hashes: bits set in more than half the hashes, each mixed anew for each fingerprint."""
+    odd = np.random.default_rng(11).integers(0, 2**63, count, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+    total = np.zeros(64 * count, np.int64)
+    for i in range(0, len(shingles), 255):  # sums of one part fit a byte
+        x = shingles[i : i + 255, None] * odd
+        for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+            x ^= x >> np.uint64(shift)
+            x *= np.uint64(factor)
+        x ^= x >> np.uint64(31)
+        total += np.unpackbits(x.view(np.uint8), axis=1, bitorder="little").sum(0, dtype=np.uint8)
+    return np.packbits(total * 2 > len(shingles), bitorder="little").view("<u8")
+
+
+def block_links(own: np.ndarray, wide: np.ndarray, dist: np.ndarray, bits: int, blocks: list[int], radius: int, far: int) -> list[tuple[int, int]]:
+    """A spanning forest of the pairs that share a block of ``own`` and differ in at most ``radius`` bits of it and ``far`` of ``wide``."""
+    up, out = np.arange(len(own)), []
+
+    def top(x: int) -> int:
+        while up[x] != x:
+            up[x] = up[up[x]]
+            x = up[x]
+        return x
+
+    def link(x: int, y: int) -> None:
+        a, b = top(x), top(y)
+        if a != b:
+            up[max(a, b)] = min(a, b)
+            out.append((x, y))
+
+    pivot = dist[:, dist.std(axis=0).argmax()].astype(np.int16)  # the reference that tells most apart
+    for block in blocks:
+        key = own >> np.uint64(block * bits) & np.uint64((1 << bits) - 1)
+        at = np.lexsort((pivot, key))
+        f, d, key = own[at], pivot[at], key[at]
+        end, start = np.searchsorted(key, key, "right"), np.searchsorted(key, key)
+        for s in np.unique(start[end - start > HOT]).tolist():
+            part = at[s : end[s]]
+            sure = lambda x, ys, part=part: np.bitwise_count(wide[part[ys]] ^ wide[part[x]]).sum(axis=1) <= far
+            for x, y in bucket_links(own[part], dist[part].astype(np.int8), radius, sure):
+                link(int(part[x]), int(part[y]))
+        live, step = np.flatnonzero(end - start <= HOT), 1
+        while len(live := live[live + step < end[live]]):
+            live = live[d[live + step] - d[live] <= radius]  # in order of the pivot's distance: later ones are discarded with it
+            near = live[np.bitwise_count(f[live] ^ f[live + step]) <= radius]
+            x, y = at[near], at[near + step]
+            new = up[x] != up[y]
+            x, y = x[new], y[new]
+            sure = np.bitwise_count(wide[x] ^ wide[y]).sum(axis=1) <= far
+            for a, b in zip(x[sure].tolist(), y[sure].tolist(), strict=True):
+                link(a, b)
+            step += 1
+    return out
+
+
+def near_links(prints: DataFrame, n: int, bits: int, count: int) -> DataFrame:
+    """Links ``u, v`` among ``node, print`` (``count`` fingerprints each) that keep every component together."""
+    radius, far, refs, blocks = NEAR_RADIUS, NEAR_WIDE, pivot_set(NEAR_PIVOTS), 64 // bits
+    first = min(max(ceil(log2(max(n, 1) / GROUP)), 0), bits)  # bits of a block that deal it to tasks
+
+    def deal(it: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in it:
+            wide = np.frombuffer(b"".join(pdf["print"]), "<u8").reshape(-1, count)
+            rest = {f"f{i}": wide[:, i].astype(np.int64) for i in range(CHECKED)}
+            for w in range(count):
+                own = np.ascontiguousarray(wide[:, w])
+                table = np.bitwise_count(own[:, None] ^ refs)
+                row = {"node": pdf["node"], "own": own.view(np.int64), "d": np.ascontiguousarray(table).view(np.int64)[:, 0]} | rest
+                for b in range(blocks if first else 1):
+                    head = (own >> np.uint64((b + 1) * bits - first) & np.uint64((1 << first) - 1)).astype(np.int64)
+                    yield pd.DataFrame({"g": (w * blocks + b << first) + head} | row)
+
+    def meet(it: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        def solve(parts: list[pd.DataFrame]) -> pd.DataFrame:
+            pdf = pd.concat(parts, ignore_index=True)
+            node, own = pdf["node"].to_numpy(np.int64), pdf["own"].to_numpy(np.int64).view(np.uint64)
+            wide = np.column_stack([pdf[f"f{i}"].to_numpy(np.int64) for i in range(CHECKED)]).view(np.uint64)
+            dist = np.ascontiguousarray(pdf["d"].to_numpy(np.int64)).view(np.uint8).reshape(-1, NEAR_PIVOTS)
+            chosen = [(int(pdf["g"].iloc[0]) >> first) % blocks] if first else list(range(blocks))
+            pairs = np.array(block_links(own, wide, dist, bits, chosen, radius, far), np.int64).reshape(-1, 2)
+            return pd.DataFrame({"u": node[pairs[:, 0]], "v": node[pairs[:, 1]]})
+
+        held: list[pd.DataFrame] = []
+        for pdf in it:
+            g = pdf["g"].to_numpy()
+            cuts = [0, *(np.flatnonzero(g[1:] != g[:-1]) + 1).tolist(), len(g)]
+            for s, e in zip(cuts, cuts[1:], strict=False):
+                if held and e > s and held[0]["g"].iloc[0] != g[s]:
+                    yield solve(held)
+                    held = []
+                if e > s:
+                    held.append(pdf.iloc[s:e])
+        if held:
+            yield solve(held)
+
+    schema = "g long, node long, own long, d long, " + ", ".join(f"f{i} long" for i in range(CHECKED))
+    groups = min(4 * count * (blocks << first if first else 1), 4096)  # named, so that adaptive execution leaves groups apart
+    rows = prints.select("node", "print").mapInPandas(deal, schema).repartition(groups, "g").sortWithinPartitions("g")
+    return rows.mapInPandas(meet, "u long, v long").distinct()
 
 
 def jaccard_groups(sets: list[np.ndarray]) -> np.ndarray:
@@ -258,14 +371,17 @@ def jaccard_groups(sets: list[np.ndarray]) -> np.ndarray:
 
 
 def near_families(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``_id, _x, component_id``, one row per row of ``docs``: groups linked by exact shingle Jaccard."""
+    """``_id, _x, component_id``, one row per row of ``docs``: families of similar fingerprints, linked inside by exact shingle Jaccard."""
     kind = dict(docs.select(F.col(id_col).alias("_id")).dtypes)["_id"]
+    n = docs.count()
+    bits, count = near_plan(n)
 
     def signed(it: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in it:
             sets = (shingle_set(t) for t in pdf["_t"])
-            found = [(xxhash.xxh3_64_intdigest(s.tobytes()), band_keys(s)) for s in sets]
-            yield pd.DataFrame({"_id": pdf["_id"], "_x": pdf["_x"], "node": np.array([n for n, _ in found], np.uint64).view(np.int64), "keys": [k for _, k in found]})
+            found = [(xxhash.xxh3_64_intdigest(s.tobytes()), wide_print(s, count).tobytes()) for s in sets]
+            node = np.array([x for x, _ in found], np.uint64).view(np.int64)
+            yield pd.DataFrame({"_id": pdf["_id"], "_x": pdf["_x"], "node": node, "print": [p for _, p in found]})
 
     def linked(it: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held, root = {}, None
@@ -286,12 +402,10 @@ def near_families(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
             yield solve()
 
     texts = docs.select(F.col(id_col).alias("_id"), F.xxhash64(text_of(text_col)).alias("_x"), text_of(text_col).alias("_t"))
-    rows = cut(texts.mapInPandas(signed, f"_id {kind}, _x long, node long, keys array<long>"))
+    rows = cut(texts.mapInPandas(signed, f"_id {kind}, _x long, node long, print binary"))
     first = F.min(F.struct(F.col("_id").isNull().alias("none"), F.col("_id"), F.col("_x")))
-    heads = cut(rows.groupBy("node").agg(first.alias("f"), F.first("keys").alias("keys")).select("node", "f._id", "f._x", "keys"))
-    spread = heads.select("node", F.posexplode("keys").alias("band", "key"))
-    met = spread.withColumn("least", F.min("node").over(Window.partitionBy("band", "key"))).where("node <> least")
-    roots = components(met.select(F.col("node").alias("u"), F.col("least").alias("v")).distinct())
+    heads = cut(rows.groupBy("node").agg(first.alias("f"), F.first("print").alias("print")).select("node", "f._id", "f._x", "print"))
+    roots = components(near_links(heads, n, bits, count))
     members = cut(heads.select("node", "_id", "_x").join(roots, "node"))
     family = boxed(docs, id_col, text_col).select("_i", "_h", F.col("_row").getField(text_col).alias("_t")).join(small(members), same_row())
     family = family.select("root", "node", text_of("_t").alias("_t")).repartition("root").sortWithinPartitions("root", "node")
